@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from latticegraph.llm import decontam
+from latticegraph.llm import decontam, langid, token_files
 from latticegraph.llm.common import table
 
 
@@ -26,8 +26,21 @@ from d left join cover using (doc_id) left join items using (doc_id)
 """
 
 
+def op7_language(spark, sf_dir):
+    """The language of every document."""
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
+def op8_token_files(spark, sf_dir):
+    """Token counts, places and checksums of every document, from the files."""
+    from latticegraph import _tokenizer_assets
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return token_files.read(spark, token_files.write(docs, _tokenizer_assets.path("byte_bpe_50k.json")))
+
+
 def queries():
-    return {"op1_decontaminate": op1_decontaminate}
+    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files)}
 
 
 def oracle_sql():
