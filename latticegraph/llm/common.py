@@ -64,3 +64,12 @@ def sample_by_hash(df: DataFrame, key: str, n: int, by: str | None = None) -> Da
     for value, total in sorted(counts.items(), key=lambda x: str(x[0])):
         keep = keep | ((F.col(by) == F.lit(value)) & (unit < F.lit(min(1.0, n / max(total, 1)))))
     return df.where(keep)
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` as Parquet in the shared checkpoint folder, so that later stages read only the columns they need."""
+    import uuid
+
+    path = f"{shared_dir(df.sparkSession).rstrip('/')}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from latticegraph.llm import decontam, langid, token_files
+from latticegraph.llm import decontam, langid, minhash, token_files
 from latticegraph.llm.common import table
 
 
@@ -39,9 +39,27 @@ def op8_token_files(spark, sf_dir):
     return token_files.read(spark, token_files.write(docs, _tokenizer_assets.path("byte_bpe_50k.json")))
 
 
+def op9_near_duplicates(spark, sf_dir):
+    """The near-duplicate component of every document."""
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+OP9_SQL = r"""
+with recursive d as (select doc_id, [v for v in string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+') if v <> ''] as w from documents),
+s as materialized (select distinct doc_id, array_to_string(w[k : k + 4], ' ') as g from (select *, unnest(range(1, greatest(2, len(w) - 3))) as k from d where len(w) > 0)),
+n as materialized (select doc_id, count(*) as n from s group by all),
+both_have as (select a.doc_id as x, b.doc_id as y, count(*) as c from s a join s b on a.g = b.g and a.doc_id < b.doc_id group by all),
+links as materialized (select x, y from both_have join n p on p.doc_id = x join n q on q.doc_id = y where 100 * c >= 75 * (p.n + q.n - c)),
+edges as materialized (select x, y from links union select y, x from links),
+reach(id, root) as (select doc_id, doc_id from d union select e.y, r.root from reach r join edges e on e.x = r.id where r.root < e.y)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, min(root) as component_id, min(root) = d.doc_id as kept
+from d left join n using (doc_id) join reach on reach.id = d.doc_id group by d.doc_id, n.n
+"""
+
+
 def queries():
-    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files)}
+    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files, op9_near_duplicates)}
 
 
 def oracle_sql():
-    return {"op1_decontaminate": OP1_SQL}
+    return {"op1_decontaminate": OP1_SQL, "op9_near_duplicates": OP9_SQL}
