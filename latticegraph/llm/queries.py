@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from latticegraph.llm import decontam, langid, minhash, token_files
+from pyspark.sql import functions as F
+
+from latticegraph.llm import decontam, langid, minhash, token_files, topk
 from latticegraph.llm.common import table
 
 
@@ -57,9 +59,22 @@ from d left join n using (doc_id) join reach on reach.id = d.doc_id group by d.d
 """
 
 
+def op10_top_k(spark, sf_dir):
+    """The 20 best partners of every twentieth vector."""
+    return topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, 20)
+
+
+OP10_SQL = """
+with v as (select vec_id, [floor(64 * cast(x as double)) for x in embedding] as e from embeddings),
+s as (select q.vec_id as query_id, c.vec_id, cast(list_inner_product(q.e, c.e) as bigint) as score from v q join v c on q.vec_id % 20 = 0 and q.vec_id <> c.vec_id)
+select query_id, cast(r as integer) as rank, vec_id, score
+from (select *, row_number() over (partition by query_id order by score desc, vec_id) as r from s) where r <= 20
+"""
+
+
 def queries():
-    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files, op9_near_duplicates)}
+    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
 
 
 def oracle_sql():
-    return {"op1_decontaminate": OP1_SQL, "op9_near_duplicates": OP9_SQL}
+    return {"op1_decontaminate": OP1_SQL, "op9_near_duplicates": OP9_SQL, "op10_top_k": OP10_SQL}
