@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from latticegraph.llm import decontam, langid, minhash, token_files, topk
+from latticegraph.llm import decontam, html_blocks, langid, minhash, quality_knn, token_files, topk
 from latticegraph.llm.common import table
 
 
@@ -28,6 +28,16 @@ from d left join cover using (doc_id) left join items using (doc_id)
 """
 
 
+def op3_main_text(spark, sf_dir):
+    """The article text of every page."""
+    return html_blocks.main_text(table(spark, sf_dir, "pages"))
+
+
+def op5_quality(spark, sf_dir):
+    """The quality score of every document."""
+    return quality_knn.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op7_language(spark, sf_dir):
     """The language of every document."""
     return langid.identify(table(spark, sf_dir, "documents"))
@@ -73,7 +83,7 @@ from (select *, row_number() over (partition by query_id order by score desc, ve
 
 
 def queries():
-    return {f.__name__: f for f in (op1_decontaminate, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
+    return {f.__name__: f for f in (op1_decontaminate, op3_main_text, op5_quality, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
 
 
 def oracle_sql():
