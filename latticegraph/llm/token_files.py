@@ -22,6 +22,7 @@ import re
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 
 from latticegraph.llm.common import pieces, reliable, shared_dir
 
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES = 600_000
 NULL_KEY = -(1 << 63)
 #: White space before a space or line break: there the text cannot be cut into words for the cache.
 UNSAFE = re.compile(r"\s[ \n]")
@@ -106,6 +107,12 @@ class Encoder:
         return [self._ids(t) if lines is None else self.breaks.join([first[x[0]] + b"".join(map(get, x[1:])) for x in lines]) for t, lines in zip(texts, cut, strict=True)]
 
 
+@lru_cache(1)
+def encoder_of(model: str) -> Encoder:
+    """One encoder for all tasks of a Python worker: loaded once, its caches kept."""
+    return Encoder(model)
+
+
 def _writer(folder: str, model: str, end_id: int):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -113,7 +120,7 @@ def _writer(folder: str, model: str, end_id: int):
         part = TaskContext.get().partitionId()
         name = f"part-{part:06d}-{uuid.uuid4().hex[:12]}"
         os.makedirs(folder, exist_ok=True)
-        encoder = Encoder(model)
+        encoder = encoder_of(model)
         end = np.array([end_id], encoder.dtype).tobytes()
         total = docs = 0
         path = f"{folder}/.{name}"
