@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from latticegraph.llm import decontam, html_blocks, langid, minhash, quality_knn, token_files, topk
+from latticegraph.llm import decontam, html_blocks, langid, license_scan, minhash, pii, quality_knn, token_files, topk
 from latticegraph.llm.common import table
 
 
@@ -28,6 +28,11 @@ from d left join cover using (doc_id) left join items using (doc_id)
 """
 
 
+def op2_licenses(spark, sf_dir):
+    """Licensed paragraphs of every document."""
+    return license_scan.scan(table(spark, sf_dir, "documents"))
+
+
 def op3_main_text(spark, sf_dir):
     """The article text of every page."""
     return html_blocks.main_text(table(spark, sf_dir, "pages"))
@@ -38,6 +43,11 @@ def op5_quality(spark, sf_dir):
     return quality_knn.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_personal_data(spark, sf_dir):
+    """Personal-data spans of every document."""
+    return pii.spans(table(spark, sf_dir, "documents"))
+
+
 def op7_language(spark, sf_dir):
     """The language of every document."""
     return langid.identify(table(spark, sf_dir, "documents"))
@@ -83,7 +93,7 @@ from (select *, row_number() over (partition by query_id order by score desc, ve
 
 
 def queries():
-    return {f.__name__: f for f in (op1_decontaminate, op3_main_text, op5_quality, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_licenses, op3_main_text, op5_quality, op6_personal_data, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
 
 
 def oracle_sql():
