@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from latticegraph.llm import decontam, html_blocks, langid, license_scan, minhash, pii, quality_knn, token_files, topk
+from latticegraph.llm import decontam, html_blocks, langid, license_scan, minhash, pii, piece_sampler, quality_knn, token_files, topk
 from latticegraph.llm.common import table
 
 
@@ -38,6 +38,13 @@ def op3_main_text(spark, sf_dir):
     return html_blocks.main_text(table(spark, sf_dir, "pages"))
 
 
+def op4_pieces(spark, sf_dir):
+    """Sampled pieces of every document, decoded again."""
+    from latticegraph import _tokenizer_assets
+
+    return piece_sampler.encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op5_quality(spark, sf_dir):
     """The quality score of every document."""
     return quality_knn.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
@@ -92,8 +99,15 @@ from (select *, row_number() over (partition by query_id order by score desc, ve
 """
 
 
+def pipeline(spark, sf_dir):
+    """The five stages of the corpus pipeline."""
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries():
-    return {f.__name__: f for f in (op1_decontaminate, op2_licenses, op3_main_text, op5_quality, op6_personal_data, op7_language, op8_token_files, op9_near_duplicates, op10_top_k)}
+    return {f.__name__: f for f in (op1_decontaminate, op2_licenses, op3_main_text, op4_pieces, op5_quality, op6_personal_data, op7_language, op8_token_files, op9_near_duplicates, op10_top_k, pipeline)}
 
 
 def oracle_sql():
