@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from latticegraph.llm.common import crc_of, sample_by_hash
 
-FIT_ROWS = 1500
+FIT_ROWS = 1000
 FIT_BYTES = 1 << 16
 LATENT = 48
 NEIGHBOURS = 15
@@ -79,10 +79,12 @@ def terms(text: bytes) -> np.ndarray:
 
 
 def weigh(counts: np.ndarray, idf: np.ndarray) -> np.ndarray:
-    """Log term frequency by inverse document frequency, both blocks of unit length, content weighted down."""
-    v = np.log1p(counts) * idf
+    """Log term frequency by inverse document frequency, both blocks of unit length, content weighted down. Works in place."""
+    v = np.log1p(counts, out=counts)
+    v *= idf
     for a, b, share in ((0, SHAPES, 1.0), (SHAPES, SHAPES + TRIGRAMS, CONTENT), (SHAPES + TRIGRAMS, WIDTH, 1.0)):
-        v[:, a:b] *= share / np.maximum(np.sqrt((v[:, a:b] ** 2).sum(1, keepdims=True)), 1e-9)
+        part = v[:, a:b]
+        part *= share / np.maximum(np.sqrt(np.einsum("ij,ij->i", part, part))[:, None], 1e-9)
     return v
 
 
@@ -94,19 +96,24 @@ def fit(rows: list[tuple[bytes, int]]) -> dict | None:
     """The latent space and the labelled vectors in it."""
     if not rows:
         return None
-    counts = np.stack([terms(t) for t, _ in rows])
+    counts = np.empty((len(rows), WIDTH), np.float32)
+    for k, (text, _) in enumerate(rows):
+        counts[k] = terms(text)
     idf = np.log((1 + len(rows)) / (1 + (counts > 0).sum(0))).astype(np.float32) + 1
     x = weigh(counts, idf)
-    gram = x.T @ x if len(x) > WIDTH else x @ x.T
-    values, vectors = np.linalg.eigh(gram.astype(np.float64))
-    keep = np.argsort(-values)[:LATENT]
-    keep = keep[values[keep] > 1e-9 * max(values.max(), 1e-30)]
-    basis = vectors[:, keep] if len(x) > WIDTH else x.T @ (vectors[:, keep] / np.sqrt(values[keep]))
-    basis = basis.astype(np.float32)
+    # subspace iteration for the leading right singular vectors: a few thin matrices instead of a full decomposition
+    wide = min(LATENT + 16, *x.shape)
+    q = np.random.default_rng(2).normal(size=(WIDTH, wide)).astype(np.float32)
+    for _ in range(8):
+        q = np.linalg.qr(x.T @ (x @ q))[0]
+    _, values, turn = np.linalg.svd(x @ q, full_matrices=False)
+    keep = min(LATENT, int((values > 1e-6 * max(values[0], 1e-30)).sum()))
+    basis = q @ turn[: max(keep, 1)].T
     return {"idf": idf, "basis": basis, "vectors": unit(x @ basis), "labels": np.array([y for _, y in rows], np.float32)}
 
 
 def vote(model: dict, counts: np.ndarray) -> np.ndarray:
+    known = counts.any(1)
     latent = unit(weigh(counts, model["idf"]) @ model["basis"])
     labels = model["labels"]
     cosine = latent @ model["vectors"].T
@@ -114,7 +121,7 @@ def vote(model: dict, counts: np.ndarray) -> np.ndarray:
     near = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
     weight = np.maximum(np.take_along_axis(cosine, near, 1), 1e-3) ** POWER
     score = (weight * labels[near]).sum(1) / weight.sum(1)
-    return np.where(counts.any(1), score, labels.mean())
+    return np.where(known, score, labels.mean())
 
 
 def _scorer(model_of):
