@@ -63,6 +63,7 @@ def blocks_of(edges: DataFrame, ids: DataFrame) -> DataFrame:
 
 def edges_of(edges: DataFrame, ids: DataFrame) -> DataFrame:
     """Edges that touch ``ids``; only their blocks are looked at where the edges come from a stored cube."""
-    found = edges.join(F.broadcast(blocks_of(edges, ids)), list(KEYS), "left_semi")
-    own = ids.select("id")
-    return found.join(own.toDF("src"), "src", "left_semi").union(found.join(own.toDF("dst"), "dst", "left_semi").join(own.toDF("src"), "src", "left_anti").select(*found.columns))
+    found = edges.join(F.broadcast(blocks_of(edges, ids)), list(KEYS), "left_semi").select(*edges.columns)
+    src, dst = ids.select(F.col("id").alias("src")), ids.select(F.col("id").alias("dst"))
+    out = found.join(src, "src", "left_semi").select(*edges.columns)
+    return out.union(found.join(dst, "dst", "left_semi").join(src, "src", "left_anti").select(*edges.columns))
