@@ -107,12 +107,6 @@ def paragraph_grams(text: Column) -> Column:
     return F.get(F.transform(F.array(words), every), F.lit(0))
 
 
-def _held(template: str, size: int) -> Column:
-    """The share of a template's n-grams among the paragraph's, if it is of the family found."""
-    own = F.size(F.filter("holders", lambda h: h == template)) / float(size)
-    return F.when(F.col("family") == template.split("#")[0], own).otherwise(0.0)
-
-
 def needed_words() -> list[str]:
     """Words without all of which no paragraph can hold CONFIRM of any template: for each template,
     the n-grams free of them are a smaller share. Texts without any need no closer look."""
@@ -142,42 +136,34 @@ def licensed_paragraphs(docs: DataFrame) -> DataFrame:
     mark = re.compile(r"licen[sc]e|copyright|spdx|gnu|creative commons|public domain", re.I)
     model = train([line for r in sample for line in r.text.split("\n")[:50] if line.strip() and not mark.search(line)])
     families = model["classes"]
-    sizes = {}
-    rows = []
-    for gram, weights in model["weights"].items():
-        holders = []
-        for family, templates in TEMPLATES.items():
-            for n, template in enumerate(templates):
-                own = {g for g in ngrams_of(template)}
-                sizes[f"{family}#{n}"] = len(own)
-                if gram in own:
-                    holders.append(f"{family}#{n}")
-        rows.append((gram, weights, holders))
-    table = F.broadcast(spark.createDataFrame(rows, "gram string, weights array<double>, holders array<string>"))
+    templates = [(family, {*ngrams_of(t)}) for family, own in sorted(TEMPLATES.items()) for t in own]
+    weights, held = [f"w{n}" for n in range(len(families))], [f"t{n}" for n in range(len(templates))]
+    rows = [(gram, *map(float, w), *(int(gram in own) for _, own in templates)) for gram, w in model["weights"].items()]
+    table = F.broadcast(spark.createDataFrame(rows, ", ".join(["gram string", *[f"{c} double" for c in weights], *[f"{c} int" for c in held]])))
     text = F.coalesce("text", F.lit(""))
-    key = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
-    paragraphs = docs.where(_worth(text)).select(key.alias("__key"), F.posexplode(F.split(text, "\n", -1)).alias("paragraph", "line"))
+    worth = docs.where(_worth(text)).select(_key(text).alias("__key"), text.alias("__text")).dropDuplicates(["__key"])
+    paragraphs = worth.select("__key", F.posexplode(F.split("__text", "\n", -1)).alias("paragraph", "line"))
     grams = paragraphs.where(_worth(F.col("line"))).select("__key", "paragraph", F.explode(paragraph_grams(F.col("line"))).alias("gram"))
-    hits = grams.join(table, "gram")
-    # repeated rows share a key: their grams are the same, so equal rows are merged before the sum
-    hits = hits.groupBy("__key", "paragraph", "gram").agg(F.first("weights").alias("weights"), F.first("holders").alias("holders"))
-    sums = [F.sum(F.get("weights", F.lit(n))).alias(f"w{n}") for n in range(len(families))]
-    per = hits.groupBy("__key", "paragraph").agg(*sums, F.flatten(F.collect_list("holders")).alias("holders"))
-    z = F.array(*[F.col(f"w{n}") + F.lit(model["bias"][n]) for n in range(len(families))])
-    scored = per.select("__key", "paragraph", "holders", z.alias("z")).withColumn("top", F.array_max("z"))
+    per = grams.join(table, "gram").groupBy("__key", "paragraph").agg(*[F.sum(c).alias(c) for c in (*weights, *held)])
+    z = F.array(*[F.col(c) + F.lit(b) for c, b in zip(weights, model["bias"], strict=True)])
+    scored = per.select("__key", "paragraph", *held, z.alias("z")).withColumn("top", F.array_max("z"))
     total = F.aggregate("z", F.lit(0.0), lambda a, v: a + F.exp(v - F.col("top")))
     name = F.element_at(F.array(*[F.lit(f) for f in families]), F.array_position("z", F.col("top")).cast("int"))
-    named = scored.select("__key", "paragraph", "holders", name.alias("family"), (1 / total).alias("probability"))
+    named = scored.select("__key", "paragraph", *held, name.alias("family"), (1 / total).alias("probability"))
     known = named.where((F.col("family") != UNKNOWN) & (F.col("probability") >= CONFIDENT))
-    shares = F.array_max(F.array(*[_held(t, n) for t, n in sorted(sizes.items())]))
-    return known.withColumn("confirmed", shares).where(F.col("confirmed") >= CONFIRM).drop("holders")
+    shares = [F.when(F.col("family") == family, F.col(c) / float(len(own))).otherwise(0.0) for c, (family, own) in zip(held, templates, strict=True)]
+    return known.select("__key", "paragraph", "family", "probability", F.greatest(*shares).alias("confirmed")).where(F.col("confirmed") >= CONFIRM)
+
+
+def _key(text: Column) -> Column:
+    """One per distinct pair of id and text."""
+    return F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
 
 
 def scan(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_paragraphs, n_licensed, families (sorted, comma-joined), best_probability, licensed_paragraphs."""
     text = F.coalesce("text", F.lit(""))
-    key = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
-    every = docs.select("doc_id", key.alias("__key"), F.size(F.filter(F.split(text, "\n", -1), lambda x: F.length(x) > 0)).cast("long").alias("n_paragraphs"))
+    every = docs.select("doc_id", _key(text).alias("__key"), F.size(F.filter(F.split(text, "\n", -1), lambda x: F.length(x) > 0)).cast("long").alias("n_paragraphs"))
     found = licensed_paragraphs(docs).groupBy("__key").agg(F.count("*").alias("n_licensed"), F.array_join(F.array_sort(F.collect_set("family")), ",").alias("families"), F.round(F.max("probability"), 6).alias("best_probability"), F.array_join(F.transform(F.array_sort(F.collect_list("paragraph")), lambda x: x.cast("string")), ",").alias("licensed_paragraphs"))
     joined = every.join(found, "__key", "left")
     return joined.select("doc_id", "n_paragraphs", F.coalesce("n_licensed", F.lit(0).cast("long")).alias("n_licensed"), F.coalesce("families", F.lit("")).alias("families"), F.coalesce("best_probability", F.lit(0.0)).alias("best_probability"), F.coalesce("licensed_paragraphs", F.lit("")).alias("licensed_paragraphs"))
