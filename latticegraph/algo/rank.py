@@ -19,7 +19,7 @@ def rank_program(damping: float = 0.85) -> VertexProgram:
     return VertexProgram(F.lit(1.0), lambda x: x * F.col("prob"), "sum", lambda old, acc: (1 - damping) + damping * F.coalesce(acc, F.lit(0.0)))
 
 
-def pagerank(blocks: Blocks, iters: int = 5, damping: float = 0.85, tol: float | None = None, level: str = "dice", ordered: bool = False, start: DataFrame | None = None) -> DataFrame:
+def pagerank(blocks: Blocks, iters: int = 5, damping: float = 0.85, tol: float | None = None, level: str = "direct", ordered: bool = False, start: DataFrame | None = None) -> DataFrame:
     """(id, rank). Ranks of sinks leave the graph."""
     return run(blocks, rank_program(damping), iters, level, tol, ordered=ordered, start=start).withColumnRenamed("x", "rank")
 

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from latticegraph.cube import GraphCube
 from latticegraph.partition import slices
-from latticegraph.session import reliable, tune
+from latticegraph.session import planned_as_written, reliable, tune
 
 AXES = {"dst": "src", "src": "dst"}
 
@@ -50,8 +50,9 @@ def axis_cut(edges: DataFrame, parts: int, axis: str, how: str = "range_edges")
     """The part of an edge's ``axis`` end: ranges of equal edges or of equal vertices, or a hash."""
     if parts <= 1:
         return F.lit(0)
-    if how == "hash":
-        number = F.col(axis) if dict(edges.dtypes)[axis] in ("bigint", "int") else F.xxhash64(axis)
+    whole = dict(edges.dtypes)[axis] in ("bigint", "int")
+    if how == "hash" or not whole:  # ranges need ordered numbers; keys of text go by their hash
+        number = F.col(axis) if whole else F.xxhash64(axis)
         return F.pmod(number, F.lit(parts)).cast("int")
     base = edges if how == "range_edges" else edges.select(axis).distinct()
     return slices.above(F.col(axis), slices.boundaries(base, axis, parts))
@@ -67,7 +68,11 @@ def cut_dices(edges: DataFrame, r: int, axis: str = "src", how: str = "range_edg
 
 @dataclass(frozen=True)
 class Blocks:
-    """A cube's edges with slice_id, strip_id, dice_id and strip_token, partitioned by strip and kept in reliable storage."""
+    """A cube's edges with slice_id, strip_id, dice_id and strip_token, partitioned by strip and kept in reliable storage.
+
+    Spark joins on the strips as they lie, without moving edges, when q is at least
+    spark.sql.shuffle.partitions; with fewer it prefers more parallel tasks.
+    """
 
     vertices: DataFrame
     edges: DataFrame
@@ -91,7 +96,11 @@ def partition_graph(cube: GraphCube, p: int = 1, q: int = 1, r: int = 1, axis: s
     edges = cut_dices(cut_strips(edges, q, axis, how), r, AXES[axis], how)
     token = F.element_at(F.array(*[F.lit(t) for t in tokens(q)]), F.col("strip_id") + 1)
     edges = edges.withColumn("strip_token", token).repartition(q, "strip_token").sortWithinPartitions("slice_id", "dice_id", "src", "dst")
-    return Blocks(reliable(cube.vertices) if keep else cube.vertices, reliable(edges) if keep else edges, p, q, r, axis)
+    if not keep:
+        return Blocks(cube.vertices, edges, p, q, r, axis)
+    with planned_as_written(edges.sparkSession):
+        kept = reliable(edges)
+    return Blocks(reliable(cube.vertices), kept, p, q, r, axis)
 
 
 def block_sizes(edges: DataFrame) -> DataFrame:

@@ -33,7 +33,7 @@ def cube_of(spark, d, g, weighted=False, order="given"):
     return C.build_cube(graph(spark, d, g), weighted=weighted, order=order)
 
 
-def _rank_query(g: str, p: int, q: int, r: int, name: str | None = None, level: str = "dice", how: str = "range_edges"):
+def _rank_query(g: str, p: int, q: int, r: int, name: str | None = None, level: str = "direct", how: str = "range_edges"):
     @query(name or f"pagerank_{g}", chain_sql(shares_sql(g, False)))
     def run(spark, d):
         return rank.rounded(rank.pagerank(partition_graph(cube_of(spark, d, g), p, q, r, how=how), ITERS, level=level), "rank")
@@ -42,6 +42,7 @@ def _rank_query(g: str, p: int, q: int, r: int, name: str | None = None, level:
 for _g, _p, _q, _r, _how in (("g1", 4, 3, 2, "range_edges"), ("g2", 4, 3, 0, "range_edges"), ("g5", 2, 3, 2, "hash"), ("g9", 1, 1, 0, "range_edges"), ("g4", 2, 2, 2, "range_edges"), ("g10", 1, 4, 2, "hash")):
     _rank_query(_g, _p, _q, _r, how=_how)
 _rank_query("g1", 4, 3, 2, "pagerank_slice_parallel_g1", "slice")
+_rank_query("g1", 4, 3, 2, "pagerank_two_phase_g1", "dice")
 _rank_query("g1", 8, 1, 0, "slice_only_pagerank_g1", "slice")
 _rank_query("g1", 1, 8, 0, "strip_only_pagerank_g1", "strip")
 _rank_query("g1", 1, 1, 8, "dice_only_pagerank_g1", "dice")
@@ -335,7 +336,7 @@ def document_attrs(spark, d):
     return docs.select("id", F.explode(F.array(F.struct(F.lit("lang").alias("attr"), F.col("lang").alias("value")), F.struct(F.lit("source").alias("attr"), F.col("source").alias("value")))).alias("a")).select("id", "a.attr", "a.value")
 
 
-_WALK = f"g as materialized ({SQL['g7']}), e as (select src, dst from g union select dst, src from g), h as (select doc_id as id, 'a:lang=' || lang as at from documents union all select doc_id, 'a:source=' || source from documents), t as (select id, sum(w) as t from (select src as id, 1.0 as w from e union all select id, 1.0 from h) group by id), n as (select at, count(*) as n from h group by 1), w as materialized (select 'v:' || e.src as i, 'v:' || e.dst as j, 1.0 / t.t as v from e join t on t.id = e.src union all select 'v:' || h.id, h.at, 1.0 / t.t from h join t using (id) union all select h.at, 'v:' || h.id, 1.0 / n.n from h join n using (at))"
+_WALK = f"g as materialized ({SQL['g7']}), e as (select src, dst from g union select dst, src from g), h as (select doc_id as id, 'a:lang=' || lang as av from documents union all select doc_id, 'a:source=' || source from documents), t as (select id, sum(w) as t from (select src as id, 1.0 as w from e union all select id, 1.0 from h) group by id), n as (select av, count(*) as n from h group by 1), w as materialized (select 'v:' || e.src as i, 'v:' || e.dst as j, 1.0 / t.t as v from e join t on t.id = e.src union all select 'v:' || h.id, h.av, 1.0 / t.t from h join t using (id) union all select h.av, 'v:' || h.id, 1.0 / n.n from h join n using (av))"
 
 
 def _walk(spark, d):

@@ -120,7 +120,7 @@ def agg_cube(spark, d):
 @query("agg_pivot", "select user_id, count(*) filter (event_type = 'click') as click, count(*) filter (event_type = 'purchase') as purchase from events where event_type in ('click', 'purchase') group by 1")
 def agg_pivot(spark, d):
     e = _t(spark, d, "events", "user_id", "event_type").where("event_type in ('click', 'purchase')")
-    return e.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count("*")).fillna(0)
+    return e.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1))).fillna(0)
 
 
 @query("agg_unpivot", "select doc_id, 'quality' as mark, quality as value from labels union all select doc_id, 'toxic', toxic from labels")

@@ -56,17 +56,26 @@ def gather_cross(partials: DataFrame, combine: str, ordered: bool = False) -> Da
     return partials.groupBy("id").agg(FOLD[combine]("partial").alias("acc"), F.sum("n").alias("n_msgs"))
 
 
-def superstep(blocks: Blocks, state: DataFrame, program: VertexProgram, level: str = "dice", by_index: bool = False, ordered: bool = False) -> DataFrame:
-    """The next state (id, x)."""
+def gather_direct(messages: DataFrame, near: str, combine: str) -> DataFrame:
+    """One fold per vertex where its strip lies: a strip holds all edges of its vertices, so nothing is left to fold across
+    blocks, and edges that are partitioned by strip need no exchange."""
+    return messages.groupBy("strip_token", F.col(near).alias("id")).agg(FOLD[combine]("m").alias("acc"), F.count("*").alias("n_msgs"))
+
+
+def superstep(blocks: Blocks, state: DataFrame, program: VertexProgram, level: str = "direct", by_index: bool = False, ordered: bool = False) -> DataFrame:
+    """The next state (id, x). Levels "dice", "strip", "slice" and "vertex" fold in two phases, "direct" in one."""
     messages = scatter(blocks, state, by_index).withColumn("m", program.message(F.col("x")))
-    folded = gather_cross(gather_local(messages, blocks.axis, program.combine, level), program.combine, ordered)
+    if level == "direct":
+        folded = gather_direct(messages, blocks.axis, program.combine)
+    else:
+        folded = gather_cross(gather_local(messages, blocks.axis, program.combine, level), program.combine, ordered)
     if program.needs_old:
         return state.join(folded, "id", "left").select("id", program.apply(F.col("x"), F.col("acc")).alias("x"))
     # without the old value the plan holds the state once, so a chain of steps stays linear in size
     return blocks.vertices.select("id").join(folded, "id", "left").select("id", program.apply(F.lit(None), F.col("acc")).alias("x"))
 
 
-def run(blocks: Blocks, program: VertexProgram, iters: int, level: str = "dice", tol: float | None = None, checkpoint_every: int = 5, start: DataFrame | None = None, ordered: bool = False, by_index: bool | None = None) -> DataFrame:
+def run(blocks: Blocks, program: VertexProgram, iters: int, level: str = "direct", tol: float | None = None, checkpoint_every: int = 5, start: DataFrame | None = None, ordered: bool = False, by_index: bool | None = None) -> DataFrame:
     """State after ``iters`` supersteps, or earlier once no value moves by more than ``tol``."""
     state = start if start is not None else blocks.vertices.select("id", program.init.alias("x"))
     if by_index is None:

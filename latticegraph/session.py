@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 #: Lets a join on (strip, vertex) use edges that are partitioned by the strip alone, so edges never move.
+ADAPTIVE = "spark.sql.adaptive.enabled"
 COPARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
 
 
@@ -35,3 +37,14 @@ def reliable(df: DataFrame) -> DataFrame:
     if not sc._jsc.sc().getCheckpointDir().isDefined():
         sc.setCheckpointDir(shared_dir(df.sparkSession))
     return df.checkpoint()
+
+
+@contextmanager
+def planned_as_written(spark: SparkSession):
+    """Plans made inside keep their stated partitioning visible: an adaptive plan hides it from what is built on top."""
+    was = spark.conf.get(ADAPTIVE)
+    spark.conf.set(ADAPTIVE, "false")
+    try:
+        yield
+    finally:
+        spark.conf.set(ADAPTIVE, was)
