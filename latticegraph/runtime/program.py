@@ -19,7 +19,7 @@ from latticegraph.session import reliable
 
 FOLD = {"sum": F.sum, "min": F.min, "max": F.max}
 LEVELS = {"dice": ["slice_id", "strip_id", "dice_id"], "strip": ["slice_id", "strip_id"], "slice": ["slice_id"], "vertex": []}
-#: States of at most this many vertices are joined whole; beyond it they are sent by the vertex index.
+#: States of at most this many vertices (counted first) are broadcast whole; beyond it they are sent by the vertex index.
 WHOLE_STATE = 1_000_000
 
 
@@ -35,12 +35,12 @@ class VertexProgram:
 
 
 def scatter(blocks: Blocks, state: DataFrame, by_index: bool) -> DataFrame:
-    """Edges with the state ``x`` of their far end."""
+    """Edges with the state ``x`` of their far end. Without the index the caller has checked that the state is small enough to broadcast."""
     far = AXES[blocks.axis]
     if by_index:
         sent = blocks.index.join(state, "id").select("strip_token", F.col("id").alias(far), "x")
         return blocks.edges.join(sent, ["strip_token", far])
-    return blocks.edges.join(state.select(F.col("id").alias(far), "x"), far)
+    return blocks.edges.join(F.broadcast(state.select(F.col("id").alias(far), "x")), far)
 
 
 def gather_local(messages: DataFrame, near: str, combine: str, level: str) -> DataFrame:
@@ -79,7 +79,7 @@ def run(blocks: Blocks, program: VertexProgram, iters: int, level: str = "direct
     """State after ``iters`` supersteps, or earlier once no value moves by more than ``tol``."""
     state = start if start is not None else blocks.vertices.select("id", program.init.alias("x"))
     if by_index is None:
-        by_index = iters > 0 and blocks.q > 1 and blocks.vertices.count() > WHOLE_STATE
+        by_index = iters > 0 and blocks.vertices.count() > WHOLE_STATE
     for k in range(1, iters + 1):
         new = superstep(blocks, state, program, level, by_index, ordered)
         if tol is not None:
