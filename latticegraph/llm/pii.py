@@ -45,8 +45,8 @@ SPAN = "array<struct<start: int, kind: int, end: int>>"
 
 def _running(sizes: Column) -> Column:
     """Inclusive running sums of an int array."""
-    steps = F.filter(F.array(*[F.lit(1 << k) for k in range(26)]), lambda s: s < F.size(sizes))
-    return F.aggregate(steps, sizes, lambda a, s: F.transform(a, lambda x, i: x + F.when(i >= s, F.get(a, i - s)).otherwise(F.lit(0))))
+    steps = F.array(*[F.lit(1 << k) for k in range(26)])  # ``sizes`` is evaluated once, as the start value
+    return F.aggregate(steps, sizes, lambda a, s: F.when(s < F.size(a), F.transform(a, lambda x, i: x + F.when(i >= s, F.get(a, i - s)).otherwise(F.lit(0)))).otherwise(a))
 
 
 def matches(text: Column, pattern: str) -> Column:
@@ -101,6 +101,11 @@ def base_of(kind: str, text: Column) -> Column:
     return F.when(gate, found).otherwise(F.expr("cast(array() as array<struct<start: int, end: int, value: string>>)"))
 
 
+def _marked(text: Column) -> Column:
+    """Texts in which any pattern could match; the others need no closer look."""
+    return F.contains(text, F.lit("@")) | text.rlike("[0-9]")
+
+
 def with_base(docs: DataFrame) -> DataFrame:
     """__key (one per distinct row of id and text), doc_id, __text and an array column per kind."""
     text = F.coalesce("text", F.lit(""))
@@ -127,7 +132,7 @@ def _marks(kind: str) -> Column:
 def disclosing(docs: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
     """Spans of words that give entities away: __key, term_spans (start, end, share), only for rows that have some."""
     size = sum((F.size(k) for k in KINDS), F.lit(0))
-    held = stored(with_base(docs).where(size > 0).dropDuplicates(["__key"]))
+    held = stored(with_base(docs.where(_marked(F.col("text")))).where(size > 0).dropDuplicates(["__key"]))
     entity = F.concat(*[_entities(k) for k in KINDS])
     lines = held.select("__key", *KINDS, F.explode(matches(F.col("__text"), r"[^\n]++")).alias("l"), entity.alias("e"))
     inside = F.filter("e", lambda x: (x["start"] >= F.col("l.start")) & (x["start"] < F.col("l.end")))
@@ -177,16 +182,13 @@ def spans(docs: DataFrame) -> DataFrame:
 def sanitise(docs: DataFrame) -> DataFrame:
     """``docs`` with pattern spans and telling words replaced by placeholders, or words cut where they tell nearly all.
 
-    Only rows with spans meet the join; the others pass as they are.
+    Only rows with digits or @ meet the join; the others pass as they are.
     """
     text = F.coalesce("text", F.lit(""))
-    found = F.lit(False)
-    for k in KINDS:
-        found = found | (F.size(base_of(k, text)) > 0)
     names = docs.columns
     plain = docs.toDF(*[f"c{n}" for n in range(len(names))])
     own = dict(zip(names, plain.columns, strict=True))
-    marked = plain.withColumns({"text": F.col(own["text"]), "doc_id": F.col(own["doc_id"])}).withColumn("__found", found)
+    marked = plain.withColumns({"text": F.col(own["text"]), "doc_id": F.col(own["doc_id"])}).withColumn("__found", F.coalesce(_marked(F.col(own["text"])), F.lit(False)))
     held = marked.where("__found")
     base = held.withColumn("__text", text)
     key = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64("__text").cast("string"), F.length("__text").cast("string"))
