@@ -35,10 +35,9 @@ from latticegraph.llm.common import pieces
 
 MARK = "▁"
 SHARPNESS = 1.0
-BATCH_BYTES = 6 << 20
+BATCH_BYTES = 2 << 20
 #: Cuts before each run of space marks that follows another character.
 SPAN = re.compile(r" *[^ ]*")
-ENTRY_ROOM = 4_000_000
 ONE = np.uint64(1)
 
 
