@@ -135,7 +135,7 @@ def _chosen_sets(filter_of):
             at = np.flatnonzero(inside)
             for start in range(0, len(at), 256):
                 part = at[start : start + 256]
-                sets = [shingles(texts[k].as_py()).view(np.int64) for k in part.tolist()]
+                sets = [np.sort(shingles(texts[k].as_py()).view(np.int64)) for k in part.tolist()]  # as signed numbers, for the binary search
                 yield pa.RecordBatch.from_arrays([ids.take(pa.array(part)), pa.array(sets, pa.list_(pa.int64()))], ["id", "set"])
 
     return choose
