@@ -68,6 +68,14 @@ def pagerank_push_g1(spark, d):
     return rank.rounded(rank.pagerank(pushed, ITERS), "rank")
 
 
+@query("pagerank_warm_start_g8", chain_sql(shares_sql("g8"), 6))
+def pagerank_warm_start_g8(spark, d):
+    """Three steps, and three more from where they ended."""
+    b = partition_graph(cube_of(spark, d, "g8", True), 2, 2, 2)
+    half = rank.pagerank(b, 3).withColumnRenamed("rank", "x")
+    return rank.rounded(rank.pagerank(b, 3, start=half), "rank")
+
+
 def _normalised_sql(g: str, personal: str | None, steps: int = ITERS) -> str:
     ctes = [shares_sql(g, False), "v as materialized (select id, not exists (select 1 from e where e.src = q.id) as sink from (select src as id from e union select dst from e) q)", f"f as materialized (select id, sink, case when {personal or 'true'} then 1.0 / (select count(*) from v where {personal or 'true'}) else 0.0 end as t from v)", "r0 as (select id, t as x from f)"]
     for k in range(1, steps + 1):

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from latticegraph.graphs import SQL, graph
 from latticegraph.operators import joins as J
 from latticegraph.plans.catalog import query
+from latticegraph.plans.model import blocks_sql
 from latticegraph.session import fresh_path
 from latticegraph.tables import load
 
@@ -319,6 +320,28 @@ def sql_views(spark, d):
     return spark.sql("select slice_id, count(*) as n_edges from edges_in group by slice_id")
 
 
+@query("sql_reach_g12", f"with e as ({SQL['g12']}), a as (select distinct src as id, 0 as hop from e where src like 's:%'), b as (select dst as id, 1 as hop from a join e on e.src = a.id), c as (select dst as id, 2 as hop from b join e on e.src = b.id) select id, hop, count(*) as n from (select * from a union all select * from b union all select * from c) group by 1, 2")
+def sql_reach_g12(spark, d):
+    """A recursive query with a depth bound."""
+    graph(spark, d, "g12").createOrReplaceTempView("tree_edges")
+    return spark.sql(
+        "with recursive r(id, hop) as (select distinct src, 0 from tree_edges where src like 's:%' union all select e.dst, r.hop + 1 from r join tree_edges e on e.src = r.id where r.hop < 2) select id, hop, count(*) as n from r group by id, hop"
+    )
+
+
+@query("source_cube", f"with {blocks_sql('g1')} select strip_id, count(*) as n_edges, sum(weight) as weight from k where slice_id = 0 and strip_id = 1 group by 1")
+def source_cube(spark, d):
+    """The stored cube through its own data source, with pushed filters."""
+    from latticegraph.plans.model import blocks
+    from latticegraph.sources.blocks import CubeSource
+    from latticegraph.storage.layout import write_cube
+
+    spark.dataSource.register(CubeSource)
+    path = write_cube(blocks(spark, d, keep=True), fresh_path(spark, "cube"))
+    rows = spark.read.format("latticegraph").load(path).where("slice_id = 0 and strip_id = 1")
+    return rows.groupBy("strip_id").agg(F.count("*").alias("n_edges"), F.sum("weight").alias("weight"))
+
+
 def _round_trip(fmt: str):
     @query(f"source_{fmt}", f"select src, dst, weight from ({SQL['g9']})")
     def run(spark, d):

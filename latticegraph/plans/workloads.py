@@ -272,3 +272,44 @@ def learned_cuts_g1(spark, d):
     rows = [r[1:] for r in unit_sweep(spark, d, values=(1, 2, 4))]
     best, surface, _ = choose.learn_cuts(rows)
     return spark.createDataFrame([("rank", "g1", best.p, best.q, best.r, best.product, float(surface.r2))], "app string, graph string, p int, q int, r int, product long, r2 double")
+
+
+@query("workload_prediction")
+def workload_prediction(spark, d):
+    """Real and predicted seconds of a sweep, each sample predicted from the others."""
+    return choose.prediction_report(spark, [r[1:] for r in unit_sweep(spark, d, values=(1, 3))])
+
+
+@query("workload_machines")
+def workload_machines(spark, d):
+    """Estimated cut counts of two applications on two machines: more blocks on the smaller one."""
+    rows = []
+    for g in ("g1", "g2"):
+        edges = graph(spark, d, g)
+        n, w = edges.agg(F.count("*"), F.countDistinct("weight")).first()
+        v = C.vertex_keys(edges).count()
+        for app in ("rank", "components"):
+            for name, mem, cores in (("large", 40 * n, 4), ("small", 5 * n, 2)):
+                c = choose.estimate_cuts(v, n, w, mem, cores, app)
+                rows.append((app, g, name, c.p, c.q, c.r, c.product))
+    return spark.createDataFrame(rows, "app string, graph string, machine string, p int, q int, r int, product long")
+
+
+@query("choose_level_g1")
+def choose_level_g1(spark, d):
+    from latticegraph.runtime.program import choose_level
+
+    b = partition_graph(_cube(spark, d, "g1"), 4, 3, 2)
+    return spark.createDataFrame([(cores, choose_level(b.edges, cores)) for cores in (1, 4, 8, 64)], "cores int, level string")
+
+
+@query("workload_updates")
+def workload_updates(spark, d):
+    """Rows that cross between tasks in one rank step: partial results of blocks, of strips, and one update per edge."""
+    from latticegraph.runtime import program as R
+
+    b = partition_graph(_cube(spark, d, "g1"), 4, 3, 2)
+    state = b.vertices.select("id", F.lit(1.0).alias("x"))
+    messages = R.scatter(b, state, False).withColumn("m", F.col("x") * F.col("prob"))
+    rows = [(level, R.gather_local(messages, "dst", "sum", level).count()) for level in ("dice", "strip", "slice", "vertex")]
+    return spark.createDataFrame([*rows, ("edge_stream", b.edges.count())], "level string, updates long")

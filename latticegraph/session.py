@@ -8,6 +8,8 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame, SparkSession
 
 #: Lets a join on (strip, vertex) use edges that are partitioned by the strip alone, so edges never move.
+#: Lets the cube source take filters.
+PUSHDOWN = "spark.sql.python.filterPushdown.enabled"
 ADAPTIVE = "spark.sql.adaptive.enabled"
 COPARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
 
@@ -15,6 +17,7 @@ COPARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
 def tune(spark: SparkSession) -> SparkSession:
     """Runtime SQL settings only; nothing that is fixed when a session starts."""
     spark.conf.set(COPARTITION, "false")
+    spark.conf.set(PUSHDOWN, "true")
     return spark
 
 
