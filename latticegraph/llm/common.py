@@ -15,10 +15,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def pieces(values: list, rows: int = PIECE_ROWS, size: int = PIECE_BYTES):
-    """Index ranges over ``values`` (bytes, str or None) of bounded rows and bytes; one item at least."""
+    """Index ranges over ``values`` (their lengths, or None) of bounded rows and bytes; one item at least."""
     start = total = 0
     for i, v in enumerate(values):
-        n = len(v) if v is not None else 0
+        n = v or 0
         if i > start and (i - start >= rows or total + n > size):
             yield start, i
             start, total = i, 0

@@ -27,6 +27,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -35,7 +36,7 @@ from latticegraph.llm.common import pieces
 
 MARK = "▁"
 SHARPNESS = 1.0
-BATCH_BYTES = 2 << 20
+BATCH_BYTES = 1 << 20
 #: Cuts before each run of space marks that follows another character.
 SPAN = re.compile(r" *[^ ]*")
 ONE = np.uint64(1)
@@ -138,15 +139,16 @@ class Lattices:
                 hit &= chars[live] != ord(MARK)
                 who = live[hit]
                 single[who] = True
-            start.append(node[who])
-            end.append(node[who] + n)
-            piece.append(words.ids[at[hit]])
+            start.append(node[who].astype(np.int32))
+            end.append((node[who] + n).astype(np.int32))
+            piece.append(words.ids[at[hit]].astype(np.int32))
             weight.append(words.weight[at[hit]])
         bare = np.flatnonzero(~single)  # characters without a piece: one edge that stands for their bytes
-        start.append(node[bare])
-        end.append(node[bare] + 1)
-        piece.append(-1 - chars[bare].astype(np.int64))
+        start.append(node[bare].astype(np.int32))
+        end.append((node[bare] + 1).astype(np.int32))
+        piece.append((-1 - chars[bare].astype(np.int64)).astype(np.int32))
         weight.append(np.full(len(bare), words.least))
+        del h, live, single, room, owner
         start, end, piece, weight = map(np.concatenate, (start, end, piece, weight))
         order = np.lexsort((start, end))
         self.start, self.piece, weight = start[order], piece[order], weight[order]
@@ -242,7 +244,7 @@ def _encoder(model: str, sharpness: float, digest: bool):
         words = vocabulary(model, sharpness)
         for batch in batches:
             keys, texts = batch.column(batch.num_columns - 2), batch.column(batch.num_columns - 1)
-            for a, b in pieces(texts.cast(pa.binary()).to_pylist(), rows=4096, size=BATCH_BYTES):
+            for a, b in pieces(pc.binary_length(texts.cast(pa.binary())).to_pylist(), rows=4096, size=BATCH_BYTES):
                 own = [t or "" for t in texts.slice(a, b - a).to_pylist()]
                 ids = sample(own, keys.slice(a, b - a).to_pylist(), words)
                 columns = list(batch.slice(a, b - a).columns[:-2])

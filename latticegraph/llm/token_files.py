@@ -26,6 +26,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -129,7 +130,7 @@ def _writer(folder: str, model: str, end_id: int):
             for batch in batches:
                 keys.write(np.array([NULL_KEY if k is None else k for k in batch.column(0).to_pylist()], "<i8").tobytes())
                 texts = batch.column(1)
-                sizes = texts.cast(pa.binary()).to_pylist()
+                sizes = pc.binary_length(texts.cast(pa.binary())).to_pylist()
                 for a, b in pieces(sizes, rows=4096):
                     coded = [x + end for x in encoder.encode([t or "" for t in texts.slice(a, b - a).to_pylist()])]
                     ids.write(b"".join(coded))
