@@ -4,10 +4,11 @@ DataFrame functions only. The values the patterns find are the protected
 entities. Whatever words share a line with one are weighed by what they tell
 about it: over all documents, the pointwise mutual information of word and
 entity as a share of the entity's information content. Words seen with an entity
-in SUPPORT different lines at least whose share reaches GENERALISE become a
-placeholder there, those that reach REMOVE are cut. Copies of one line count
-once as support. Counts cover every document: the words to be counted are first
-narrowed to those with support, then counted where the texts are.
+in SUPPORT different lines at least whose share for any entity reaches GENERALISE
+become a placeholder wherever they stand, in documents without the entity too;
+those that reach REMOVE are cut. Copies of one line count once as support. Counts
+cover every document: the words to be counted are first narrowed to those with
+support, then counted where the texts are.
 
 Every pattern needs linear time: a run is entered only at its first character,
 and loops are possessive. Offsets come from the lengths between the matches,
@@ -40,6 +41,8 @@ SUPPORT = 2
 GENERALISE, REMOVE = 0.7, 0.9
 #: Terms to count are sent to all tasks only up to this number; beyond it they are joined by a shuffle.
 SENT_TERMS = 100_000
+#: Parts of a term in that shuffle, so that frequent words are spread.
+SALTS = 32
 SPAN = "array<struct<start: int, kind: int, end: int>>"
 
 
@@ -109,8 +112,7 @@ def _marked(text: Column) -> Column:
 def with_base(docs: DataFrame) -> DataFrame:
     """__key (one per distinct row of id and text), doc_id, __text and an array column per kind."""
     text = F.coalesce("text", F.lit(""))
-    key = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
-    rows = docs.select(key.alias("__key"), "doc_id", text.alias("__text"))
+    rows = docs.select(_key(text).alias("__key"), "doc_id", text.alias("__text"))
     return rows.select("*", *[base_of(k, F.col("__text")).alias(k) for k in KINDS])
 
 
@@ -129,18 +131,22 @@ def _marks(kind: str) -> Column:
     return F.transform(F.col(kind), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.lit(f"<{kind.upper()}>").alias("mark")))
 
 
-def disclosing(docs: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
-    """Spans of words that give entities away: __key, term_spans (start, end, share), only for rows that have some."""
+def _key(text: Column) -> Column:
+    """One per distinct pair of id and text."""
+    return F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
+
+
+def telling(docs: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
+    """term, share: words that give some entity away, with the largest share over all entities."""
     size = sum((F.size(k) for k in KINDS), F.lit(0))
     held = stored(with_base(docs.where(_marked(F.col("text")))).where(size > 0).dropDuplicates(["__key"]))
     entity = F.concat(*[_entities(k) for k in KINDS])
-    lines = held.select("__key", *KINDS, F.explode(matches(F.col("__text"), r"[^\n]++")).alias("l"), entity.alias("e"))
+    lines = held.select("__key", F.explode(matches(F.col("__text"), r"[^\n]++")).alias("l"), entity.alias("e"))
     inside = F.filter("e", lambda x: (x["start"] >= F.col("l.start")) & (x["start"] < F.col("l.end")))
-    lines = lines.select("__key", *KINDS, F.col("l.start").alias("start"), F.col("l.value").alias("line"), F.array_distinct(F.transform(inside, lambda x: x["entity"])).alias("entities")).where(F.size("entities") > 0)
-    lines = lines.withColumn("words", matches(F.col("line"), WORD))
+    lines = lines.select("__key", F.col("l.value").alias("line"), F.array_distinct(F.transform(inside, lambda x: x["entity"])).alias("entities")).where(F.size("entities") > 0)
+    terms = F.array_distinct(F.transform(F.regexp_extract_all("line", F.lit(WORD), F.lit(0)), F.lower))
 
     # support: different lines in which a word stands with an entity
-    terms = F.array_distinct(F.transform("words", lambda w: F.lower(w["value"])))
     seen = lines.groupBy("line").agg(F.first("entities").alias("entities"), F.first(terms).alias("terms"))
     pairs = seen.select(F.explode("entities").alias("entity"), "terms").select("entity", F.explode("terms").alias("term"))
     pairs = stored(pairs.groupBy("entity", "term").agg(F.count("*").alias("support")).where(F.col("support") >= support))
@@ -150,21 +156,35 @@ def disclosing(docs: DataFrame, support: int = SUPPORT, least: float = GENERALIS
     joint = spoken.join(pairs, ["entity", "term"]).groupBy("entity", "term").agg(F.count("*").alias("n_joint"))
     entities = lines.select("__key", F.explode("entities").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("n_entity"))
     wanted = stored(pairs.select("term").distinct())
-    keep = F.broadcast(wanted) if wanted.count() <= SENT_TERMS else wanted
-    spread = docs.select(F.explode(F.array_distinct(F.split(F.lower("text"), r"\P{L}+"))).alias("term")).join(keep, "term", "left_semi")
+    spread = docs.select(F.explode(F.array_distinct(F.transform(F.split("text", r"\P{L}+"), F.lower))).alias("term"))
+    if wanted.count() <= SENT_TERMS:
+        spread = spread.join(F.broadcast(wanted), "term", "left_semi")
     frequency = spread.groupBy("term").agg(F.count("*").alias("n_term"))
     total = docs.count()
     weighed = joint.join(entities, "entity").join(frequency, "term")
     bits = F.log(F.lit(float(total)) * F.col("n_joint") / (F.col("n_entity") * F.col("n_term"))) / F.log(F.lit(total + 1.0) / F.col("n_entity"))
-    telling = weighed.select("entity", "term", bits.alias("share")).where(F.col("share") >= least)
+    return weighed.select("term", bits.alias("share")).where(F.col("share") >= least).groupBy("term").agg(F.max("share").alias("share"))
 
-    # back to the places: words of a line that holds the entity, outside the pattern spans
+
+def disclosing(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """Places of the terms ``found`` (term, share) in all documents: __key, term_spans (start, end, share), only for rows that have some."""
+    text = F.coalesce("text", F.lit(""))
+    words = docs.select(_key(text).alias("__key"), F.explode(matches(text, WORD)).alias("w"))
+    words = words.select("__key", F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.lower("w.value").alias("term"))
+    found = stored(found)
+    if found.count() <= SENT_TERMS:
+        placed = words.join(F.broadcast(found), "term")
+    else:
+        salted = found.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+        placed = words.withColumn("salt", F.pmod(F.xxhash64("__key"), F.lit(SALTS))).join(salted, ["term", "salt"])
+    return placed.groupBy("__key").agg(F.array_sort(F.collect_set(F.struct("start", "end", "share"))).alias("term_spans"))
+
+
+def _outside() -> Column:
+    """The term spans of a row that do not meet its pattern spans."""
     taken = F.concat(*[F.transform(F.col(k), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"))) for k in KINDS])
-    placed = lines.select("__key", "start", taken.alias("taken"), "entities", F.explode("words").alias("w"))
-    placed = placed.select("__key", "taken", (F.col("start") + F.col("w.start")).alias("start"), (F.col("start") + F.col("w.end")).alias("end"), F.lower("w.value").alias("term"), F.explode("entities").alias("entity"))
-    found = placed.where(~F.exists("taken", lambda t: (t["start"] < F.col("end")) & (F.col("start") < t["end"]))).join(telling, ["entity", "term"])
-    each = found.groupBy("__key", "start", "end").agg(F.max("share").alias("share"))
-    return each.groupBy("__key").agg(F.array_sort(F.collect_list(F.struct("start", "end", "share"))).alias("term_spans"))
+    free = F.filter("term_spans", lambda w: ~F.exists(taken, lambda t: (t["start"] < w["end"]) & (w["start"] < t["end"])))
+    return F.coalesce(free, F.expr(NO_TERMS))
 
 
 NO_TERMS = "cast(array() as array<struct<start: int, end: int, share: double>>)"
@@ -173,7 +193,7 @@ NO_TERMS = "cast(array() as array<struct<start: int, end: int, share: double>>)"
 def spans(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans (pattern spans and terms)."""
     base = with_base(docs).drop("__text")
-    full = base.join(disclosing(docs), "__key", "left").withColumn("term", F.coalesce("term_spans", F.expr(NO_TERMS)))
+    full = base.join(disclosing(docs, telling(docs)), "__key", "left").withColumn("term", _outside())
     names = F.array(*[F.lit(k) for k in (*KINDS, "term")])
     joined = lambda kinds: F.array_join(F.transform(_spans(kinds), lambda s: F.concat_ws(":", F.get(names, s["kind"]), s["start"].cast("string"), s["end"].cast("string"))), ",")
     return full.select("doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS], F.sha2(joined(KINDS).cast("binary"), 256).alias("base_sha256"), joined((*KINDS, "term")).alias("spans"))
@@ -182,23 +202,20 @@ def spans(docs: DataFrame) -> DataFrame:
 def sanitise(docs: DataFrame) -> DataFrame:
     """``docs`` with pattern spans and telling words replaced by placeholders, or words cut where they tell nearly all.
 
-    Only rows with digits or @ meet the join; the others pass as they are.
+    Texts in which nothing is found, null ones too, pass as they are.
     """
     text = F.coalesce("text", F.lit(""))
     names = docs.columns
     plain = docs.toDF(*[f"c{n}" for n in range(len(names))])
     own = dict(zip(names, plain.columns, strict=True))
-    marked = plain.withColumns({"text": F.col(own["text"]), "doc_id": F.col(own["doc_id"])}).withColumn("__found", F.coalesce(_marked(F.col(own["text"])), F.lit(False)))
-    held = marked.where("__found")
-    base = held.withColumn("__text", text)
-    key = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64("__text").cast("string"), F.length("__text").cast("string"))
-    base = base.select("*", key.alias("__key"), *[base_of(k, F.col("__text")).alias(k) for k in KINDS])
-    full = base.join(disclosing(docs), "__key", "left").withColumn("__terms", F.coalesce("term_spans", F.expr(NO_TERMS)))
+    base = plain.withColumns({"text": F.col(own["text"]), "doc_id": F.col(own["doc_id"])}).withColumn("__text", text)
+    base = base.select("*", _key(F.col("__text")).alias("__key"), *[base_of(k, F.col("__text")).alias(k) for k in KINDS])
+    full = base.join(disclosing(docs, telling(docs)), "__key", "left").withColumn("__terms", _outside())
     marks = [_marks(k) for k in KINDS]
     marks.append(F.transform("__terms", lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.when(m["share"] >= REMOVE, "").otherwise("<TERM>").alias("mark"))))
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     piece = lambda a, b: F.substring(F.col("__text"), a + 1, b - a)
     step = lambda acc, s: F.when(s["start"] < acc["at"], F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out"))).otherwise(F.struct(s["end"].alias("at"), F.concat(acc["out"], piece(acc["at"], s["start"]), s["mark"]).alias("out")))
     done = F.aggregate(F.array_sort(F.concat(*marks)), start, step, lambda acc: F.concat(acc["out"], piece(acc["at"], F.length("__text"))))
-    changed = full.withColumn(own["text"], done).select(*plain.columns)
-    return marked.where("not __found").select(*plain.columns).unionByName(changed).toDF(*names)
+    marked = sum((F.size(k) for k in KINDS), F.size("__terms")) > 0
+    return full.withColumn(own["text"], F.when(marked, done).otherwise(F.col(own["text"]))).select(*plain.columns).toDF(*names)

@@ -194,6 +194,18 @@ def test_telling_words_and_sanitising(spark):
     assert "<EMAIL>" in text[0] and "zorblax" not in text[0] and "clean line" in text[0] and text[10] == rows[4][1] and len(text) == 44
 
 
+def test_telling_words_go_wherever_they_stand(spark):
+    rows = [(k, f"note {k} from Zorblax at kim@x.org\nlater ZORBLAX left") for k in range(10)] + [(20, "we met zorblax, again"), (21, None)] + [(30 + k, "an ordinary note from later") for k in range(200)]
+    docs = spark.createDataFrame(rows, DOCS)
+    found = {r.doc_id: r.spans.split(",") for r in pii.spans(docs).collect()}
+    for k, word in ((0, "ZORBLAX"), (20, "zorblax")):
+        at = dict(rows)[k].index(word)
+        assert f"term:{at}:{at + 7}" in found[k]
+    text = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
+    assert "zorblax" not in "".join(t.lower() for t in text.values() if t) and text[20] == "we met , again"
+    assert text[21] is None and text[30] == rows[12][1] and len(text) == len(rows)
+
+
 # licences
 
 
