@@ -3,12 +3,11 @@
 DataFrame functions only. The values the patterns find are the protected
 entities. Whatever words share a line with one are weighed by what they tell
 about it: over all documents, the pointwise mutual information of word and
-entity as a share of the entity's information content. Words seen with an entity
-in SUPPORT different lines at least whose share for any entity reaches GENERALISE
-become a placeholder wherever they stand, in documents without the entity too;
-those that reach REMOVE are cut. Copies of one line count once as support. Counts
-cover every document: the words to be counted are first narrowed to those with
-support, then counted where the texts are.
+entity as a share of the entity's information content. Words whose share for any
+entity reaches GENERALISE become a placeholder wherever they stand, in documents
+without the entity too; those that reach REMOVE are cut. Every pair of word and
+entity is weighed, those that stand in one line or in copies of one line too.
+Counts cover every document and are made where the texts are.
 
 Every pattern needs linear time: a run is entered only at its first character,
 and loops are possessive. Offsets come from the lengths between the matches,
@@ -37,7 +36,6 @@ PATTERNS = {
 }
 GATES = {"email": "@", "ip": r"[0-9]\.[0-9]", "card": r"[0-9][\x20-]?[0-9]", "phone": r"\+[0-9]"}
 WORD = r"\p{L}++"
-SUPPORT = 2
 GENERALISE, REMOVE = 0.7, 0.9
 #: Terms to count are sent to all tasks only up to this number; beyond it they are joined by a shuffle.
 SENT_TERMS = 100_000
@@ -136,7 +134,7 @@ def _key(text: Column) -> Column:
     return F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
 
 
-def telling(docs: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
+def telling(docs: DataFrame, least: float = GENERALISE) -> DataFrame:
     """term, share: words that give some entity away, with the largest share over all entities."""
     size = sum((F.size(k) for k in KINDS), F.lit(0))
     held = stored(with_base(docs.where(_marked(F.col("text")))).where(size > 0).dropDuplicates(["__key"]))
@@ -146,16 +144,11 @@ def telling(docs: DataFrame, support: int = SUPPORT, least: float = GENERALISE)
     lines = lines.select("__key", F.col("l.value").alias("line"), F.array_distinct(F.transform(inside, lambda x: x["entity"])).alias("entities")).where(F.size("entities") > 0)
     terms = F.array_distinct(F.transform(F.regexp_extract_all("line", F.lit(WORD), F.lit(0)), F.lower))
 
-    # support: different lines in which a word stands with an entity
-    seen = lines.groupBy("line").agg(F.first("entities").alias("entities"), F.first(terms).alias("terms"))
-    pairs = seen.select(F.explode("entities").alias("entity"), "terms").select("entity", F.explode("terms").alias("term"))
-    pairs = stored(pairs.groupBy("entity", "term").agg(F.count("*").alias("support")).where(F.col("support") >= support))
-
     # document counts of pairs, entities, terms and all
     spoken = lines.select("__key", F.explode("entities").alias("entity"), terms.alias("terms")).select("__key", "entity", F.explode("terms").alias("term")).distinct()
-    joint = spoken.join(pairs, ["entity", "term"]).groupBy("entity", "term").agg(F.count("*").alias("n_joint"))
+    joint = stored(spoken.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
     entities = lines.select("__key", F.explode("entities").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("n_entity"))
-    wanted = stored(pairs.select("term").distinct())
+    wanted = stored(joint.select("term").distinct())
     spread = docs.select(F.explode(F.array_distinct(F.transform(F.split("text", r"\P{L}+"), F.lower))).alias("term"))
     if wanted.count() <= SENT_TERMS:
         spread = spread.join(F.broadcast(wanted), "term", "left_semi")

@@ -206,6 +206,12 @@ def test_telling_words_go_wherever_they_stand(spark):
     assert text[21] is None and text[30] == rows[12][1] and len(text) == len(rows)
 
 
+def test_words_beside_rare_and_copied_entities_are_weighed(spark):
+    rows = [(0, "write to Quentrill at solo@x.org")] + [(1 + k, "ring Brimwald on +1 234 567 8901") for k in range(30)] + [(40 + k, "an ordinary note to write at home, or ring on Monday") for k in range(200)]
+    text = {r.doc_id: r.text for r in pii.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
+    assert text[0] == "write to  at <EMAIL>" and text[1] == text[30] == "ring  on <PHONE>" and text[40] == rows[31][1]
+
+
 # licences
 
 
