@@ -7,7 +7,11 @@ paragraph holds. The classifier is fitted on the driver on the templates below,
 thinned at random, against lines of a bounded sample of documents (FIT_DOCUMENTS);
 its temperature is set on examples held back, so that the share of the unknown
 class is a probability. A paragraph is licensed when its family's probability
-reaches CONFIDENT and it holds CONFIRM of one of the family's templates.
+reaches CONFIDENT and it holds CONFIRM of one of the family's templates. Every
+line is taken as a paragraph, and so is every run of lines between blank ones, so
+that wrapped notices are seen whole; a run counts, at its first line, where none
+of its lines has its family, and a line that holds only a part of the run's
+notice has no other family.
 
 Defined results: null or empty text has no paragraphs; paragraphs without words
 count but are unknown; ties go to the first family in name order; repeated rows
@@ -19,10 +23,11 @@ from __future__ import annotations
 import re
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from latticegraph.llm.common import sample_by_hash
+from latticegraph.llm.pii import _running
 
 #: Notices by family.
 TEMPLATES = {
@@ -129,8 +134,26 @@ def _worth(text: Column) -> Column:
     return worth
 
 
+def _runs(text: Column) -> Column:
+    """array<struct<start, text>>: runs of lines between blank ones, with the number of the first line."""
+    parts = F.split(F.regexp_replace(text, r"(?md)^[^\S\n]++$", ""), "\n\n", -1)
+    lines = _running(F.transform(parts, lambda x: F.size(F.split(x, "\n", -1)) + 1))
+    # one struct, bound once by a one-element transform
+    both = F.array(F.struct(parts.alias("parts"), lines.alias("lines")))
+    numbered = F.transform(both, lambda s: F.transform(s["parts"], lambda x, i: F.struct(F.when(i > 0, F.get(s["lines"], i - 1)).otherwise(0).alias("start"), x.alias("text"))))
+    return F.get(numbered, F.lit(0))
+
+
+def _units(run: Column) -> Column:
+    """array<struct<at, whole, text>>: the lines of a run, and the run as a whole where it has several."""
+    of = lambda at, whole, text: F.struct(at.cast("int").alias("at"), F.lit(whole).alias("whole"), text.alias("text"))
+    lines = F.transform(F.split(run, "\n", -1), lambda x, i: of(i, False, x))
+    first = F.when(F.startswith(run, F.lit("\n")), 1).otherwise(0)
+    return F.when(F.size(lines) > first + 1, F.concat(F.array(of(first, True, run)), lines)).otherwise(lines)
+
+
 def licensed_paragraphs(docs: DataFrame) -> DataFrame:
-    """__key, paragraph (its number from 0), family, probability, confirmed; only paragraphs that are licensed."""
+    """__key, paragraph (the number from 0 of its first line), family, probability, confirmed; only paragraphs that are licensed."""
     spark = docs.sparkSession
     sample = sample_by_hash(docs.where(F.octet_length("text") <= 1 << 16).select("doc_id", "text"), "doc_id", FIT_DOCUMENTS).orderBy("doc_id", "text").limit(2 * FIT_DOCUMENTS).collect()
     mark = re.compile(r"licen[sc]e|copyright|spdx|gnu|creative commons|public domain", re.I)
@@ -142,17 +165,26 @@ def licensed_paragraphs(docs: DataFrame) -> DataFrame:
     table = F.broadcast(spark.createDataFrame(rows, ", ".join(["gram string", *[f"{c} double" for c in weights], *[f"{c} int" for c in held]])))
     text = F.coalesce("text", F.lit(""))
     worth = docs.where(_worth(text)).select(_key(text).alias("__key"), text.alias("__text")).dropDuplicates(["__key"])
-    paragraphs = worth.select("__key", F.posexplode(F.split("__text", "\n", -1)).alias("paragraph", "line"))
-    grams = paragraphs.where(_worth(F.col("line"))).select("__key", "paragraph", F.explode(paragraph_grams(F.col("line"))).alias("gram"))
-    per = grams.join(table, "gram").groupBy("__key", "paragraph").agg(*[F.sum(c).alias(c) for c in (*weights, *held)])
+    units = worth.select("__key", F.explode(_runs(F.col("__text"))).alias("r")).select("__key", F.col("r.start").alias("run"), F.explode(_units(F.col("r.text"))).alias("u"))
+    units = units.where(_worth(F.col("u.text"))).select("__key", "run", (F.col("run") + F.col("u.at")).alias("paragraph"), F.col("u.whole").alias("whole"), F.col("u.text").alias("line"))
+    unit = ["__key", "run", "paragraph", "whole"]
+    grams = units.select(*unit, F.explode(paragraph_grams(F.col("line"))).alias("gram"))
+    per = grams.join(table, "gram").groupBy(*unit).agg(F.collect_set("gram").alias("grams"), *[F.sum(c).alias(c) for c in (*weights, *held)])
     z = F.array(*[F.col(c) + F.lit(b) for c, b in zip(weights, model["bias"], strict=True)])
-    scored = per.select("__key", "paragraph", *held, z.alias("z")).withColumn("top", F.array_max("z"))
+    scored = per.select(*unit, "grams", *held, z.alias("z")).withColumn("top", F.array_max("z"))
     total = F.aggregate("z", F.lit(0.0), lambda a, v: a + F.exp(v - F.col("top")))
     name = F.element_at(F.array(*[F.lit(f) for f in families]), F.array_position("z", F.col("top")).cast("int"))
-    named = scored.select("__key", "paragraph", *held, name.alias("family"), (1 / total).alias("probability"))
+    named = scored.select(*unit, "grams", *held, name.alias("family"), (1 / total).alias("probability"))
     known = named.where((F.col("family") != UNKNOWN) & (F.col("probability") >= CONFIDENT))
     shares = [F.when(F.col("family") == family, F.col(c) / float(len(own))).otherwise(0.0) for c, (family, own) in zip(held, templates, strict=True)]
-    return known.select("__key", "paragraph", "family", "probability", F.greatest(*shares).alias("confirmed")).where(F.col("confirmed") >= CONFIRM)
+    sure = known.select(*unit, "grams", "family", "probability", F.greatest(*shares).alias("confirmed")).where(F.col("confirmed") >= CONFIRM)
+    # a run adds the families that none of its lines has; a line that holds nothing but a part of its run's notice has no other family
+    own = F.create_map(*[x for f in sorted(TEMPLATES) for x in (F.lit(f), F.array(*[F.lit(g) for g in sorted({g for t in TEMPLATES[f] for g in ngrams_of(t)})]))])
+    sure = sure.withColumn("alone", F.max(~F.col("whole")).over(Window.partitionBy("__key", "run", "family")))
+    sure = sure.withColumn("notice", F.max(F.when(F.col("whole"), F.col("family"))).over(Window.partitionBy("__key", "run")))
+    beside = F.array_except(F.array_intersect("grams", F.element_at(own, F.col("family"))), F.element_at(own, F.col("notice")))
+    stands = F.col("notice").isNull() | (F.col("notice") == F.col("family")) | (F.size(beside) > 0)
+    return sure.where(F.when(F.col("whole"), ~F.col("alone")).otherwise(stands)).select("__key", "paragraph", "family", "probability", "confirmed")
 
 
 def _key(text: Column) -> Column:
@@ -164,6 +196,6 @@ def scan(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_paragraphs, n_licensed, families (sorted, comma-joined), best_probability, licensed_paragraphs."""
     text = F.coalesce("text", F.lit(""))
     every = docs.select("doc_id", _key(text).alias("__key"), F.size(F.filter(F.split(text, "\n", -1), lambda x: F.length(x) > 0)).cast("long").alias("n_paragraphs"))
-    found = licensed_paragraphs(docs).groupBy("__key").agg(F.count("*").alias("n_licensed"), F.array_join(F.array_sort(F.collect_set("family")), ",").alias("families"), F.round(F.max("probability"), 6).alias("best_probability"), F.array_join(F.transform(F.array_sort(F.collect_list("paragraph")), lambda x: x.cast("string")), ",").alias("licensed_paragraphs"))
+    found = licensed_paragraphs(docs).groupBy("__key").agg(F.count_distinct("paragraph").alias("n_licensed"), F.array_join(F.array_sort(F.collect_set("family")), ",").alias("families"), F.round(F.max("probability"), 6).alias("best_probability"), F.array_join(F.transform(F.array_sort(F.collect_set("paragraph")), lambda x: x.cast("string")), ",").alias("licensed_paragraphs"))
     joined = every.join(found, "__key", "left")
     return joined.select("doc_id", "n_paragraphs", F.coalesce("n_licensed", F.lit(0).cast("long")).alias("n_licensed"), F.coalesce("families", F.lit("")).alias("families"), F.coalesce("best_probability", F.lit(0.0)).alias("best_probability"), F.coalesce("licensed_paragraphs", F.lit("")).alias("licensed_paragraphs"))

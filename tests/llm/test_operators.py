@@ -222,6 +222,14 @@ def test_licences(spark):
     assert license_scan.scan(spark.createDataFrame([], DOCS)).count() == 0
 
 
+def test_wrapped_licences(spark):
+    gpl = "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation."
+    isc = " * Permission to use, copy, modify, and/or distribute this software for\n * any purpose with or without fee is hereby granted, provided that"
+    rows = [(0, "a\n \n\n" + gpl), (1, isc), (2, gpl.replace("\n", "\r\n") + "\r\n\r\n" + isc), (3, "Released under the MIT License.\n" + gpl), (4, "free software\n\nyou can redistribute it\n\nunder the terms of the GNU")]
+    got = {r.doc_id: (r.families, r.n_licensed, r.licensed_paragraphs) for r in license_scan.scan(spark.createDataFrame(rows, DOCS)).collect()}
+    assert got == {0: ("GPL", 1, "3"), 1: ("ISC", 1, "0"), 2: ("GPL,ISC", 2, "0,4"), 3: ("GPL,MIT", 1, "0"), 4: ("", 0, "")}
+
+
 def test_needed_words_lose_nothing():
     needed = license_scan.needed_words()
     for own in license_scan.TEMPLATES.values():
