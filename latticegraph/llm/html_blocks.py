@@ -10,7 +10,8 @@ its size does not depend on the input, and pages are labelled where they are rea
 
 Defined results: null or empty html, and pages without text, give the empty text;
 contents of scripts, styles, templates, heads and other unrendered elements are never
-blocks; unclosed tags and cut pages are read to their end; a page of any length
+blocks, and those that stand inside a line do not end its block; a head ends at
+the first text or element that may not stand in one; unclosed tags and cut pages are read to their end; a page of any length
 is read whole; repeated rows give one row each; further columns are ignored.
 """
 
@@ -36,7 +37,11 @@ BATCH_PAGES = 48
 BATCH_BLOCKS = 6000
 #: Fixed values of HTML: elements that end a block, elements whose text is not rendered, and elements that an equal one closes.
 BLOCK_TAGS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html iframe legend li main menu nav ol optgroup option p pre search section select summary table tbody td textarea tfoot th thead tr ul video button".split())
-HIDDEN_TAGS = frozenset("script style template noscript svg math head title object canvas iframe noframes textarea".split())
+HIDDEN_TAGS = frozenset("script style template noscript svg head title object canvas iframe noframes textarea annotation annotation-xml".split())
+#: Hidden elements that may stand inside a line of text, and what a head may hold.
+INLINE_HIDDEN = frozenset("script style template noscript svg object canvas annotation annotation-xml".split())
+ENDS_BLOCK = BLOCK_TAGS | (HIDDEN_TAGS - INLINE_HIDDEN)
+HEAD_TAGS = frozenset("html head base basefont bgsound link meta noframes noscript script style template title".split())
 RAW_TAGS = frozenset("script style title textarea noscript iframe noframes".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CLOSES_P = BLOCK_TAGS - {"button", "option", "optgroup", "select", "body", "html"}
@@ -100,8 +105,14 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
                 return -1
         return -1
 
+    def leave_head() -> None:
+        if stack and stack[-1][0] == "head":
+            drop(len(stack) - 1)
+
     def add(text: str) -> None:
         nonlocal linked, path
+        if text and not text.isspace():
+            leave_head()
         if hidden or not text:
             return
         if not held and not text.isspace():
@@ -125,19 +136,23 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
         if tag == "br":
             add(" ")
             continue
-        if tag in BLOCK_TAGS or tag in HIDDEN_TAGS:
-            flush()
         if found[1] or found[4]:
             k = last((tag,), () if tag in BLOCK_TAGS else ("td", "body"))
             if k >= 0:
                 drop(k)
+            if tag in ENDS_BLOCK and not hidden:
+                flush()
             continue
-        if tag in CLOSES_P and (k := last(("p",), ("td", "li", "div", "article", "section", "button"))) >= 0:
+        if tag not in HEAD_TAGS:
+            leave_head()
+        if tag in CLOSES_P and (k := last(("p",), ("td", "li", "div", "article", "section", "button", "template", "object"))) >= 0:
             drop(k)
-        if tag in CLOSES_SAME and (k := last((tag,), CLOSES_SAME[tag])) >= 0:
+        if tag in CLOSES_SAME and (k := last((tag,), (*CLOSES_SAME[tag], "template", "object"))) >= 0:
             drop(k)
         if tag == "body" and (k := last(("head",))) >= 0:
             drop(k)
+        if tag in ENDS_BLOCK and not hidden:
+            flush()
         if tag in VOID_TAGS:
             continue
         attributes = found[3] or found[6] or ""

@@ -249,6 +249,16 @@ def test_main_text(spark):
     assert got[1] == (want, len(want)) and got[2] == ("", 0) and got[3] == ("", 0) and got[4][0].startswith("cut off")
 
 
+def test_visible_text_stays():
+    texts = lambda html: [b[0] for b in html_blocks.blocks(html)]
+    assert texts("<head><title>T</title><meta x><p>Article <b>one</b><p>two") == ["Article one", "two"]
+    assert texts("<html><head><title>T</title><template><p>no</p></template>\n</head><p>yes") == ["yes"]
+    assert texts("<head><style>a</style>bare text") == ["bare text"]
+    assert texts("<p>where <math><mi>x</mi><mo>=</mo><mn>2</mn><annotation>tex</annotation></math> holds</p>") == ["where x=2 holds"]
+    for inside in ("<svg><title>t</title><text>no</text></svg>", "<script>no</script>", "<template><p>no</p></template>", "<object><p>no</p></object>", "<style>no</style>"):
+        assert texts(f"<div>one {inside}line</div><p>one {inside}line<p>next") == ["one line", "one line", "next"]
+
+
 # language and quality
 
 
