@@ -61,7 +61,7 @@ def _step(tag: str, attributes: str) -> tuple[int, ...]:
     """Path slots of one element."""
     marks = [tag]
     for kind, *values in MARKED.findall(attributes):
-        for part in PART.findall(" ".join(values))[:8]:
+        for part in PART.findall(" ".join(values)):
             marks.append(f"{'role' if kind.lower() == 'role' else 'is'}={part.lower()}")
     return tuple(_slot(m, PATH_SLOTS) for m in marks)
 
@@ -169,13 +169,22 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
     return out
 
 
+def _deep(path: tuple) -> np.ndarray:
+    """Path slots of a long path, every element with a weight that falls with its distance; short ones have the same weights."""
+    steps = path[::-1]
+    depth = np.repeat(np.arange(len(steps)), [len(s) for s in steps])
+    slots = np.fromiter((s for step in steps for s in step), np.int64, len(depth))
+    return np.bincount(slots, np.where(depth < 2, 1.0, 0.6 * np.minimum(1.0, 9 / (depth + 1))), PATH_SLOTS).astype(np.float32)
+
+
 def vectors(found: list[tuple[str, tuple, int]]) -> np.ndarray:
     """One input row per block."""
-    at, weight, numbers = [], [], []
+    at, weight, numbers, deep = [], [], [], []
     for k, (text, path, linked) in enumerate(found):
         base = k * INPUT
-        steps = path[:3] + path[-6:] if len(path) > 9 else path
-        for depth, slots in enumerate(reversed(steps)):
+        if len(path) > 9:
+            deep.append((k, _deep(path)))
+        for depth, slots in enumerate(reversed(path) if len(path) <= 9 else ()):
             for s in slots:
                 at.append(base + s)
                 weight.append(1.0 if depth < 2 else 0.6)
@@ -185,6 +194,8 @@ def vectors(found: list[tuple[str, tuple, int]]) -> np.ndarray:
         weight += [1.0] * len(words)
         numbers.append((min(len(text), 2000) / 1000, np.log1p(len(words)) / 5, linked / len(text), text[-1] in ".!?…»\"", len(path) / 10, k / 50, (k + 1) / len(found), 1))
     x = np.bincount(np.array(at, np.int64), np.array(weight), len(found) * INPUT).reshape(-1, INPUT).astype(np.float32)
+    for k, row in deep:
+        x[k, :PATH_SLOTS] = row
     bag = x[:, PATH_SLOTS : PATH_SLOTS + WORD_SLOTS]
     bag /= np.maximum(1.0, np.sqrt((bag * bag).sum(1, keepdims=True)))
     if found:

@@ -259,6 +259,16 @@ def test_visible_text_stays():
         assert texts(f"<div>one {inside}line</div><p>one {inside}line<p>next") == ["one line", "one line", "next"]
 
 
+def test_every_path_element_and_class_part_counts():
+    slot = html_blocks._step("div", ' class="sidebar"')[-1]
+    row = lambda html: html_blocks.vectors(html_blocks.blocks(html))[0]
+    page = lambda mark: f"<body><div><div><div{mark}><div><div><ul><li><a><span><b>text"
+    assert row(page(' class="sidebar"'))[slot] > row(page(""))[slot]
+    assert slot in html_blocks._step("div", ' class="aa bb cc dd ee ff gg hh ii sidebar"')
+    flat, long = "<div>" * 9 + "text", "<div>" * 3000 + "text"
+    assert np.isfinite(row(long)).all() and row(long)[html_blocks._step("div", "")[0]] > row(flat)[html_blocks._step("div", "")[0]]
+
+
 # language and quality
 
 
