@@ -144,6 +144,17 @@ def test_long_path(spark):
     assert {r.comp for r in traverse.components(path, "star").collect()} == {0}
 
 
+def test_unfinished_traversals_are_errors(spark):
+    path = spark.range(8).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(1.0).alias("weight"))
+    start = spark.createDataFrame([(0,)], "id long")
+    for run in (lambda n: traverse.components(path, "label", max_iter=n), lambda n: traverse.sssp(path, start, max_iter=n)):
+        with pytest.raises(RuntimeError):
+            run(3)
+    assert {r.comp for r in traverse.components(path, "label").collect()} == {0}
+    holes = path.union(spark.createDataFrame([(8, None, 1.0), (8, 9, None)], "src long, dst long, weight double"))
+    assert as_dict(traverse.sssp(holes, start)) == {k: float(k) for k in range(9)}
+
+
 def test_linear_against_dense(spark, hand):
     a = np.zeros((8, 8))
     for r in hand.collect():
