@@ -23,7 +23,7 @@ from latticegraph.session import fresh_path, reliable
 from latticegraph.tuning import choose
 
 #: Iterations of the rank workload by graph, largest stand-in first.
-RANK_ITERS = {"g5": 1, "g10": 2, "g4": 3, "g1": 5, "g2": 10, "g3": 8}
+RANK_ITERS = {"g5": 1, "g10": 2, "g4": 3, "g1": 5, "g2": 40, "g3": 30}
 #: One setting per variant: full, and with a single cut count above one.
 VARIANTS = {"full": (4, 3, 2), "slice_only": (8, 1, 0), "strip_only": (1, 8, 0), "dice_only": (1, 1, 8)}
 SWEEP = (1, 2, 5, 10)
@@ -68,11 +68,16 @@ def workload_weights(spark, d):
     return out
 
 
+def _bytes(spark, path):
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+
+
 @query("workload_build")
 def workload_build(spark, d):
     """Seconds and bytes to build each engine's storage: both cubes compressed, one shard copy, an unsorted import, a presort."""
     rows = []
-    for g in ("g1", "g4"):
+    for g in ("g1", "g2", "g4", "g5"):
         made = _cube(spark, d, g)
         began = time.time()
         from latticegraph.storage.layout import write_cube
@@ -80,28 +85,31 @@ def workload_build(spark, d):
         path = fresh_path(spark, "build")
         write_cube(partition_graph(made, 4, 3, 2, "dst"), f"{path}/in")
         write_cube(partition_graph(made, 4, 3, 2, "src"), f"{path}/out")
-        rows.append(("full", g, time.time() - began))
+        rows.append(("full", g, time.time() - began, _bytes(spark, f"{path}/in") + _bytes(spark, f"{path}/out")))
         for name, order in (("shard_window", True), ("edge_stream", False), ("vertex_adjacency", True)):
             began = time.time()
             edges = made.edges.repartitionByRange(4, "dst").sortWithinPartitions("src") if order else made.edges
             edges.write.option("compression", "uncompressed").parquet(f"{path}/{name}")
-            rows.append((name, g, time.time() - began))
-    return spark.createDataFrame(rows, "engine string, graph string, seconds double")
+            rows.append((name, g, time.time() - began, _bytes(spark, f"{path}/{name}")))
+    return spark.createDataFrame(rows, "engine string, graph string, seconds double, bytes long")
 
 
 @query("workload_rank")
 def workload_rank(spark, d):
-    return compare(spark, d, {"g5": 1, "g1": 3})
+    return compare(spark, d, RANK_ITERS)
 
 
 @query("workload_spmv")
 def workload_spmv(spark, d):
+    """Seconds of sparse products from the vector of ones and from that of out-degrees."""
     rows = []
-    for g in ("g1", "g4"):
+    for g, iters in RANK_ITERS.items():
         made = _cube(spark, d, g)
+        n = made.edges.count()
         m = linear.matrix_of(made.edges)
-        x = made.vertices.select("id", F.col("outdeg").cast("double").alias("x"))
-        rows.append(_measure("full", g, made.edges.count(), 3, lambda m=m, x=x: linear.spmv(m, x, 3)))
+        for name, value in (("full_ones", F.lit(1.0)), ("full_outdeg", F.col("outdeg").cast("double"))):
+            x = made.vertices.select("id", value.alias("x"))
+            rows.append(_measure(name, g, n, iters, lambda m=m, x=x, iters=iters: linear.spmv(m, x, iters)))
     return spark.createDataFrame(rows, RESULT)
 
 
