@@ -125,15 +125,18 @@ def top_k(vectors: DataFrame, is_query, k: int = 20) -> DataFrame:
     pivot_last = _lifted(pivots, top)
     placed = stored(rows.mapInArrow(_assign(spark.sparkContext.broadcast((pivots, pivot_last, top))), KINDS))
 
-    # summaries: at most pivots x (k + 1) numbers reach the driver
-    nearest = placed.select("cell", "dist", F.row_number().over(Window.partitionBy("cell").orderBy("dist")).alias("r")).where(F.col("r") <= k + 1).select("cell", "dist").collect()
+    # summaries: at most pivots x (k + 1) numbers reach the driver; different ids, so that a query's own rows take one place
+    ids = placed.groupBy("cell", "id").agg(F.min("dist").alias("dist"))
+    nearest = ids.select("cell", "id", "dist", F.row_number().over(Window.partitionBy("cell").orderBy("dist", "id")).alias("r")).where(F.col("r") <= k + 1).select("cell", "id", "dist").collect()
     sizes = {r.cell: r.n for r in placed.groupBy("cell").agg(F.count("*").alias("n")).collect()}
     reach = {r.q_cell: (r.far, r.n) for r in placed.where("is_query").groupBy("q_cell").agg(F.max("q_dist").alias("far"), F.count("*").alias("n")).collect()}
     between = _distances(pivots, pivot_last, pivots, pivot_last)
-    close = np.array([[r.cell, r.dist] for r in nearest])
+    near_cell, near_id, near_dist = np.array([r.cell for r in nearest]), np.array([r.id for r in nearest]), np.array([r.dist for r in nearest])
     groups = []
     for g, (far, count) in sorted(reach.items()):
-        upper = np.sort(far + between[g][close[:, 0].astype(int)] + close[:, 1])
+        upper = far + between[g][near_cell] + near_dist
+        order = np.argsort(upper, kind="stable")
+        upper = upper[order][np.sort(np.unique(near_id[order], return_index=True)[1])]
         bound = upper[k] if len(upper) > k else np.inf
         for j, size in sorted(sizes.items()):
             # x in cell j can be among the k nearest of a query of cell g only if its distance to pivot j lies in this band

@@ -170,6 +170,13 @@ def brute_spans(text):
     return [x[2] for x in sorted(out)]
 
 
+def test_top_k_of_repeated_ids(spark):
+    # the rows of 1000 lie on its own pivot and are as many as the bound takes; the others lie far off
+    rows = [(1000, [100.0, 0.0])] * 10 + [(k, [-90.0 - k / 4, 1.0]) for k in range(1, 13)]
+    got = topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") == 1000, 5).orderBy("rank").collect()
+    assert [(r.query_id, r.vec_id) for r in got] == [(1000, k) for k in range(1, 6)]
+
+
 def test_personal_data_matches_brute_force(spark):
     texts = [None, "", "a@b.c_d@e.f x@y", "é +1 (23) 456-7890 😀 4111 1111 1111 1111, 1.2.3.4.5.6.7.8", "001.2.3.0004 999.1.1.1 ..a@b-c.d.e@f.g", "9" * 3000, "4111-1111-1111-1111 " * 40, "x" * 5000 + "@", "+1" * 50, "a@b.c\n\nno\nd@e.f 10.0.0.1"]
     docs = spark.createDataFrame([(k, t) for k, t in enumerate(texts)] + [(None, "q@r.s"), (2, texts[2])], DOCS).withColumn("email", F.lit(1))
