@@ -11,7 +11,10 @@ executor or a second attempt leaves the result as it is.
 
 Defined results: null text is the empty text, one end id; a null doc_id stands
 first and reads back as null; repeated rows give one document each, equal ids in
-the order of their texts; an empty table gives an empty manifest.
+the order of their texts; an empty table gives an empty manifest; a text of any
+length is encoded whole, in a batch of its own beyond PIECE_BYTES; further columns,
+clashing names too, are ignored. A special token that stands in a text gets its own
+id, as the tokenizers library does by default.
 """
 
 from __future__ import annotations
@@ -37,7 +40,6 @@ NULL_KEY = -(1 << 63)
 #: White space before a space or line break: there the text cannot be cut into words for the cache.
 UNSAFE = re.compile(r"\s[ \n]")
 JOINED_WORDS = 20_000
-NULL_KEY = -(1 << 63)
 INDEX = "part long, name string, n_docs long, n_tokens long"
 
 
@@ -55,8 +57,8 @@ class Encoder:
 
     Its pre-tokeniser never joins a non-space with the space or line break after
     it, so a text cut there encodes to the same ids word by word, line breaks
-    being a token of their own. Where white space precedes a space or line break,
-    the whole text goes to the tokenizer. Words not yet known are encoded many
+    being a token of their own. Where white space precedes a space or line break, or
+    a special token stands in the text, the whole text goes to the tokenizer. Words not yet known are encoded many
     at a time and told apart by the token that a lead always starts.
     """
 
@@ -65,7 +67,8 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(model)
-        self.tokenizer.encode_special_tokens = True
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.whole = re.compile("|".join([UNSAFE.pattern, *map(re.escape, added)]))
         size = self.tokenizer.get_vocab_size()
         self.dtype = np.dtype("<u2" if size <= 1 << 16 else "<u4")
         tokens = [self.tokenizer.id_to_token(k) or "" for k in range(size)]
@@ -96,7 +99,7 @@ class Encoder:
                 cache.update((w, self._ids(lead + w)[skip:]) for w in words)
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        cut = [None if UNSAFE.search(t) else [line.split(" ") for line in t.split("\n")] for t in texts]
+        cut = [None if self.whole.search(t) else [line.split(" ") for line in t.split("\n")] for t in texts]
         bare, led = set(), set()
         for lines in cut:
             for line in lines or ():
