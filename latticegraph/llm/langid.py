@@ -7,7 +7,9 @@ batch, without a shuffle; the model is a few hundred KB whatever the input.
 
 Defined results: text that is null or has no letter is ``und`` with score 0; with
 no labelled rows every row is ``und``; rows of one language only predict it with
-score 1; repeated rows give one row each.
+score 1; ties among languages go to the first in name order; repeated rows give one
+row each; an empty table gives no rows; a text of any length is read whole; further
+columns, clashing names too, are ignored.
 """
 
 from __future__ import annotations
@@ -27,10 +29,16 @@ FIT_ROWS = 500
 FIT_BYTES = 1 << 16
 EPOCHS = 3
 ALPHA, BETA, L1, L2 = 0.5, 1.0, 0.2, 0.5
+#: Characters that may be letters; str.isalpha tells by Unicode category.
 LETTER = re.compile(r"[^\W\d_]")
 MIX = np.uint32(2654435761)
 
 
+def has_letter(text: str | None) -> bool:
+    """Whether a character of a Unicode letter category stands in the text; superscripts, fractions and circled numbers are none."""
+    return any(m[0].isalpha() for m in LETTER.finditer(text or ""))
+
+
 def grams(text: str) -> tuple[np.ndarray, np.ndarray]:
     """Slots of the 1-, 2- and 3-grams of the lower-cased text, and their counts."""
     c = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
@@ -60,7 +68,7 @@ def softmax(z: np.ndarray) -> np.ndarray:
 
 def train(rows: list[tuple[str, str]]) -> dict | None:
     """A model from (text, language) rows."""
-    rows = [(t, y) for t, y in rows if t and LETTER.search(t)]
+    rows = [(t, y) for t, y in rows if has_letter(t)]
     classes = sorted({y for _, y in rows})
     if not classes:
         return None
@@ -104,7 +112,7 @@ def _predictor(model_of, text_at: int):
             labels, scores = [], []
             for k in range(batch.num_rows):
                 text = batch.column(text_at)[k].as_py()
-                if model is None or not text or not LETTER.search(text):
+                if model is None or not has_letter(text):
                     labels.append("und")
                     scores.append(0.0)
                     continue
