@@ -177,6 +177,27 @@ def test_top_k_of_repeated_ids(spark):
     assert [(r.query_id, r.vec_id) for r in got] == [(1000, k) for k in range(1, 6)]
 
 
+def brute_top_k(rows, asks, k):
+    """Exact scores with Python's whole numbers; a query asks with the least bytes of its id."""
+    code = {n: [int(np.floor(np.float64(np.float32(x)) * 64)) for x in v] for n, (_, v) in enumerate(rows)}
+    out = []
+    for q in sorted({i for i, _ in rows if asks(i)}):
+        own = min((np.array(code[n], np.float64).tobytes(), n) for n, (i, _) in enumerate(rows) if i == q)[1]
+        best = sorted((-sum(a * b for a, b in zip(code[own], code[n], strict=True)), i) for n, (i, _) in enumerate(rows) if i != q)[:k]
+        out += [(q, r + 1, i, max(-(2**63), min(2**63 - 1, -s))) for r, (s, i) in enumerate(best)]
+    return out
+
+
+@pytest.mark.parametrize("scale", [1.0, 1e7, 1e9, 1e20])
+def test_top_k_of_large_vectors_and_many_rows_an_id(spark, scale):
+    rng = np.random.default_rng(8)
+    near = [(k, [scale + float(x) * max(1.0, scale / 1e8) for x in rng.integers(-3, 4, 2)]) for k in range(60)]
+    rows = near + [(20, [scale, 3.0])] * 30 + [(7, [scale, 5.0])] * 30 + [(k, [float(x) for x in rng.normal(size=2) * scale]) for k in range(60, 100)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = topk.top_k(df, F.col("vec_id") % 20 == 0, 20).collect()
+    assert sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in got) == brute_top_k(rows, lambda i: i % 20 == 0, 20)
+
+
 def test_personal_data_matches_brute_force(spark):
     texts = [None, "", "a@b.c_d@e.f x@y", "é +1 (23) 456-7890 😀 4111 1111 1111 1111, 1.2.3.4.5.6.7.8", "001.2.3.0004 999.1.1.1 ..a@b-c.d.e@f.g", "9" * 3000, "4111-1111-1111-1111 " * 40, "x" * 5000 + "@", "+1" * 50, "a@b.c\n\nno\nd@e.f 10.0.0.1"]
     docs = spark.createDataFrame([(k, t) for k, t in enumerate(texts)] + [(None, "q@r.s"), (2, texts[2])], DOCS).withColumn("email", F.lit(1))
@@ -281,11 +302,11 @@ def test_every_path_element_and_class_part_counts():
 
 def test_language(spark):
     rows = [(k, t, y) for k in range(60) for t, y in [(f"the cat and the dog number {k}", "en"), (f"der Hund und die Katze Nummer {k}", "de")]]
-    rows = [(n, t, y) for n, (_, t, y) in enumerate(rows)] + [(900, None, "en"), (901, "", "en"), (902, "123 !!", "de"), (903, "the dog", None)]
+    rows = [(n, t, y) for n, (_, t, y) in enumerate(rows)] + [(900, None, "en"), (901, "", "en"), (902, "123 !!", "de"), (903, "the dog", None), (904, "\u00b2 \u00bd \u2460 \u0967_", None), (905, "the cat and the dog " * 20_000, None), (903, "the dog", None)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumn("score", F.lit("x"))
     got = {r.doc_id: r for r in langid.identify(docs).collect()}
-    assert len(got) == len(rows)
-    assert all(got[k].lang_pred == "und" for k in (900, 901, 902)) and got[903].lang_pred == "en"
+    assert len(got) == len(rows) - 1 and langid.identify(docs).count() == len(rows) and langid.identify(docs.limit(0)).count() == 0
+    assert all((got[k].lang_pred, got[k].score) == ("und", 0.0) for k in (900, 901, 902, 904)) and got[903].lang_pred == got[905].lang_pred == "en"
     assert np.mean([got[n].lang_pred == y for n, _, y in rows[:120]]) > 0.97
     assert all(got[n].held_out == (zlib.crc32(str(n).encode()) % 5 == 0) for n in got)
     assert {r.lang_pred for r in langid.identify(docs.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
@@ -322,7 +343,6 @@ def test_token_files(spark):
     folder = token_files.write(docs, path)
     got = token_files.read(spark, folder).orderBy("start").collect()
     plain = Tokenizer.from_file(path)
-    plain.encode_special_tokens = True
     at = 0
     order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
     for r, (i, t) in zip(got, order, strict=True):
@@ -332,6 +352,12 @@ def test_token_files(spark):
     assert token_files.read(spark, token_files.write(docs.limit(0), path)).count() == 0
 
 
+def test_special_tokens_in_a_text_have_their_own_id():
+    encoder = token_files.encoder_of(model("byte_bpe_50k.json"))
+    got = [np.frombuffer(x, encoder.dtype).tolist() for x in encoder.encode(["x <|endoftext|> y", "x y"])]
+    assert got == [[87, 220, 50256, 331], [87, 331]]
+
+
 def test_pieces(spark):
     words = piece_sampler.vocabulary(model("piece_bpe_32k.model"))
     docs = spark.createDataFrame([(k, t) for k, t in enumerate(ODD)] + [(None, "null id")], DOCS).withColumn("n_pieces", F.lit("x"))
