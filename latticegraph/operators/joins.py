@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+#: Tasks over which ``looked_up`` spreads the rows of one key.
+PARTS = 64
+
 
 def range_join(left: DataFrame, value: str, parts: DataFrame, lo: str = "lo", hi: str = "hi", most: int = 10_000) -> DataFrame:
     """Rows of ``left`` with the part [lo, hi) that holds their value. The parts are broadcast after their number is checked."""
@@ -36,5 +39,17 @@ def salted_join(left: DataFrame, right: DataFrame, on: str, salts: int) -> DataF
     return a.join(b, [on, "__s"]).drop("__s")
 
 
+def looked_up(rows: DataFrame, facts: DataFrame, on: str, by: str, how: str = "inner", parts: int = PARTS) -> DataFrame:
+    """``rows`` (materialised: they are read twice) with the columns of ``facts``, one row per ``on``.
+
+    Any key may hold a large share of ``rows``: the facts first go to the few
+    (key, part) pairs that occur, at most ``parts`` a key, and from there to the
+    rows, which are dealt out by ``by`` as well as by the key.
+    """
+    dealt = rows.withColumn("__part", F.pmod(F.xxhash64(by), F.lit(parts)))
+    ports = dealt.select(on, "__part").distinct().join(facts, on, how)
+    return dealt.join(ports, [on, "__part"], how).drop("__part")
+
+
 def top_per_group(df: DataFrame, by: str, order: list, k: int) -> DataFrame:
     return df.withColumn("rank", F.row_number().over(Window.partitionBy(by).orderBy(*order))).where(F.col("rank") <= k)

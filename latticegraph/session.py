@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from contextlib import contextmanager
 
@@ -22,11 +23,16 @@ def tune(spark: SparkSession) -> SparkSession:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder all executors share, spark.checkpoint.dir. Where it is unset, one of our own in a single JVM, and an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         where = spark.sparkContext._jsc.sc().getCheckpointDir()
-        found = where.get().rsplit("/", 1)[0] if where.isDefined() else "file:///tmp/latticegraph-checkpoints"
+        if where.isDefined():
+            found = where.get().rsplit("/", 1)[0]
+        elif re.fullmatch(r"local(\[[^,\]]*(,[^\]]*)?\])?", spark.sparkContext.master):
+            found = "file:///tmp/latticegraph-checkpoints"
+        else:
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
     return found.rstrip("/")
 
 
