@@ -5,6 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from latticegraph.session import fresh_path, reliable, shared_dir
+
+__all__ = ["crc_of", "pieces", "reliable", "sample_by_hash", "shared_dir", "stored", "table"]
+
 #: Rows a Python worker handles between two outputs, so that very long texts never pile up.
 PIECE_ROWS = 512
 PIECE_BYTES = 8 << 20
@@ -27,23 +31,6 @@ def pieces(values: list, rows: int = PIECE_ROWS, size: int = PIECE_BYTES):
         yield start, len(values)
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir; one of our own only where it is unset."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        where = spark.sparkContext._jsc.sc().getCheckpointDir()
-        found = where.get().rsplit("/", 1)[0] if where.isDefined() else "file:///tmp/latticegraph-checkpoints"
-    return found
-
-
-def reliable(df: DataFrame) -> DataFrame:
-    """``df`` written to the shared checkpoint folder, its lineage cut; survives lost executors."""
-    sc = df.sparkSession.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(shared_dir(df.sparkSession))
-    return df.checkpoint()
-
-
 def crc_of(name: str) -> Column:
     """crc32 of an id as text; null ids count as the text ''."""
     return F.crc32(F.coalesce(F.col(name).cast("string"), F.lit("")).cast("binary"))
@@ -68,8 +55,6 @@ def sample_by_hash(df: DataFrame, key: str, n: int, by: str | None = None) -> Da
 
 def stored(df: DataFrame) -> DataFrame:
     """``df`` as Parquet in the shared checkpoint folder, so that later stages read only the columns they need."""
-    import uuid
-
-    path = f"{shared_dir(df.sparkSession).rstrip('/')}/stored-{uuid.uuid4().hex}"
+    path = fresh_path(df.sparkSession, "stored")
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
