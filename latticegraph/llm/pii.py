@@ -4,10 +4,11 @@ DataFrame functions only. The values the patterns find are the protected
 entities. Whatever words share a line with one are weighed by what they tell
 about it: over all documents, the pointwise mutual information of word and
 entity as a share of the entity's information content. Words whose share for any
-entity reaches GENERALISE become a placeholder wherever they stand, in documents
-without the entity too; those that reach REMOVE are cut. Every pair of word and
-entity is weighed, those that stand in one line or in copies of one line too.
-Counts cover every document and are made where the texts are.
+entity reaches GENERALISE are generalised wherever they stand, in documents without
+the entity too: to a name or a term of the kind of entity they give away, such as
+``<NAME:EMAIL>``; those that reach REMOVE are cut. Every pair of word and entity is
+weighed, those that stand in one line or in copies of one line too. Counts cover
+every document, all in rows, and are made where the texts are.
 
 Every pattern needs linear time: a run is entered only at its first character,
 and loops are possessive. Offsets come from the lengths between the matches,
@@ -25,6 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from latticegraph.llm.common import stored
+from latticegraph.operators.joins import looked_up
 
 #: Kinds in their order, with patterns in Java's syntax.
 KINDS = ("email", "ip", "card", "phone")
@@ -129,38 +131,67 @@ def _marks(kind: str) -> Column:
     return F.transform(F.col(kind), lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.lit(f"<{kind.upper()}>").alias("mark")))
 
 
+def _general(term: Column) -> Column:
+    """What a word is generalised to: whether it is a name or another term, and the kind of entity it gives away."""
+    name = F.substring(F.col("__text"), term["start"] + 1, F.lit(1)).rlike(r"\p{Lu}")
+    return F.concat(F.when(name, "<NAME:").otherwise("<TERM:"), F.upper(term["kind"]), F.lit(">"))
+
+
 def _key(text: Column) -> Column:
     """One per distinct pair of id and text."""
     return F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.xxhash64(text).cast("string"), F.length(text).cast("string"))
 
 
+def _classes(rows: DataFrame, of: str) -> DataFrame:
+    """``of`` with c1, c2: one class for all that stand in the very same lines (two independent 64-bit hashes of the set)."""
+    return rows.groupBy(of).agg(F.bit_xor(F.xxhash64("__key", "at")).alias("c1"), F.bit_xor(F.xxhash64("at", "__key", F.lit(1))).alias("c2"))
+
+
 def telling(docs: DataFrame, least: float = GENERALISE) -> DataFrame:
-    """term, share: words that give some entity away, with the largest share over all entities."""
+    """term, share, kind: words that give some entity away, with the largest share over all entities and the first kind that reaches it.
+
+    All four counts are of rows, repeated rows counting as often as they stand.
+    Entities that stand in the same lines are weighed as one, and so are words as
+    far as lines with entities go, so a line of many addresses and names makes few pairs.
+    """
     size = sum((F.size(k) for k in KINDS), F.lit(0))
-    held = stored(with_base(docs.where(_marked(F.col("text")))).where(size > 0).dropDuplicates(["__key"]))
+    marked = with_base(docs.where(_marked(F.col("text")))).where(size > 0)
+    held = stored(marked.groupBy("__key").agg(*[F.first(c).alias(c) for c in ("__text", *KINDS)], F.count("*").alias("copies")))
     entity = F.concat(*[_entities(k) for k in KINDS])
-    lines = held.select("__key", F.explode(matches(F.col("__text"), r"[^\n]++")).alias("l"), entity.alias("e"))
+    lines = held.select("__key", "copies", F.explode(matches(F.col("__text"), r"[^\n]++")).alias("l"), entity.alias("e"))
     inside = F.filter("e", lambda x: (x["start"] >= F.col("l.start")) & (x["start"] < F.col("l.end")))
-    lines = lines.select("__key", F.col("l.value").alias("line"), F.array_distinct(F.transform(inside, lambda x: x["entity"])).alias("entities")).where(F.size("entities") > 0)
+    lines = lines.select("__key", "copies", F.col("l.start").alias("at"), F.col("l.value").alias("line"), F.array_distinct(F.transform(inside, lambda x: x["entity"])).alias("entities")).where(F.size("entities") > 0)
     terms = F.array_distinct(F.transform(F.regexp_extract_all("line", F.lit(WORD), F.lit(0)), F.lower))
-
-    # document counts of pairs, entities, terms and all
-    spoken = lines.select("__key", F.explode("entities").alias("entity"), terms.alias("terms")).select("__key", "entity", F.explode("terms").alias("term")).distinct()
-    joint = stored(spoken.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
-    entities = lines.select("__key", F.explode("entities").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("n_entity"))
-    wanted = stored(joint.select("term").distinct())
+    lines = stored(lines.select("__key", "copies", "at", "entities", terms.alias("terms")))
+    mention = lines.select("__key", "copies", "at", F.explode("entities").alias("entity"))
+    spoken = lines.select("__key", "at", F.explode("terms").alias("term"))
+
+    # classes, then document counts of pairs of classes, classes of entities, terms and all
+    kinds = F.array(*[F.lit(k) for k in KINDS])
+    named = looked_up(mention, _classes(mention, "entity"), "entity", "__key")
+    kind_of = F.array_position(kinds, F.substring_index("entity", ":", 1))
+    entity_lines = stored(named.groupBy("__key", "at", "c1", "c2").agg(F.first("copies").alias("copies"), F.min(kind_of).alias("kind")))
+    term_class = stored(_classes(spoken, "term"))
+    term_lines = looked_up(spoken, term_class, "term", "__key").select("__key", "at", F.col("c1").alias("t1"), F.col("c2").alias("t2")).distinct()
+    entities = entity_lines.groupBy("c1", "c2", "__key").agg(F.first("copies").alias("copies"), F.min("kind").alias("kind")).groupBy("c1", "c2").agg(F.sum("copies").alias("n_entity"), F.min("kind").alias("kind"))
+    pairs = entity_lines.select("__key", "at", "c1", "c2", "copies").join(term_lines, ["__key", "at"]).groupBy("__key", "c1", "c2", "t1", "t2").agg(F.first("copies").alias("copies"))
+    joint = stored(pairs.groupBy("c1", "c2", "t1", "t2").agg(F.sum("copies").alias("n_joint")).withColumn("c", F.struct("c1", "c2")))
+    counted = looked_up(joint, entities.select(F.struct("c1", "c2").alias("c"), "n_entity", "kind"), "c", "t1").groupBy("t1", "t2", "n_joint", "n_entity").agg(F.min("kind").alias("kind"))
     spread = docs.select(F.explode(F.array_distinct(F.transform(F.split("text", r"\P{L}+"), F.lower))).alias("term"))
+    wanted = term_class.select("term")
     if wanted.count() <= SENT_TERMS:
         spread = spread.join(F.broadcast(wanted), "term", "left_semi")
     frequency = spread.groupBy("term").agg(F.count("*").alias("n_term"))
     total = docs.count()
-    weighed = joint.join(entities, "entity").join(frequency, "term")
+    weighed = term_class.select("term", F.col("c1").alias("t1"), F.col("c2").alias("t2")).join(frequency, "term").join(counted, ["t1", "t2"])
     bits = F.log(F.lit(float(total)) * F.col("n_joint") / (F.col("n_entity") * F.col("n_term"))) / F.log(F.lit(total + 1.0) / F.col("n_entity"))
-    return weighed.select("term", bits.alias("share")).where(F.col("share") >= least).groupBy("term").agg(F.max("share").alias("share"))
+    found = weighed.select("term", bits.alias("share"), "kind").where(F.col("share") >= least)
+    best = found.groupBy("term").agg(F.max(F.struct("share", -F.col("kind"))).alias("b"))
+    return best.select("term", "b.share", F.get(kinds, (-F.col("b.col2") - 1).cast("int")).alias("kind"))
 
 
 def disclosing(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """Places of the terms ``found`` (term, share) in all documents: __key, term_spans (start, end, share), only for rows that have some."""
+    """Places of the terms ``found`` (term, share, kind) in all documents: __key, term_spans (start, end, share, kind), only for rows that have some."""
     text = F.coalesce("text", F.lit(""))
     words = docs.select(_key(text).alias("__key"), F.explode(matches(text, WORD)).alias("w"))
     words = words.select("__key", F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.lower("w.value").alias("term"))
@@ -170,7 +201,7 @@ def disclosing(docs: DataFrame, found: DataFrame) -> DataFrame:
     else:
         salted = found.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
         placed = words.withColumn("salt", F.pmod(F.xxhash64("__key"), F.lit(SALTS))).join(salted, ["term", "salt"])
-    return placed.groupBy("__key").agg(F.array_sort(F.collect_set(F.struct("start", "end", "share"))).alias("term_spans"))
+    return placed.groupBy("__key").agg(F.array_sort(F.collect_set(F.struct("start", "end", "share", "kind"))).alias("term_spans"))
 
 
 def _outside() -> Column:
@@ -180,7 +211,7 @@ def _outside() -> Column:
     return F.coalesce(free, F.expr(NO_TERMS))
 
 
-NO_TERMS = "cast(array() as array<struct<start: int, end: int, share: double>>)"
+NO_TERMS = "cast(array() as array<struct<start: int, end: int, share: double, kind: string>>)"
 
 
 def spans(docs: DataFrame) -> DataFrame:
@@ -205,7 +236,7 @@ def sanitise(docs: DataFrame) -> DataFrame:
     base = base.select("*", _key(F.col("__text")).alias("__key"), *[base_of(k, F.col("__text")).alias(k) for k in KINDS])
     full = base.join(disclosing(docs, telling(docs)), "__key", "left").withColumn("__terms", _outside())
     marks = [_marks(k) for k in KINDS]
-    marks.append(F.transform("__terms", lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.when(m["share"] >= REMOVE, "").otherwise("<TERM>").alias("mark"))))
+    marks.append(F.transform("__terms", lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.when(m["share"] >= REMOVE, "").otherwise(_general(m)).alias("mark"))))
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     piece = lambda a, b: F.substring(F.col("__text"), a + 1, b - a)
     step = lambda acc, s: F.when(s["start"] < acc["at"], F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out"))).otherwise(F.struct(s["end"].alias("at"), F.concat(acc["out"], piece(acc["at"], s["start"]), s["mark"]).alias("out")))

@@ -240,6 +240,64 @@ def test_words_beside_rare_and_copied_entities_are_weighed(spark):
     assert text[0] == "write to  at <EMAIL>" and text[1] == text[30] == "ring  on <PHONE>" and text[40] == rows[31][1]
 
 
+def brute_telling(texts, least):
+    """Largest share of the pointwise mutual information of word and entity in the entity's information, all counts in rows."""
+    together, holders, users = {}, {}, {}
+    for n, text in enumerate(texts):
+        for w in {w.lower() for w in re.findall(r"[^\W\d_]+", text or "")}:
+            users.setdefault(w, set()).add(n)
+        for line in (text or "").split("\n"):
+            for e in {x.lower() for x in re.findall(r"[a-z]+@x\.org", line)}:
+                holders.setdefault(e, set()).add(n)
+                for w in {w.lower() for w in re.findall(r"[^\W\d_]+", line)}:
+                    together.setdefault((e, w), set()).add(n)
+    out = {}
+    for (e, w), both in together.items():
+        total, n = len(texts), len(holders[e])
+        share = np.log(total * len(both) / (n * len(users[w]))) / np.log((total + 1.0) / n)
+        if share >= least:
+            out[w] = max(out.get(w, 0.0), share)
+    return out
+
+
+def test_telling_words_match_brute_force_with_repeated_rows(spark):
+    rng = np.random.default_rng(4)
+    names, people = [f"name{c}" for c in "abcdefgh"], ["kim", "lee", "ann"]
+    rows = []
+    for k in range(60):
+        lines = [text_of(6, 100 + k)]
+        for _ in range(int(rng.integers(0, 3))):
+            who = rng.choice(3, int(rng.integers(1, 3)), replace=False)
+            lines.append(" ".join([text_of(2, int(rng.integers(0, 99))), *[f"{people[i]}@x.org {names[2 * i + int(rng.integers(0, 2))]}" for i in who]]))
+        rows.append((k, "\n".join(lines)))
+    rows += [r for r in rows if "kim" in r[1]] * 2 + [(900, None), (901, "")]
+    got = {r.term: r.share for r in pii.telling(spark.createDataFrame(rows, DOCS), 0.2).collect()}
+    want = brute_telling([t for _, t in rows], 0.2)
+    assert len(want) > 5 and got.keys() == want.keys() and all(abs(got[w] - want[w]) < 1e-9 for w in want)
+
+
+def test_copies_do_not_hide_telling_words(spark):
+    telling = [(k, f"note zorblax lives at kim@x.org today {k}") for k in range(4)]
+    rows = telling * 4 + [(10 + k, "an ordinary note about nothing today") for k in range(40)]
+    docs = spark.createDataFrame(rows, DOCS)
+    assert {r.term for r in pii.telling(docs).collect()} >= {"zorblax", "lives"}
+    assert all("zorblax" not in r.text for r in pii.sanitise(docs).collect())
+    assert pii.spans(docs.limit(0)).count() == pii.sanitise(docs.limit(0)).count() == 0
+
+
+def test_a_line_of_many_addresses_and_words_makes_few_pairs(spark):
+    names = ["".join("abcdefghij"[int(d)] for d in f"{k:04d}") for k in range(2000)]
+    rows = [(0, " ".join(f"{n}@x.org {n}q" for n in names))] + [(1 + k, f"ordinary {names[k]}z") for k in range(50)]
+    got = {r.term for r in pii.telling(spark.createDataFrame(rows, DOCS)).collect()}
+    assert len(got) > 2000 and "ordinary" not in got
+
+
+def test_words_less_telling_are_generalised(spark):
+    rows = [(k, "ask Ferwin or wexley at kim@x.org") for k in range(4)] + [(10 + k, "Ferwin and wexley rest") for k in range(3)] + [(100 + k, "ask or rest at and") for k in range(200)]
+    text = {r.doc_id: r.text for r in pii.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
+    assert text[0] == "ask <NAME:EMAIL> or <TERM:EMAIL> at <EMAIL>" and text[10] == "<NAME:EMAIL> and <TERM:EMAIL> rest"
+
+
 # licences
 
 
