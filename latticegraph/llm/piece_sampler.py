@@ -3,10 +3,12 @@
 Between two pieces of a text the lattice can only be crossed where a space mark
 follows another character (no piece spans that), so texts fall into short spans
 whose lattices are independent. For the distinct spans of a batch, forward sums
-over all segmentations are filled in for all spans at once, position by
-position; then one segmentation per occurrence is drawn backwards, again for all
-at once. Each draw's random number is a hash of the row key, the occurrence and
-the position, so a text with the same key segments alike on any cluster.
+over all segmentations are filled in between the nodes that no piece passes over,
+for all such stretches at once, position by position, and for long stretches
+(scripts without spaces, encoded data) in blocks side by side; then one segmentation
+per occurrence is drawn backwards, again for all at once. Each draw's random number
+is a hash of the row key, the occurrence and the position, and each sum is of one
+text's numbers alone, so a text with the same key segments alike on any cluster.
 
 A piece's weight falls with its rank in the vocabulary as a power law
 (``sharpness``); control pieces and the unknown piece take no part; a character
@@ -14,8 +16,9 @@ outside the vocabulary goes as byte pieces, and so does a literal space mark, wh
 makes decoding lossless.
 
 Defined results: null text is the empty text, without pieces; a null key counts
-as ''; repeated rows segment alike; spans of any length are handled whole;
-further columns are ignored by ``encode`` and kept by ``with_pieces``.
+as ''; repeated rows segment alike; texts of any length are handled whole; an empty
+table gives no rows; further columns, clashing names too, are ignored by ``encode``
+and kept by ``with_pieces``.
 """
 
 from __future__ import annotations
@@ -37,6 +40,12 @@ from latticegraph.llm.common import pieces
 MARK = "▁"
 SHARPNESS = 1.0
 BATCH_BYTES = 1 << 20
+#: Characters whose lattices are held at once; beyond it a stretch without spaces is cut too.
+GROUP = 1 << 19
+#: Stretches longer than this are summed in BLOCKS blocks of BLOCK nodes, and drawn from their end by pointers.
+LONG, BLOCK, BLOCKS = 512, 128, 128
+#: Nodes whose shares are worked out at once.
+NODES = 1 << 15
 #: Cuts before each run of space marks that follows another character.
 SPAN = re.compile(r" *[^ ]*")
 ONE = np.uint64(1)
@@ -72,28 +81,36 @@ class Vocabulary:
                 self.pieces[k] = plain.encode()
                 texts.append(plain)
                 ids.append(k)
+        beside = {(ord(x) << 21) | ord(y) for t in texts for x, y in zip(t, t[1:], strict=False)}
+        self.pairs = np.array(sorted(beside) or [0], np.uint64)
         rank = np.argsort(np.argsort(ids)) + 2.0
         weight = -sharpness * np.log(rank)
         self.longest = max(map(len, texts))
         self.least = float(weight.min()) - 1.0
-        hashes = np.array([self._hash(t) for t in texts], np.uint64)
+        heads = sorted({t[:n] for t in texts for n in range(1, len(t) + 1)})  # beginnings of pieces, pieces among them
+        hashes = self._hashes(heads)
         order = np.argsort(hashes)
-        self.hashes, self.ids, self.weight = hashes[order], np.array(ids, np.int64)[order], weight[order]
+        own = {t: (k, w) for t, k, w in zip(texts, ids, weight.tolist(), strict=True)}
+        self.hashes = hashes[order]
+        self.ids, self.weight = (np.array([own.get(t, (-1, 0.0))[n] for t in heads])[order] for n in (0, 1))
         if (np.diff(self.hashes) == 0).any():
-            raise ValueError("two pieces share a hash")
+            raise ValueError("two beginnings of pieces share a hash")
         # a direct table over the top bits finds a hash in one or two looks
         self.bits = 20
         self.slot = np.searchsorted(self.hashes, np.arange(1 << self.bits, dtype=np.uint64) << np.uint64(64 - self.bits)).astype(np.int32)
         self.crowd = int(np.bincount((self.hashes >> np.uint64(64 - self.bits)).astype(np.int64)).max())
 
-    def _hash(self, text: str) -> int:
-        h = 0
-        for c in text:
-            h = int(mixed(np.array([(h * int(self.STEP) + ord(c) + 1) & (1 << 64) - 1], np.uint64))[0])
+    def _hashes(self, texts: list[str]) -> np.ndarray:
+        lengths = np.array(list(map(len, texts)))
+        chars = np.frombuffer("".join(t.ljust(self.longest) for t in texts).encode("utf-32-le"), np.uint32).reshape(len(texts), -1)
+        h = np.zeros(len(texts), np.uint64)
+        for n in range(self.longest):
+            now = lengths > n
+            h[now] = mixed(h[now] * self.STEP + chars[now, n] + ONE)
         return h
 
     def find(self, h: np.ndarray) -> np.ndarray:
-        """Place of each hash among the pieces, or -1."""
+        """Place of each hash among the beginnings of pieces, or -1."""
         at = self.slot[(h >> np.uint64(64 - self.bits)).astype(np.int64)].astype(np.int64)
         out = np.full(len(h), -1, np.int64)
         last = len(self.hashes) - 1
@@ -133,12 +150,12 @@ class Lattices:
                 break
             h[live] = mixed(h[live] * words.STEP + chars[live + n - 1] + ONE)
             at = words.find(h[live])
-            hit = at >= 0
-            who = live[hit]
+            live, at = live[at >= 0], at[at >= 0]  # others begin no longer piece either
+            hit = words.ids[at] >= 0
             if n == 1:
                 hit &= chars[live] != ord(MARK)
-                who = live[hit]
-                single[who] = True
+                single[live[hit]] = True
+            who = live[hit]
             start.append(node[who].astype(np.int32))
             end.append((node[who] + n).astype(np.int32))
             piece.append(words.ids[at[hit]].astype(np.int32))
@@ -151,51 +168,125 @@ class Lattices:
         del h, live, single, room, owner
         start, end, piece, weight = map(np.concatenate, (start, end, piece, weight))
         order = np.lexsort((start, end))
-        self.start, self.piece, weight = start[order], piece[order], weight[order]
+        self.start, self.piece, self.weight = start[order], piece[order], weight[order]
         total = int(self.base[-1])
         self.first = np.zeros(total + 1, np.int64)
         np.cumsum(np.bincount(end, minlength=total), out=self.first[1:])
-        self._forward(lengths, weight, total)
-
-    def _forward(self, lengths: np.ndarray, weight: np.ndarray, total: int) -> None:
-        """Log sums over all ways to each node; the k-th nodes of all spans together, for k = 1, 2, ..."""
-        alpha = np.full(total, -np.inf)
-        alpha[self.base[:-1]] = 0
-        self.share = np.zeros(len(self.start))
-        live = np.argsort(-lengths, kind="stable")
-        falling = lengths[live]
-        for k in range(1, int(lengths.max(initial=0)) + 1):
-            live = live[: np.searchsorted(-falling, -k, side="right")]
-            nodes = self.base[live] + k
+        across = np.bincount(start + 1, minlength=total + 1) - np.bincount(end, minlength=total + 1)
+        free = np.flatnonzero(np.cumsum(across)[:total] == 0)  # nodes that no edge passes over: sums on either side do not meet
+        last = np.zeros(total, bool)
+        last[self.base[1:] - 1] = True
+        begins = free[:-1][~last[free[:-1]]]
+        self._forward(begins, np.diff(free)[~last[free[:-1]]], total)
+        self._shares(total)
+
+    def _forward(self, begins: np.ndarray, lengths: np.ndarray, total: int) -> None:
+        """Log sums over all ways to the inner nodes of each stretch between free nodes; the k-th nodes of all stretches together, long stretches in blocks."""
+        self.alpha = np.zeros(total)
+        for k in np.flatnonzero(lengths > LONG).tolist():
+            self._blockwise(int(begins[k]), int(lengths[k]))
+        short = np.flatnonzero((lengths <= LONG) & (lengths > 1))
+        short = short[np.argsort(-lengths[short], kind="stable")]
+        live, falling = begins[short], lengths[short]
+        for k in range(1, int(falling.max(initial=0))):
+            live = live[: np.searchsorted(-falling, -k, side="left")]
+            nodes = live + k
             a, n = self.first[nodes], self.first[nodes + 1] - self.first[nodes]
-            cut = np.concatenate([[0], np.cumsum(n)])
-            edges = np.repeat(a - cut[:-1], n) + np.arange(cut[-1])
-            value = alpha[self.start[edges]] + weight[edges]
-            top = np.maximum.reduceat(value, cut[:-1])
-            grown = np.exp(value - np.repeat(top, n))
-            run = np.cumsum(grown)
-            before = np.concatenate([[0.0], run])[cut[:-1]]
-            sums = run[cut[1:] - 1] - before
-            alpha[nodes] = top + np.log(sums)
-            self.share[edges] = (run - np.repeat(before, n)) / np.repeat(sums, n)
-            self.share[edges[cut[1:] - 1]] = 1.0
+            cut = np.cumsum(n) - n
+            edges = np.repeat(a - cut, n) + np.arange(int(n.sum()))
+            value = self.alpha[self.start[edges]] + self.weight[edges]
+            top = np.maximum.reduceat(value, cut)
+            self.alpha[nodes] = top + np.log(np.add.reduceat(np.exp(value - np.repeat(top, n)), cut))
+
+    def _blockwise(self, begin: int, length: int) -> None:
+        """The inner nodes of one long stretch. Blocks of BLOCK nodes step side by side, once for every state they can be
+        entered in; the entries then pass through the blocks in turn, and a second pass fills the nodes in."""
+        a, b = int(self.first[begin + 1]), int(self.first[begin + length])
+        ends = np.repeat(np.arange(1, length), np.diff(self.first[begin + 1 : begin + length + 1]))
+        back = ends - (self.start[a:b] - begin)
+        reach = int(back.max())
+        state = np.full(reach, -np.inf)  # log sums of the nodes before: the last one is the nearest
+        state[-1] = 0.0
+        for low in range(1, length, BLOCK * BLOCKS):
+            high = min(length, low + BLOCK * BLOCKS)
+            rows = -(-(high - low) // BLOCK)
+            ways = np.full((rows * BLOCK, reach), -np.inf)  # of each node the weight of its edge from each distance
+            x, y = np.searchsorted(ends, (low, high))
+            ways[ends[x:y] - low, reach - back[x:y]] = self.weight[a + x : a + y]
+            ways[high - low :, -1] = 0.0
+            ways = ways.reshape(rows, BLOCK, reach)
+            now = np.where(np.eye(reach, dtype=bool), 0.0, -np.inf)[None].repeat(rows, 0)
+            for t in range(BLOCK):
+                now = _stepped(now, ways[:, None, t])[0]
+            entries = np.empty((rows, reach))
+            for r in range(rows):
+                entries[r] = state
+                state = _logsum(now[r] + state[:, None], 0)
+            held, found = entries, np.empty((rows, BLOCK))
+            for t in range(BLOCK):
+                held, found[:, t] = _stepped(held, ways[:, t])
+            self.alpha[begin + low : begin + high] = found.reshape(-1)[: high - low]
+            if high - low < rows * BLOCK:
+                return
+
+    def _shares(self, total: int) -> None:
+        """Of each edge, in order, the running share among the ways to the node it ends at; sums of one node alone, so that what stands beside it does not round it."""
+        self.share = np.zeros(len(self.start))
+        for low in range(0, total, NODES):
+            bounds = self.first[low : min(total, low + NODES) + 1]
+            n = np.diff(bounds)
+            a, b = int(bounds[0]), int(bounds[-1])
+            at, n = bounds[:-1][n > 0] - a, n[n > 0]
+            if not len(n):
+                continue
+            value = self.alpha[self.start[a:b]] + self.weight[a:b]
+            grown = np.exp(value - np.repeat(np.maximum.reduceat(value, at), n))
+            run = np.zeros(len(n))
+            for j in range(int(n.max())):
+                more = np.flatnonzero(n > j)
+                run[more] += grown[at[more] + j]
+                grown[at[more] + j] = run[more]
+            share = self.share[a:b]
+            np.divide(grown, np.repeat(run, n), out=share)
+            share[at + n - 1] = 1.0
+        del self.alpha, self.weight
+
+    def _drawn(self, node: np.ndarray, begin, seed) -> np.ndarray:
+        """The edge drawn at each node: the first whose running share exceeds the node's random number."""
+        u = (mixed(seed + (node - begin).astype(np.uint64) * Vocabulary.STEP) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
+        low, high = self.first[node], self.first[node + 1] - 1
+        while (low < high).any():
+            mid = (low + high) >> 1
+            right = self.share[mid] <= u
+            low, high = np.where(right & (low < high), mid + 1, low), np.where(right, high, np.minimum(mid, high))
+        return low
+
+    def _chased(self, begin: int, end: int, seed: np.uint64) -> tuple[np.ndarray, np.ndarray]:
+        """Pieces and places of one occurrence of a long span: drawn at all nodes at once, then followed from the end."""
+        edge = np.concatenate([self._drawn(np.arange(a, min(a + NODES, end + 1)), begin, seed) for a in range(begin + 1, end + 1, NODES)])
+        before = (self.start[edge] - begin).tolist()
+        path, now = [], end - begin
+        while now > 0:
+            path.append(now - 1)
+            now = before[now - 1]
+        chosen = edge[np.array(path[::-1], np.int64)]
+        return self.piece[chosen], self.start[chosen] - begin
 
     def draw(self, which: np.ndarray, seeds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """For each occurrence of a span a segmentation, drawn backwards: (occurrence, piece) in text order."""
         begin, now = self.base[which], self.base[which + 1] - 1
-        who = np.flatnonzero(now > begin)
         out_who, out_piece, out_at = [], [], []
+        for k in np.flatnonzero(now - begin > LONG).tolist():
+            piece, at = self._chased(int(begin[k]), int(now[k]), seeds[k])
+            out_who.append(np.full(len(piece), k))
+            out_piece.append(piece)
+            out_at.append(at)
+        who = np.flatnonzero((now > begin) & (now - begin <= LONG))
         while len(who):
-            node = now[who]
-            u = (mixed(seeds[who] + (node - begin[who]).astype(np.uint64) * Vocabulary.STEP) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
-            low, high = self.first[node], self.first[node + 1] - 1
-            while (low < high).any():  # the first edge whose running share exceeds u
-                mid = (low + high) >> 1
-                right = self.share[mid] <= u
-                low, high = np.where(right & (low < high), mid + 1, low), np.where(right, high, np.minimum(mid, high))
+            edge = self._drawn(now[who], begin[who], seeds[who])
             out_who.append(who)
-            out_piece.append(self.piece[low])
-            now[who] = self.start[low]
+            out_piece.append(self.piece[edge])
+            now[who] = self.start[edge]
             out_at.append(now[who] - begin[who])
             who = who[now[who] > begin[who]]
         if not out_who:
@@ -205,14 +296,47 @@ class Lattices:
         return w[order], p[order]
 
 
+def _logsum(x: np.ndarray, axis: int) -> np.ndarray:
+    top = x.max(axis, keepdims=True)
+    top[top == -np.inf] = 0.0
+    with np.errstate(divide="ignore"):
+        return np.log(np.exp(x - top).sum(axis)) + top.squeeze(axis)
+
+
+def _stepped(held: np.ndarray, ways: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Log sums of the nodes before, one node on, and that of the new node."""
+    new = _logsum(held + ways, -1)
+    return np.concatenate([held[..., 1:], new[..., None]], -1), new
+
+
+def spans_of(text: str, words: Vocabulary) -> list[str]:
+    """The text in stretches that no piece crosses: cut before space marks, and beyond GROUP characters where two characters stand together in no piece."""
+    own = SPAN.findall(text)
+    own.pop()  # the empty match at the end
+    if len(text) <= GROUP or max(map(len, own)) <= GROUP:
+        return own
+    out = []
+    for span in own:
+        if len(span) > GROUP:
+            c = np.frombuffer(span.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+            both = (c[:-1] << np.uint64(21)) | c[1:]
+            free = np.flatnonzero(words.pairs[np.minimum(np.searchsorted(words.pairs, both), len(words.pairs) - 1)] != both) + 1
+            at = 0
+            while (k := np.searchsorted(free, at + GROUP)) < len(free):
+                out.append(span[at : free[k]])
+                at = int(free[k])
+            span = span[at:]
+        out.append(span)
+    return out
+
+
 def sample(texts: list[str], keys: list[str], words: Vocabulary) -> list[np.ndarray]:
     """Piece ids of each text."""
     known: dict[str, int] = {}
     flat: list[int] = []
     counts = np.zeros(len(texts), np.int64)
     for k, text in enumerate(texts):
-        own = SPAN.findall(text)
-        own.pop()  # the empty match at the end
+        own = spans_of(text, words)
         flat += [known.setdefault(s, len(known)) for s in own]
         counts[k] = len(own)
     if not flat:
@@ -221,7 +345,16 @@ def sample(texts: list[str], keys: list[str], words: Vocabulary) -> list[np.ndar
     seed = np.fromiter((xxhash.xxh3_64_intdigest(k.encode("utf-8", "surrogatepass")) for k in keys), np.uint64, len(keys))
     ordinal = np.arange(len(which)) - np.repeat(np.cumsum(counts) - counts, counts)
     seeds = mixed(np.repeat(seed, counts) + ordinal.astype(np.uint64))
-    occurrence, piece = Lattices(list(known), words).draw(which, seeds)
+    found = []
+    distinct = list(known)
+    for a, b in pieces(list(map(len, distinct)), rows=len(distinct), size=2 * GROUP):  # lattices of bounded size, whatever the batch
+        mine = np.flatnonzero((which >= a) & (which < b))
+        who, piece = Lattices(distinct[a:b], words).draw(which[mine] - a, seeds[mine])
+        found.append((mine[who], piece))
+    occurrence, piece = (np.concatenate(x) for x in zip(*found, strict=True))
+    if len(found) > 1:
+        order = np.argsort(occurrence, kind="stable")
+        occurrence, piece = occurrence[order], piece[order]
     doc_of = np.repeat(np.arange(len(texts)), counts)[occurrence]
     bare = np.flatnonzero(piece < 0)
     if len(bare):  # characters go as their UTF-8 bytes

@@ -421,6 +421,7 @@ def test_pieces(spark):
     docs = spark.createDataFrame([(k, t) for k, t in enumerate(ODD)] + [(None, "null id")], DOCS).withColumn("n_pieces", F.lit("x"))
     rows = piece_sampler.encode(docs, model("piece_bpe_32k.model")).collect()
     assert len(rows) == 12 and all(r.round_trip for r in rows)
+    assert piece_sampler.encode(docs.limit(0), model("piece_bpe_32k.model")).count() == 0
     full = piece_sampler.with_pieces(docs, model("piece_bpe_32k.model"))
     assert full.columns == [*docs.columns, "piece_ids"]
     back = {r.doc_id: r.text for r in piece_sampler.decoded(full, model("piece_bpe_32k.model")).collect()}
@@ -430,6 +431,36 @@ def test_pieces(spark):
     assert (a == b).all()
 
 
+def test_pieces_of_texts_without_spaces():
+    import time
+
+    words = piece_sampler.vocabulary(model("piece_bpe_32k.model"))
+    rng = np.random.default_rng(1)
+    chinese = "".join(map(chr, rng.integers(0x4E00, 0x5200, 340_000).tolist()))  # a megabyte
+    encoded = "".join("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/"[k] for k in rng.integers(0, 64, 300_000).tolist())
+    for text in (chinese, encoded, "a" * 200_000):
+        began = time.process_time()
+        alone = piece_sampler.sample([text], ["k"], words)[0]
+        assert time.process_time() - began < 10
+        assert piece_sampler.decode(alone.tolist(), words) == text
+        beside = piece_sampler.sample([text_of(50), text], ["z", "k"], words)[1]
+        assert (alone == beside).all()
+
+
+def test_blocks_and_groups_give_what_single_steps_give(monkeypatch):
+    words = piece_sampler.vocabulary(model("piece_bpe_32k.model"))
+    text = "".join("abcdefghij"[k] for k in np.random.default_rng(2).integers(0, 10, 40_000).tolist())
+    blocks = piece_sampler.sample([text], ["k"], words)[0]
+    monkeypatch.setattr(piece_sampler, "LONG", 1 << 30)
+    assert (blocks == piece_sampler.sample([text], ["k"], words)[0]).all()
+    many = [text_of(40, k) for k in range(50)]
+    whole = piece_sampler.sample(many, [str(k) for k in range(50)], words)
+    monkeypatch.setattr(piece_sampler, "GROUP", 100)
+    assert all((a == b).all() for a, b in zip(whole, piece_sampler.sample(many, [str(k) for k in range(50)], words), strict=True))
+    long = piece_sampler.sample([text], ["k"], words)[0]
+    assert piece_sampler.decode(long.tolist(), words) == text
+
+
 def test_sampled_segmentations_follow_their_weights():
     words = piece_sampler.vocabulary(model("piece_bpe_32k.model"))
 
@@ -438,8 +469,8 @@ def test_sampled_segmentations_follow_their_weights():
             return [((), 0.0)]
         out = []
         for n in range(1, len(s) + 1):
-            at = int(words.find(np.array([words._hash(s[:n])], np.uint64))[0])
-            if at >= 0:
+            at = int(words.find(words._hashes([s[:n]]))[0])
+            if at >= 0 and words.ids[at] >= 0:
                 out += [((int(words.ids[at]), *r), w + words.weight[at]) for r, w in every(s[n:])]
         return out
 
