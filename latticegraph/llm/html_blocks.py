@@ -11,8 +11,10 @@ its size does not depend on the input, and pages are labelled where they are rea
 Defined results: null or empty html, and pages without text, give the empty text;
 contents of scripts, styles, templates, heads and other unrendered elements are never
 blocks, and those that stand inside a line do not end its block; a head ends at
-the first text or element that may not stand in one; unclosed tags and cut pages are read to their end; a page of any length
-is read whole; repeated rows give one row each; further columns are ignored.
+the first text or element that may not stand in one; unclosed tags and cut pages are read to their end; a tag whose quote
+is left open ends at its first >, and one without > is text; a page of any length is read whole, in time that grows with
+its length and depth; a block between both classes is boilerplate; repeated rows give one row each; an empty table gives
+no rows; further columns, clashing names too, are ignored.
 """
 
 from __future__ import annotations
@@ -46,7 +48,12 @@ RAW_TAGS = frozenset("script style title textarea noscript iframe noframes".spli
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CLOSES_P = BLOCK_TAGS - {"button", "option", "optgroup", "select", "body", "html"}
 CLOSES_SAME = {"li": ("ul", "ol", "menu", "dir"), "dd": ("dl",), "dt": ("dl",), "td": ("tr", "table"), "th": ("tr", "table"), "tr": ("table", "tbody", "thead", "tfoot"), "option": ("select",)}
-TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>""", re.S)
+NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+ENDING = re.compile(r"""[>"']""")
+VALUE = re.compile(r"=\s*\Z")
+ENDS = {tag: re.compile(rf"</{tag}(?![^\s/>])", re.I) for tag in RAW_TAGS}
+#: An element counts less by FALL for every step beyond NEAR; below LEAST it would not change a sum in single precision.
+NEAR, FALL, LEAST = 9, 0.9, 1e-8
 MARKED = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 PART = re.compile(r"[a-z]+", re.I)
 WORD = re.compile(r"\w+")
@@ -71,15 +78,100 @@ def _word(word: str) -> int:
     return _slot(word, WORD_SLOTS)
 
 
-def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
-    """(text, path slots by element, characters inside links) of every leaf block in page order."""
+class Markup:
+    """The tags and texts of a page in one pass. Nothing is read twice but for the quotes of tags that are left open, and
+    those over at most SPARE times the page; what is searched for in vain is not searched for again. Without a > to come
+    there is no tag."""
+
+    SPARE = 4
+
+    def __init__(self, html: str):
+        self.html, self.n, self.spare = html, len(html), self.SPARE * len(html)
+        self.missing: set[str] = set()
+
+    def find(self, mark: str, at: int) -> int:
+        """The next place of ``mark``, or -1."""
+        if mark in self.missing:
+            return -1
+        k = self.html.find(mark, at)
+        if k < 0:
+            self.missing.add(mark)
+        return k
+
+    def close(self, at: int) -> int:
+        """The place of the > that ends the tag whose attributes begin at ``at``: outside values in quotes, or the first where a quote is left open."""
+        now = at
+        while self.spare > 0:
+            found = ENDING.search(self.html, now)
+            if not found:
+                break
+            k = found.start()
+            if found[0] == ">":
+                return k
+            now = k + 1
+            if VALUE.search(self.html, max(at, k - 64), k):
+                now = self.find(found[0], k + 1) + 1
+                if not now:
+                    self.spare -= self.n - at
+                    break
+        return self.find(">", at)
+
+    def raw_end(self, tag: str, at: int) -> int:
+        """The place after the end tag of a raw element, or -1."""
+        if tag in self.missing:
+            return -1
+        found = ENDS[tag].search(self.html, at)
+        end = self.find(">", found.end()) + 1 if found else 0
+        if not end:
+            self.missing.add(tag)
+        return end or -1
+
+    def tokens(self):
+        """(text, "", "", False), (None, tag, attributes, is end) in page order."""
+        html, n, at, held = self.html, self.n, 0, 0
+        while at < n:
+            k = self.find("<", at)
+            if k < 0:
+                break
+            end, tag, ending, attributes = -1, "", False, ""
+            if html.startswith("<!--", k):
+                end = self.find("-->", k + 4) + 3
+                end = end if end > 2 else n
+            elif html.startswith("<![CDATA[", k):
+                end = self.find("]]>", k + 9) + 3
+                end = end if end > 2 else n
+            elif html.startswith(("<!", "<?"), k):
+                end = self.find(">", k) + 1
+            else:
+                ending = html.startswith("</", k)
+                name = NAME.match(html, k + 1 + ending) if self.find(">", k) >= 0 else None
+                if name and (end := self.close(name.end()) + 1):
+                    tag, attributes = name[0].lower(), html[name.end() : end - 1]
+            if end <= 0:  # a bare mark is text
+                at = k + 1
+                continue
+            if k > held:
+                yield html[held:k], "", "", False
+            at = held = end
+            if tag:
+                yield None, tag, attributes, ending
+                if tag in RAW_TAGS and not ending:
+                    k = self.raw_end(tag, end)
+                    at = held = k if k >= 0 else (n if tag in ("script", "style") else end)
+        if held < n:
+            yield html[held:], "", "", False
+
+
+def blocks(html: str | None) -> list[tuple[str, tuple | None, int]]:
+    """(text, innermost element, characters inside links) of every leaf block in page order; an element is (parent, path slots, depth)."""
     if not html:
         return []
-    out: list[tuple[str, tuple, int]] = []
-    stack: list[tuple[str, tuple[int, ...]]] = []
+    out: list[tuple[str, tuple | None, int]] = []
+    stack: list[tuple[str, tuple]] = []
+    open_at: dict[str, list[int]] = {}
     held: list[str] = []
     linked = links = hidden = 0
-    path: tuple = ()
+    path: tuple | None = None
 
     def flush() -> None:
         nonlocal linked
@@ -92,18 +184,17 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
 
     def drop(n: int) -> None:
         nonlocal links, hidden
-        for tag, _ in stack[n:]:
+        while len(stack) > n:
+            tag = stack.pop()[0]
+            open_at[tag].pop()
             links -= tag == "a"
             hidden -= tag in HIDDEN_TAGS
-        del stack[n:]
 
     def last(tags, stop=()) -> int:
-        for k in range(len(stack) - 1, -1, -1):
-            if stack[k][0] in tags:
-                return k
-            if stack[k][0] in stop:
-                return -1
-        return -1
+        """The place of the innermost open element of ``tags``, unless one of ``stop`` stands inside it."""
+        place = lambda names: max((open_at[t][-1] for t in names if open_at.get(t)), default=-1)
+        k = place(tags)
+        return k if k >= 0 and k >= place(stop) else -1
 
     def leave_head() -> None:
         if stack and stack[-1][0] == "head":
@@ -116,27 +207,20 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
         if hidden or not text:
             return
         if not held and not text.isspace():
-            path = tuple(s for _, s in stack)
+            path = stack[-1][1] if stack else None
         if held or not text.isspace():
             held.append(text)
             if links > 0:
                 linked += len(text)
 
-    at, n = 0, len(html)
-    while at < n:
-        found = TOKEN.search(html, at)
-        if not found:
-            add(html[at:])
-            break
-        add(html[at : found.start()])
-        at = found.end()
-        tag = (found[2] or found[5] or "").lower()
-        if not tag:
+    for text, tag, attributes, ending in Markup(html).tokens():
+        if text is not None:
+            add(text)
             continue
         if tag == "br":
             add(" ")
             continue
-        if found[1] or found[4]:
+        if ending:
             k = last((tag,), () if tag in BLOCK_TAGS else ("td", "body"))
             if k >= 0:
                 drop(k)
@@ -153,49 +237,39 @@ def blocks(html: str | None) -> list[tuple[str, tuple, int]]:
             drop(k)
         if tag in ENDS_BLOCK and not hidden:
             flush()
-        if tag in VOID_TAGS:
-            continue
-        attributes = found[3] or found[6] or ""
-        if tag in RAW_TAGS:
-            end = re.compile(rf"</{tag}\b[^>]*>", re.I).search(html, at)
-            at = end.end() if end else (n if tag in ("script", "style") else at)
-            continue
-        if attributes.endswith("/") and tag in HIDDEN_TAGS:
+        if tag in VOID_TAGS or tag in RAW_TAGS or (attributes.endswith("/") and tag in HIDDEN_TAGS):
             continue
-        stack.append((tag, _step(tag, attributes)))
+        parent = stack[-1][1] if stack else None
+        open_at.setdefault(tag, []).append(len(stack))
+        stack.append((tag, (parent, _step(tag, attributes), len(stack) + 1)))
         links += tag == "a"
         hidden += tag in HIDDEN_TAGS
     flush()
     return out
 
 
-def _deep(path: tuple) -> np.ndarray:
-    """Path slots of a long path, every element with a weight that falls with its distance; short ones have the same weights."""
-    steps = path[::-1]
-    depth = np.repeat(np.arange(len(steps)), [len(s) for s in steps])
-    slots = np.fromiter((s for step in steps for s in step), np.int64, len(depth))
-    return np.bincount(slots, np.where(depth < 2, 1.0, 0.6 * np.minimum(1.0, 9 / (depth + 1))), PATH_SLOTS).astype(np.float32)
-
-
-def vectors(found: list[tuple[str, tuple, int]]) -> np.ndarray:
-    """One input row per block."""
-    at, weight, numbers, deep = [], [], [], []
-    for k, (text, path, linked) in enumerate(found):
+def vectors(found: list[tuple[str, tuple | None, int]], first: int = 0, total: int | None = None) -> np.ndarray:
+    """One input row per block; ``found`` may be a part of a page's ``total`` blocks, from number ``first``."""
+    at, weight, numbers = [], [], []
+    total = total or len(found)
+    for k, (text, element, linked) in enumerate(found):
         base = k * INPUT
-        if len(path) > 9:
-            deep.append((k, _deep(path)))
-        for depth, slots in enumerate(reversed(path) if len(path) <= 9 else ()):
-            for s in slots:
+        depth = element[2] if element else 0
+        near, far = 0, 0.6
+        while element and far >= LEAST:
+            if near >= NEAR:
+                far *= FALL
+            share = 1.0 if near < 2 else far
+            for s in element[1]:
                 at.append(base + s)
-                weight.append(1.0 if depth < 2 else 0.6)
+                weight.append(share)
+            element, near = element[0], near + 1
         words = WORD.findall(text.lower())
         base += PATH_SLOTS
         at += [base + _word(w) for w in words]
         weight += [1.0] * len(words)
-        numbers.append((min(len(text), 2000) / 1000, np.log1p(len(words)) / 5, linked / len(text), text[-1] in ".!?…»\"", len(path) / 10, k / 50, (k + 1) / len(found), 1))
+        numbers.append((min(len(text), 2000) / 1000, np.log1p(len(words)) / 5, linked / len(text), text[-1] in ".!?…»\"", min(depth, 30) / 10, min(first + k, 100) / 50, (first + k + 1) / total, 1))
     x = np.bincount(np.array(at, np.int64), np.array(weight), len(found) * INPUT).reshape(-1, INPUT).astype(np.float32)
-    for k, row in deep:
-        x[k, :PATH_SLOTS] = row
     bag = x[:, PATH_SLOTS : PATH_SLOTS + WORD_SLOTS]
     bag /= np.maximum(1.0, np.sqrt((bag * bag).sum(1, keepdims=True)))
     if found:
@@ -222,11 +296,12 @@ class Labeller:
     def _sigmoid(x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(x, -30, 30)))
 
-    def _run(self, d: str, x: np.ndarray, mask: np.ndarray, keep: bool):
-        """Hidden states of one direction; masked steps hand the state on."""
-        b, t, _ = x.shape
-        z = x.reshape(b * t, -1) @ self.p[f"W{d}"] + self.p[f"c{d}"]
-        z = z.reshape(b, t, -1)
+    def _project(self, d: str, x: np.ndarray) -> np.ndarray:
+        return (x.reshape(-1, INPUT) @ self.p[f"W{d}"] + self.p[f"c{d}"]).reshape(*x.shape[:-1], -1)
+
+    def _run(self, d: str, z: np.ndarray, mask: np.ndarray, keep: bool):
+        """Hidden states of one direction over projected inputs; masked steps hand the state on."""
+        b, t, _ = z.shape
         h, c = np.zeros((b, HIDDEN), np.float32), np.zeros((b, HIDDEN), np.float32)
         out, trace = np.zeros((b, t, HIDDEN), np.float32), []
         for k in range(t) if d == "f" else range(t - 1, -1, -1):
@@ -245,8 +320,8 @@ class Labeller:
         return out, trace
 
     def _logits(self, x, mask, keep=False):
-        hf, tf = self._run("f", x, mask, keep)
-        hb, tb = self._run("b", x, mask, keep)
+        hf, tf = self._run("f", self._project("f", x), mask, keep)
+        hb, tb = self._run("b", self._project("b", x), mask, keep)
         full = np.concatenate([hf, hb, x], 2)
         return (full.reshape(-1, full.shape[2]) @ self.p["V"] + self.p["o"]).reshape(mask.shape), full, tf, tb
 
@@ -258,14 +333,30 @@ class Labeller:
             x[k, : len(p)], mask[k, : len(p)] = p, 1
         return x, mask
 
-    def label(self, pages: list[np.ndarray]) -> list[np.ndarray]:
+    def _long(self, found: list) -> np.ndarray:
+        """Labels of one page of many blocks: only projected inputs are held for all of it."""
+        parts = [vectors(found[a : a + BATCH_BLOCKS], a, len(found)) @ self.joint for a in range(0, len(found), BATCH_BLOCKS)]
+        z, mask = np.concatenate(parts)[None], np.ones((1, len(found)), np.float32)
+        wide = 4 * HIDDEN
+        states = [self._run(d, z[:, :, k * wide : (k + 1) * wide] + self.p[f"c{d}"], mask, False)[0][0] for k, d in enumerate("fb")]
+        return np.concatenate(states, 1) @ self.p["V"][: 2 * HIDDEN, 0] + z[0, :, -1] + self.p["o"][0] > 0
+
+    @property
+    def joint(self) -> np.ndarray:
+        return np.concatenate([self.p["Wf"], self.p["Wb"], self.p["V"][2 * HIDDEN :]], 1)
+
+    def label(self, pages: list[list]) -> list[np.ndarray]:
         """Whether each block is article text, page by page; pages of like length run together."""
         out: list[np.ndarray] = [np.zeros(0, bool)] * len(pages)
         order = sorted((k for k in range(len(pages)) if len(pages[k])), key=lambda k: len(pages[k]))
         while order:
-            n = max(1, min(len(order), BATCH_PAGES, BATCH_BLOCKS // len(pages[order[-1]])))
+            longest = len(pages[order[-1]])
+            n = max(1, min(len(order), BATCH_PAGES, BATCH_BLOCKS // longest))
             part, order = order[-n:], order[:-n]
-            x, mask = self._padded([pages[k] for k in part])
+            if longest > BATCH_BLOCKS:
+                out[part[0]] = self._long(pages[part[0]])
+                continue
+            x, mask = self._padded([vectors(pages[k]) for k in part])
             logits = self._logits(x, mask)[0]
             for row, k in zip(logits, part, strict=True):
                 out[k] = row[: len(pages[k])] > 0
@@ -483,7 +574,7 @@ def _extract(model_of):
             for start in range(0, batch.num_rows, 256):
                 part = batch.slice(start, 256)
                 found = [blocks(column[start + k].as_py()) for k in range(part.num_rows)]
-                marks = model.label([vectors(f) for f in found])
+                marks = model.label(found)
                 texts = ["\n".join(b[0] for b, m in zip(f, own, strict=True) if m) for f, own in zip(found, marks, strict=True)]
                 columns = [*part.columns[:-1], pa.array(texts, pa.string())]
                 yield pa.RecordBatch.from_arrays(columns, [f"c{k}" for k in range(len(columns))])

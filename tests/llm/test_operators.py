@@ -355,6 +355,54 @@ def test_every_path_element_and_class_part_counts():
     assert np.isfinite(row(long)).all() and row(long)[html_blocks._step("div", "")[0]] > row(flat)[html_blocks._step("div", "")[0]]
 
 
+def test_malformed_pages_take_linear_time():
+    import time
+
+    for page in ("<a" * 500_000, "a < b <c " * 110_000, "<div><p>x" * 110_000, "<a '" * 250_000, '<a b="' * 150_000, "<title>" * 140_000, "<!" * 500_000, "<script " * 120_000, '<a "b>" <i c=\'' * 60_000, "<table><tr><td>" * 60_000 + "y"):
+        began = time.process_time()
+        found = html_blocks.blocks(page)
+        assert time.process_time() - began < 5, page[:20]
+        assert all(t for t, _, _ in found)
+    texts = lambda html: [b[0] for b in html_blocks.blocks(html)]
+    assert texts("a < b <c d") == ["a < b <c d"] and texts("<p don't>it's <b title='x > y'>bold</b>") == ["it's bold"]
+    assert texts('<p class="x>one<p>two') == ["one", "two"] and texts("x<!-- a > b -->y<![CDATA[z]]>w<?pi?>v") == ["xywv"]
+
+
+def test_long_pages_are_labelled_alike_in_parts(monkeypatch):
+    model = html_blocks.fitted()
+    pages = [html_blocks.blocks(html_blocks.PageMaker(k).page()[0]) for k in range(20)]
+    whole = model.label(pages)
+    monkeypatch.setattr(html_blocks, "BATCH_BLOCKS", 5)
+    assert all((a == b).all() for a, b in zip(whole, model.label(pages), strict=True))
+
+
+#: Pages of layouts that the generator does not make: (html, text of the article).
+OUTSIDE = [
+    ("<body><table><tr><td class=nav><a href=/>Index</a><br><a href=/b>Books</a></td><td><h1>The old mill</h1><p>The mill by the river was built of grey stone long ago.</p><p>It has stood empty since the war, and nobody goes there now.</p></td></tr></table></body>", ["The old mill", "The mill by the river was built of grey stone long ago.", "It has stood empty since the war, and nobody goes there now."]),
+    ("<html><body><div class='top-navigation'><a href='/'>Start</a><a href='/m'>Map</a></div><main id='story'><h2>Rain</h2><p>It rained for nine days, and the fields stood under water.</p><blockquote>Nobody had seen such rain before.</blockquote></main><div id='site-footer'>All rights reserved</div></body></html>", ["Rain", "It rained for nine days, and the fields stood under water.", "Nobody had seen such rain before."]),
+    ("<body><header><h1>Evening News</h1></header><article><header><h1>Bridge opened</h1></header><section><p>The new bridge was opened on Monday by the mayor of the town.</p><p>Hundreds of people came to walk over it.</p></section></article><aside><h3>More</h3><ul><li><a href=a>Weather</a><li><a href=b>Sports</a></ul></aside></body>", ["Bridge opened", "The new bridge was opened on Monday by the mayor of the town.", "Hundreds of people came to walk over it."]),
+    ("<body><div class=cookie-banner><p>We use cookies.</p><button>Accept</button></div><div class=page><div class=text><p>A first paragraph that tells of the journey north.</p><p>A second one tells of the way back home.</p></div><div class=comments-area><p>Nice!</p></div></div></body>", ["A first paragraph that tells of the journey north.", "A second one tells of the way back home."]),
+    ("<body><nav role=navigation><ol><li><a href=x>Home</a></li><li><a href=y>Recipes</a></li></ol></nav><article><h1>Bread</h1><ol><li>Mix the flour with water and a little salt.</li><li>Let it rest until the evening.</li></ol><div class='ad-box'>Buy our oven today</div><p>Bake it in a hot oven for an hour.</p></article><footer><p>Contact us</p></footer></body>", ["Bread", "Mix the flour with water and a little salt.", "Let it rest until the evening.", "Bake it in a hot oven for an hour."]),
+]
+
+
+def test_blocks_of_layouts_outside_the_generator():
+    model = html_blocks.fitted()
+    right = total = 0
+    for html, want in OUTSIDE:
+        found = html_blocks.blocks(html)
+        marks = model.label([found])[0]
+        right += sum(m == (b[0] in want) for b, m in zip(found, marks.tolist(), strict=True))
+        total += len(found)
+    assert right >= 0.9 * total, (right, total)
+
+
+def test_main_text_of_an_empty_table_and_clashing_columns(spark):
+    pages = spark.createDataFrame([(1, "u", "<article><p>One sentence of the article stands here.</article>")], "page_id long, url string, html string").withColumn("text", F.lit(1)).withColumn("n_chars", F.lit("x"))
+    assert html_blocks.main_text(pages).columns == ["page_id", "url", "text", "n_chars"] and html_blocks.main_text(pages).first().n_chars == 40
+    assert html_blocks.main_text(pages.limit(0)).count() == 0
+
+
 # language and quality
 
 
