@@ -10,8 +10,12 @@ computed block by block, and its NEIGHBOURS nearest vote weighted by similarity.
 Whole texts are read; nothing is shuffled but the labels of the sample.
 
 Defined results: with no labelled rows every score is 0.5; a null or empty text
-has no direction and scores the labels' mean; ties among neighbours go to the
-earlier sample row; repeated rows give one row each.
+has no direction and scores the labels' mean; cosines are compared to six digits, and
+ties among neighbours go to the earlier sample row, in order of id; of a labelled id
+with several texts the least one teaches, and of its labels the greatest; a text of
+any length is read whole; repeated rows give one row each; an empty table gives no
+rows; further columns, clashing names too, are ignored by ``classify`` and kept by
+``keep_good``.
 """
 
 from __future__ import annotations
@@ -117,8 +121,12 @@ def vote(model: dict, counts: np.ndarray) -> np.ndarray:
     latent = unit(weigh(counts, model["idf"]) @ model["basis"])
     labels = model["labels"]
     cosine = latent @ model["vectors"].T
+    cosine = np.round(cosine, 6)  # as exact as single precision; equal vectors are equally near whatever block they stand in
     k = min(NEIGHBOURS, len(labels))
     near = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
+    least = np.take_along_axis(cosine, near, 1).min(1, keepdims=True)
+    tied = np.flatnonzero((cosine >= least).sum(1) > k)
+    near[tied] = np.argsort(-cosine[tied], axis=1, kind="stable")[:, :k]
     weight = np.maximum(np.take_along_axis(cosine, near, 1), 1e-3) ** POWER
     score = (weight * labels[near]).sum(1) / weight.sum(1)
     return np.where(known, score, labels.mean())
@@ -148,7 +156,8 @@ def learn(docs: DataFrame, labels: DataFrame, folds: int = 4, held: int = 2, fit
     marked = labels.where(~fold & F.col("doc_id").isNotNull() & F.col("quality").isNotNull()).select("doc_id", F.col("quality").cast("int").alias("quality"))
     chosen = sample_by_hash(marked.groupBy("doc_id").agg(F.max("quality").alias("quality")), "doc_id", fit_rows, "quality")
     texts = docs.where(F.octet_length("text") <= FIT_BYTES).select("doc_id", "text")
-    rows = texts.join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()
+    found = texts.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.first("quality").alias("quality"))
+    rows = found.orderBy("doc_id").collect()
     return fit([(r.text.encode(), int(r.quality > 0)) for r in rows])
 
 
