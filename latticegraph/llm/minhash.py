@@ -13,8 +13,8 @@ All links rest on full sets of 64-bit shingle hashes.
 Defined results: a null or empty text, or one without words, has an empty set and
 is its own component; fewer words than a shingle are one shingle; a row without
 doc_id is kept by itself; rows that repeat a doc_id and a text share one
-component; further columns are ignored by ``near_duplicates`` and kept by
-``one_of_each``; an empty table gives no rows.
+component; a text of any length is read whole; further columns, clashing names too, are
+ignored by ``near_duplicates`` and kept by ``one_of_each``; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -27,7 +27,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from latticegraph.algo.traverse import components
 from latticegraph.llm.common import reliable, stored
+from latticegraph.operators.joins import PARTS, looked_up
 
 SHINGLE = 5
 SHARE = 75
@@ -150,20 +152,6 @@ def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return found.join(ids, "id", "left_semi").where(F.size("set") > 0).groupBy("id").agg(F.min("set").alias("set"))
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """(id, comp) of every id in ``edges`` (a, b): the least id it reaches. Neighbour minima and pointer jumps until nothing changes."""
-    both = reliable(edges.select("a", "b").union(edges.select("b", "a")).where("a <> b").distinct())
-    labels = reliable(both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("least")).select("id", F.least("id", "least").alias("comp")))
-    while True:
-        near = both.join(labels, both["b"] == labels["id"]).groupBy(both["a"].alias("id")).agg(F.min("comp").alias("near"))
-        lowered = labels.join(near, "id").select("id", F.col("comp").alias("was"), F.least("comp", "near").alias("comp"))
-        up = labels.select(F.col("id").alias("comp"), F.col("comp").alias("up"))
-        moved = reliable(lowered.join(up, "comp", "left").select("id", "was", F.least("comp", "up").alias("comp")))
-        labels = moved.select("id", "comp")
-        if moved.where("comp <> was").isEmpty():
-            return labels
-
-
 def _linked(size_a, size_b, both):
     return 100 * both >= SHARE * (size_a + size_b - both)
 
@@ -246,23 +234,25 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (least doc_id reachable), kept (doc_id = component_id)."""
     signed = stored(signatures(docs))
     known = signed.where("n_shingles > 0 and doc_id is not null")
-    classes = known.groupBy("print").agg(F.min("doc_id").alias("rep"))
-    member = known.select("doc_id", "n_shingles", "print").join(classes, "print").select("doc_id", "n_shingles", "rep")
-    reps = known.join(classes, "print").where("doc_id = rep").dropDuplicates(["doc_id"])
+    # copies meet in the tasks that read them; a row per class goes on
+    own = known.groupBy("print").agg(F.min(F.struct("doc_id", "n_shingles", "keys", "sketch")).alias("r"))
+    reps = stored(own.select("print", "r.*"))
+    member = looked_up(known.select("doc_id", "n_shingles", "print"), reps.select("print", F.col("doc_id").alias("rep")), "print", "doc_id").select("doc_id", "n_shingles", "rep")
     bands = reps.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("n"), F.explode("keys").alias("key"))
     shared = bands.groupBy("key").agg(F.min(F.struct("id", "n")).alias("c"), F.count("*").alias("m")).where("m > 1").select("key", "c")
     hot = stored(bands.join(shared, "key").select("key", "id", "n", F.col("c.id").alias("c"), F.col("c.n").alias("cn")))
     star = hot.where("id <> c").select("c", "id", "n", "cn").distinct()
     ids = reliable(hot.select("id").distinct())
     sets = stored(sets_of(docs, ids))
-    near = star.where("4 * least(n, cn) >= 3 * greatest(n, cn)").select("c", "id")
-    a, b = sets.select(F.col("id").alias("c"), F.col("set").alias("set_c")), sets
+    near = reliable(star.where("4 * least(n, cn) >= 3 * greatest(n, cn)").select("c", "id", F.pmod(F.xxhash64("id"), F.lit(PARTS)).alias("part")))
+    # the set of a centre goes to at most PARTS tasks, whatever the number of its documents
+    centres = near.select("c", "part").distinct().join(sets.select(F.col("id").alias("c"), F.col("set").alias("set_c")), "c")
     both = F.size(F.array_intersect("set", "set_c"))
-    verified = near.join(a, "c").join(b, "id").where(_linked(F.size("set"), F.size("set_c"), both)).select(F.col("c").alias("a"), F.col("id").alias("b"))
-    first = components(verified)
+    verified = near.join(sets, "id").join(centres, ["c", "part"]).where(_linked(F.size("set"), F.size("set_c"), both)).select("c", "id")
+    first = components(verified.toDF("src", "dst"))
     facts = sets.join(reps.select(F.col("doc_id").alias("id"), "sketch"), "id")
     across = reliable(links_across(hot, first, facts))
-    second = components(across).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
+    second = components(across.toDF("src", "dst")).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
     joined = first.join(second, "comp", "left").select("id", F.coalesce("top", "comp").alias("comp"))
     lone = second.join(first, second["comp"] == first["id"], "left_anti").select(F.col("comp").alias("id"), F.col("top").alias("comp"))
     final = joined.union(lone)

@@ -428,6 +428,38 @@ def test_quality(spark):
     kept = quality_knn.keep_good(docs, labels)
     assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} - {998, 999} == {k for k, _ in good}
     assert {r.score for r in quality_knn.classify(docs, labels.limit(0)).collect()} == {0.5}
+    again = quality_knn.classify(docs.union(docs), labels).collect()
+    assert len(again) == 2 * len(got) and all(abs(r.score - got[r.doc_id].score) < 1e-6 for r in again)
+    assert quality_knn.classify(docs.limit(0), labels).count() == 0 and {r.score for r in quality_knn.classify(docs, labels.limit(0)).collect()} == {0.5}
+    long = spark.createDataFrame([(5000, (good[0][1] + " ") * 3000), (5001, (bad[0][1] + " ") * 3000)], DOCS).withColumn("quality", F.lit(0))
+    assert {r.doc_id: r.predicted for r in quality_knn.classify(docs.union(long), labels).where("doc_id >= 5000").collect()} == {5000: 1, 5001: 0}
+
+
+def test_votes_match_brute_force_and_ties_go_to_the_earlier_row():
+    rows = [((text_of(20, k) if k % 2 else text_of(20, k).upper()).encode(), k % 2) for k in range(40)]
+    rows = rows + rows[:20]
+    model = quality_knn.fit(rows)
+    counts = np.stack([quality_knn.terms(text_of(15, 900 + k).encode()) for k in range(30)] + [quality_knn.terms(rows[k][0]) for k in range(10)])
+    got = quality_knn.vote(model, counts.copy())
+    latent = quality_knn.unit(quality_knn.weigh(counts.copy(), model["idf"]) @ model["basis"])
+    for v, s in zip(latent, got, strict=True):
+        cosine = [round(float(v @ w), 6) for w in model["vectors"]]
+        near = sorted(range(len(rows)), key=lambda k: (-cosine[k], k))[: quality_knn.NEIGHBOURS]
+        weight = [max(cosine[k], 1e-3) ** quality_knn.POWER for k in near]
+        assert abs(s - sum(w * rows[k][1] for w, k in zip(weight, near, strict=True)) / sum(weight)) < 2e-3
+
+
+def test_quality_held_out(spark):
+    """Accuracy on labelled rows of the fold that is never learned from."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{n}.parquet") for n in ("documents", "labels"))
+    rows = quality_knn.classify(docs, labels).join(labels.select("doc_id", "quality"), "doc_id").where("held_out").collect()
+    assert len(rows) > 50 and np.mean([r.predicted == r.quality for r in rows]) > 0.85
+
+
+def test_language_held_out(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = langid.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out and lang is not null and lang_pred <> 'und'").collect()
+    assert len(rows) > 100 and np.mean([r.lang_pred == r.lang for r in rows]) > 0.95
 
 
 # tokens and pieces
