@@ -176,8 +176,11 @@ def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, folds:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
-    """``docs`` without the rows that score below the threshold."""
+    """``docs`` without the rows that score below the threshold; all of them where nothing is labelled."""
+    model = learn(docs, labels)
+    if model is None:
+        return docs
     renamed = docs.toDF(*[f"c{k}" for k in range(len(docs.columns))])
     text = renamed.columns[docs.columns.index("text")]
-    found = score(renamed.withColumn("text", F.col(text)), learn(docs, labels), tuple(renamed.columns))
+    found = score(renamed.withColumn("text", F.col(text)), model, tuple(renamed.columns))
     return found.where(F.col("score") >= threshold).drop("score").toDF(*docs.columns)
