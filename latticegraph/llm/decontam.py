@@ -5,21 +5,26 @@ symbols (words that no phrase uses share one), the symbol string gets a suffix
 array, its Burrows-Wheeler transform goes into a wavelet matrix, and all phrases
 are searched backwards at once; occurrences are located by walking to the
 nearest sampled suffix position. Nothing is shuffled: documents stay where they
-were read, and the phrases, in blocks of bounded size, go to them.
+were read, and the phrases, in blocks of bounded size, go to them, one block at a
+time in the memory of a task.
 
 Defined results: a null or empty text has no words and no hits; a phrase table
 without rows or words leaves every document clean; repeated rows give one row
-each; items that repeat an id count once; a null item id counts as ''; further
-columns of the inputs are ignored by ``scan`` and kept by ``remove``.
+each; items that repeat an id count once; a null item id counts as ''; texts of any
+length are read whole, one alone making a shard where it is longer than SHARD_WORDS;
+further columns of the inputs, clashing names too, are ignored by ``contamination``
+and kept by ``remove``.
 """
 
 from __future__ import annotations
 
+import os
 import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,7 +32,8 @@ WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 WINDOW = 10
 SHARD_WORDS = 1 << 20
 SAMPLE_STEP = 16
-BLOCK_BYTES = 16 << 20
+BLOCK_BYTES = 4 << 20
+UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 END, OTHER, FIRST = 0, 1, 2
 
 
@@ -158,22 +164,32 @@ class FMIndex:
 
 
 def phrases_of(items: list[tuple[str, str | None]], window: int) -> dict | None:
-    """Vocabulary and distinct windows of the items, as a payload for the tasks."""
+    """Vocabulary, distinct windows of the items and the items of each window, in arrays, as a payload for the tasks."""
     vocabulary: dict[bytes, int] = {}
-    owners: dict[tuple, set[str]] = {}
+    names: dict[str, int] = {}
+    rows, lengths, owner = [], [], []
     for item, text in items:
         words = WORD.findall((text or "").encode().lower())
-        ids = [vocabulary.setdefault(w, len(vocabulary) + FIRST) for w in words]
-        for k in range(max(1, len(ids) - window + 1)) if ids else ():
-            owners.setdefault(tuple(ids[k : k + window]), set()).add(item)
-    if not owners:
+        if not words:
+            continue
+        ids = np.array([vocabulary.setdefault(w, len(vocabulary) + FIRST) for w in words], np.int32)
+        if len(ids) < window:
+            own = np.full((1, window), OTHER, np.int32)
+            own[0, window - len(ids) :] = ids
+        else:
+            own = np.lib.stride_tricks.sliding_window_view(ids, window)
+        rows.append(own)
+        lengths.append(np.full(len(own), min(window, len(ids)), np.int32))
+        owner.append(np.full(len(own), names.setdefault(item, len(names)), np.int32))
+    if not rows:
         return None
-    matrix = np.full((len(owners), window), OTHER, np.int64)
-    lengths = np.zeros(len(owners), np.int64)
-    for k, phrase in enumerate(owners):
-        matrix[k, window - len(phrase) :] = phrase
-        lengths[k] = len(phrase)
-    return {"vocabulary": vocabulary, "phrases": matrix, "lengths": lengths, "owners": [sorted(v) for v in owners.values()]}
+    phrases, lengths, owner = np.concatenate(rows), np.concatenate(lengths), np.concatenate(owner)
+    order = np.lexsort((owner, *phrases.T))  # OTHER is no word's number, so padding tells lengths apart
+    phrases, lengths, owner = phrases[order], lengths[order], owner[order]
+    new = np.append(True, (phrases[1:] != phrases[:-1]).any(1))
+    fresh = new | np.append(True, owner[1:] != owner[:-1])
+    cut = np.append(np.flatnonzero(new[fresh]), int(fresh.sum()))
+    return {"vocabulary": vocabulary, "phrases": phrases[new].astype(np.int64), "lengths": lengths[new].astype(np.int64), "owners": owner[fresh], "cut": cut, "names": list(names)}
 
 
 def match_shard(ids: list[np.ndarray], payload: dict) -> tuple[list[list[tuple[int, int]]], list[set[str]]]:
@@ -212,40 +228,45 @@ def match_shard(ids: list[np.ndarray], payload: dict) -> tuple[list[list[tuple[i
         else:
             own.append((a, b))
     pairs = np.unique(np.stack([doc, which], 1), axis=0)
+    owners, cut, names = payload["owners"], payload["cut"], payload["names"]
     for d, w in pairs.tolist():
-        items[d].update(payload["owners"][w])
+        items[d].update(names[k] for k in owners[cut[w] : cut[w + 1]].tolist())
     return spans, items
 
 
-def _scanner(payload_of, text_at: int, earlier: bool, with_words: bool):
-    """A mapInArrow function that adds spans, items and the word count to each row."""
+def _read(block: Broadcast) -> dict:
+    """A block's payload, not kept: of many blocks one at a time is in memory."""
+    path = getattr(block, "_path", None)
+    return block.load_from_path(path) if path and os.path.exists(path) else block.value
+
+
+def _scanner(blocks: list[Broadcast], text_at: int):
+    """A mapInArrow function that adds word counts, spans and items to each row; every shard is searched for block after block."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        payload = payload_of.value
-        get = payload["vocabulary"].get
+        only = blocks[0].value if len(blocks) == 1 else None
         for batch in batches:
             texts = batch.column(text_at).cast(pa.binary())
             start = 0
             while start < batch.num_rows:
-                ids, words, end = [], 0, start
+                shard, words, end = [], 0, start
                 while end < batch.num_rows and (end == start or words < SHARD_WORDS):
                     text = texts[end].as_py()
-                    own = WORD.findall(text.lower()) if text else ()
-                    ids.append(np.fromiter((get(w, OTHER) for w in own), np.int64, len(own)))
-                    words += len(own)
+                    shard.append(WORD.findall(text.lower()) if text else [])
+                    words += len(shard[-1])
                     end += 1
-                spans, items = match_shard(ids, payload)
-                part = batch.slice(start, end - start)
-                columns = part.columns
-                if earlier:
-                    for k, (s, i) in enumerate(zip(columns[-2].to_pylist(), columns[-1].to_pylist(), strict=True)):
-                        spans[k] = merged([(x["start"], x["end"]) for x in s] + spans[k])
-                        items[k] |= set(i)
-                    columns = columns[:-2]
-                elif with_words:
-                    columns = [*columns, pa.array([len(x) for x in ids], pa.int64())]
+                spans: list[list] = [[] for _ in shard]
+                items: list[set[str]] = [set() for _ in shard]
+                for block in blocks:
+                    payload = only or _read(block)
+                    get = payload["vocabulary"].get
+                    found = match_shard([np.fromiter((get(w, OTHER) for w in own), np.int64, len(own)) for own in shard], payload)
+                    for k, (s, i) in enumerate(zip(*found, strict=True)):
+                        spans[k] = merged(spans[k] + s) if spans[k] and s else spans[k] or s
+                        items[k] |= i
                 kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-                columns = [*columns, pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
+                found = [pa.array([len(x) for x in shard], pa.int64()), pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
+                columns = [*batch.slice(start, end - start).columns, *found]
                 yield pa.RecordBatch.from_arrays(columns, [f"c{k}" for k in range(len(columns))])
                 start = end
 
@@ -262,13 +283,20 @@ def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def phrase_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[str, str | None]]]:
-    """The items in blocks of about ``block_bytes`` of text; each block is brought to the driver alone."""
-    size = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    blocks = max(1, -(-size // block_bytes))
+def phrase_blocks(benchmark: DataFrame, block_bytes: int, window: int = WINDOW) -> Iterator[list[tuple[str, str | None]]]:
+    """The items in blocks of about ``block_bytes`` of text; each block is brought to the driver alone. A longer item goes in parts that lose no window."""
+    size, longest = benchmark.agg(F.sum(F.octet_length("text")), F.max(F.octet_length("text"))).first()
+    blocks = max(1, -(-(size or 0) // block_bytes))
     rows = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item"), F.col("text").alias("words"))
+    if (longest or 0) > block_bytes:
+        step = max(window, block_bytes // 16)
+        own = F.regexp_extract_all(F.translate("words", UPPER, UPPER.lower()), F.lit(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"), F.lit(0))
+        long = rows.where(F.octet_length("words") > block_bytes).select("item", own.alias("own"))
+        starts = F.sequence(F.lit(0), F.greatest(F.size("own") - window, F.lit(0)), F.lit(step))
+        parts = long.select("item", F.explode(F.transform(starts, lambda k: F.array_join(F.slice("own", k + 1, step + window - 1), " "))).alias("words"))
+        rows = rows.where(F.coalesce(F.octet_length("words"), F.lit(0)) <= block_bytes).unionByName(parts)
     for k in range(blocks):
-        part = rows if blocks == 1 else rows.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == k)
+        part = rows if blocks == 1 else rows.where(F.pmod(F.xxhash64("item", "words"), F.lit(blocks)) == k)
         yield [(r.item, r.words) for r in part.collect()]
 
 
@@ -276,22 +304,11 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_byte
     """The rows of ``docs`` with __words, __spans (merged word spans, end exclusive) and __items (sorted ids)."""
     spark = docs.sparkSession
     names = docs.columns
-    at = names.index("text")
     out = docs.toDF(*[f"c{k}" for k in range(len(names))])
-    first = True
-    for block in phrase_blocks(benchmark, block_bytes):
-        payload = phrases_of(block, window)
-        if payload is None:
-            payload = {"vocabulary": {}, "phrases": np.full((1, window), FIRST, np.int64), "lengths": np.full(1, window, np.int64), "owners": [[]]}
-            if not first:
-                continue
-        body = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in out.schema.fields)
-        n = len(out.columns)
-        if first:
-            body += f", c{n} bigint, c{n + 1} array<struct<start: bigint, end: bigint>>, c{n + 2} array<string>"
-        out = out.mapInArrow(_scanner(spark.sparkContext.broadcast(payload), at, not first, first), body)
-        first = False
-    return out.toDF(*names, "__words", "__spans", "__items")
+    sent = [spark.sparkContext.broadcast(p) for p in (phrases_of(block, window) for block in phrase_blocks(benchmark, block_bytes, window)) if p]
+    body = [f"`{f.name}` {f.dataType.simpleString()}" for f in out.schema.fields]
+    body += ["`__words` bigint", "`__spans` array<struct<start: bigint, end: bigint>>", "`__items` array<string>"]
+    return out.mapInArrow(_scanner(sent, names.index("text")), ", ".join(body)).toDF(*names, "__words", "__spans", "__items")
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:

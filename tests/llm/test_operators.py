@@ -1,5 +1,6 @@
 """The text operators against brute force on small fixtures, and their edge cases."""
 
+import hashlib
 import re
 import zlib
 
@@ -46,6 +47,7 @@ def test_decontamination_matches_brute_force(spark):
     for r in rows:
         n, hit, owners = brute_hits(texts[r.doc_id], items)
         assert (r.n_words, r.n_hit, r.n_items, r.contaminated) == (n, hit, len(owners), hit > 0), r
+        assert r.items_sha256 == hashlib.sha256(",".join(owners).encode()).hexdigest()
 
 
 def test_decontamination_by_blocks_and_removal(spark):
@@ -55,6 +57,13 @@ def test_decontamination_by_blocks_and_removal(spark):
     one = decontam.scan(docs, bench).drop("text").collect()
     many = decontam.scan(docs, bench, block_bytes=20).drop("text").collect()
     assert sorted(map(str, one)) == sorted(map(str, many))
+    book = text_of(400, 31, 19)
+    bench_long = bench.union(spark.createDataFrame([(7, book)], bench.schema))
+    more = docs.union(spark.createDataFrame([(9, "see " + " ".join(book.split()[37:59]) + " there"), (10, book)], DOCS))
+    one, many = ({r.doc_id: str(r) for r in decontam.contamination(more, bench_long).collect()}, {r.doc_id: str(r) for r in decontam.scan(more, bench_long, block_bytes=500).drop("text").collect()})
+    assert "22" in one[9] and str(many[10]).count("start=0, end=400") == 1
+    split = {r.doc_id: (r["__words"], [tuple(s) for s in r["__spans"]], r["__items"]) for r in decontam.scan(more, bench_long, block_bytes=500).collect()}
+    assert split == {r.doc_id: (r["__words"], [tuple(s) for s in r["__spans"]], r["__items"]) for r in decontam.scan(more, bench_long).collect()}
     cut = {r.doc_id: r.text for r in decontam.remove(docs, bench).collect()}
     assert cut == {0: "Start here. , then go on.", 1: "clean", 2: None, 3: "a  b"}
     assert decontam.contamination(docs.limit(0), bench).count() == 0
@@ -207,6 +216,7 @@ def test_personal_data_matches_brute_force(spark):
         text = "q@r.s" if r.doc_id is None else texts[r.doc_id] or ""
         base = [s for s in r.spans.split(",") if s and not s.startswith("term")]
         assert base == brute_spans(text), r
+        assert r.base_sha256 == hashlib.sha256(",".join(base).encode()).hexdigest()
         assert [r.n_email, r.n_ip, r.n_card, r.n_phone] == [sum(s.startswith(k) for s in base) for k in PLAIN]
 
 
