@@ -5,8 +5,8 @@ n-grams, sparse logistic regression is a join with the few n-grams that have
 weights and a sum, and the same join counts how much of each template a
 paragraph holds. The classifier is fitted on the driver on the templates below,
 thinned at random, against lines of a bounded sample of documents (FIT_DOCUMENTS);
-its temperature is set on examples held back, so that the share of the unknown
-class is a probability. A paragraph is licensed when its family's probability
+its temperature is set on whole templates and lines held back from a first fit, so
+that the share of the unknown class is a probability. A paragraph is licensed when its family's probability
 reaches CONFIDENT and it holds CONFIRM of one of the family's templates. Every
 line is taken as a paragraph, and so is every run of lines between blank ones, so
 that wrapped notices are seen whole; a run counts, at its first line, where none
@@ -15,7 +15,8 @@ notice has no other family.
 
 Defined results: null or empty text has no paragraphs; paragraphs without words
 count but are unknown; ties go to the first family in name order; repeated rows
-give one row each; an empty table gives no rows; further columns are ignored.
+give one row each; an empty table gives no rows; a text of any length is read whole;
+further columns, clashing names too, are ignored.
 """
 
 from __future__ import annotations
@@ -51,7 +52,7 @@ NEGATIVE = ["the driver license was renewed in version two of the form", "a publ
 STOP = frozenset("a an and are as at by for from in is it its may not of on or that the this to was were with you".split())
 UNKNOWN = "unknown"
 FIT_DOCUMENTS = 200
-CONFIDENT, CONFIRM = 0.5, 0.6
+CONFIDENT, CONFIRM = 0.3, 0.6
 TOKENS = r"[a-z0-9]+(?:\.[0-9]+)*"
 
 
@@ -62,45 +63,66 @@ def ngrams_of(text: str) -> list[str]:
     return found + [f"{a} {b} {c}" for a, b, c in zip(words, words[1:], words[2:], strict=False)]
 
 
+def _fit(rows: dict[tuple[tuple[int, ...], int], float], n_grams: int, n_classes: int) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and bias by proximal gradient steps on (n-grams, class) rows with counts; every class weighs the same."""
+    x, y, many = _matrix(rows, n_grams, n_classes)
+    w, b = np.zeros((n_grams, n_classes)), np.zeros(n_classes)
+    share = many * (y / np.maximum(many @ y, 1)).sum(1, keepdims=True).T[0] / n_classes
+    rate, penalty = 4.0, 2e-4
+    for _ in range(300):
+        d = (_probabilities(x @ w + b) - y) * share[:, None]
+        w -= rate * x.T @ d
+        b -= rate * d.sum(0)
+        w = np.sign(w) * np.maximum(np.abs(w) - rate * penalty, 0)
+    return w, b
+
+
+def _matrix(rows: dict, n_grams: int, n_classes: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    x = np.zeros((len(rows), n_grams))
+    for n, (own, _) in enumerate(rows):
+        x[n, list(own)] = 1
+    return x, np.eye(n_classes)[[k for _, k in rows]], np.array(list(rows.values()), float)
+
+
+def _probabilities(z: np.ndarray) -> np.ndarray:
+    e = np.exp(z - z.max(1, keepdims=True))
+    return e / e.sum(1, keepdims=True)
+
+
 def train(negative: list[str], seed: int = 3) -> dict:
-    """Sparse multinomial logistic regression by proximal gradient steps; a temperature from held-back examples."""
+    """Sparse multinomial logistic regression, and a temperature.
+
+    The temperature is set on what a first fit has not seen: of every family with
+    several templates one, whole and thinned, and a fifth of the distinct lines of
+    the unknown class. The model itself is then fitted on all rows. Lines that hold
+    the same n-grams are one row with a count, so any number of lines fits.
+    """
     rng = np.random.default_rng(seed)
     classes = [*sorted(TEMPLATES), UNKNOWN]
-    rows: list[tuple[list[str], int]] = []
+    unknown = len(classes) - 1
+    vocabulary = {g: n for n, g in enumerate(sorted({g for k in TEMPLATES.values() for t in k for g in ngrams_of(t)}))}
+    known = lambda text: tuple(sorted({vocabulary[g] for g in ngrams_of(text) if g in vocabulary}))
+    seen, unseen, every = ({} for _ in range(3))
     for k, family in enumerate(classes[:-1]):
-        for template in TEMPLATES[family]:
+        own = TEMPLATES[family]
+        out = int(rng.integers(len(own))) if len(own) > 1 else -1
+        for n, template in enumerate(own):
             words = template.split()
             for thin in range(12):
-                kept = [w for w in words if thin == 0 or rng.random() > 0.12]
-                rows.append((ngrams_of(" ".join(kept)), k))
-    background = NEGATIVE * 4 + negative
-    rows += [(ngrams_of(t), len(classes) - 1) for t in background]
-    vocabulary = {g: n for n, g in enumerate(sorted({g for k in TEMPLATES.values() for t in k for g in ngrams_of(t)}))}
-    x = np.zeros((len(rows), len(vocabulary)))
-    for n, (grams, _) in enumerate(rows):
-        for g in grams:
-            if g in vocabulary:
-                x[n, vocabulary[g]] = 1
-    y = np.eye(len(classes))[[k for _, k in rows]]
-    held = rng.random(len(rows)) < 0.2
-    w, b = np.zeros((len(vocabulary), len(classes))), np.zeros(len(classes))
-    weight = 1 / np.maximum(y[~held].sum(0), 1)
-    share = (y[~held] * weight).sum(1, keepdims=True) / len(classes)
-
-    def probabilities(z: np.ndarray) -> np.ndarray:
-        e = np.exp(z - z.max(1, keepdims=True))
-        return e / e.sum(1, keepdims=True)
-
-    rate, penalty = 4.0, 2e-4
-    for _ in range(300):
-        d = (probabilities(x[~held] @ w + b) - y[~held]) * share
-        w -= rate * x[~held].T @ d
-        b -= rate * d.sum(0)
-        w = np.sign(w) * np.maximum(np.abs(w) - rate * penalty, 0)
-    z, truth = x[held] @ w + b, y[held].argmax(1)
-    loss = {t: -np.log(probabilities(z / t)[np.arange(len(z)), truth] + 1e-12).mean() for t in np.geomspace(0.2, 5, 33)}
+                row = (known(" ".join(w for w in words if thin == 0 or rng.random() > 0.12)), k)
+                for of in (every, unseen if n == out else seen):
+                    of[row] = of.get(row, 0) + 1
+    for line in sorted({*NEGATIVE, *negative}):
+        row = (known(line), unknown)
+        for of in (every, unseen if rng.random() < 0.2 else seen):
+            of[row] = of.get(row, 0) + (4 if line in NEGATIVE else 1)
+    w, b = _fit(seen, len(vocabulary), len(classes))
+    x, y, many = _matrix(unseen, len(vocabulary), len(classes))
+    z, truth, weigh = x @ w + b, y.argmax(1), many * (y / np.maximum(many @ y, 1)).sum(1)
+    loss = {t: -(weigh * np.log(_probabilities(z / t)[np.arange(len(z)), truth] + 1e-12)).sum() for t in np.geomspace(0.2, 5, 33)}
     t = min(loss, key=loss.get)
-    return {"classes": classes, "weights": {g: (w[n] / t).tolist() for g, n in vocabulary.items()}, "bias": (b / t).tolist()}
+    w, b = _fit(every, len(vocabulary), len(classes))
+    return {"classes": classes, "weights": {g: (w[n] / t).tolist() for g, n in vocabulary.items()}, "bias": (b / t).tolist(), "temperature": float(t)}
 
 
 def paragraph_grams(text: Column) -> Column:
@@ -152,12 +174,17 @@ def _units(run: Column) -> Column:
     return F.when(F.size(lines) > first + 1, F.concat(F.array(of(first, True, run)), lines)).otherwise(lines)
 
 
-def licensed_paragraphs(docs: DataFrame) -> DataFrame:
-    """__key, paragraph (the number from 0 of its first line), family, probability, confirmed; only paragraphs that are licensed."""
-    spark = docs.sparkSession
+def learn(docs: DataFrame) -> dict:
+    """A model of the templates against the lines of a bounded sample of ``docs``."""
     sample = sample_by_hash(docs.where(F.octet_length("text") <= 1 << 16).select("doc_id", "text"), "doc_id", FIT_DOCUMENTS).orderBy("doc_id", "text").limit(2 * FIT_DOCUMENTS).collect()
     mark = re.compile(r"licen[sc]e|copyright|spdx|gnu|creative commons|public domain", re.I)
-    model = train([line for r in sample for line in r.text.split("\n")[:50] if line.strip() and not mark.search(line)])
+    return train([line for r in sample for line in r.text.split("\n") if line.strip() and not mark.search(line)])
+
+
+def licensed_paragraphs(docs: DataFrame, model: dict | None = None) -> DataFrame:
+    """__key, paragraph (the number from 0 of its first line), family, probability, confirmed; only paragraphs that are licensed."""
+    spark = docs.sparkSession
+    model = model or learn(docs)
     families = model["classes"]
     templates = [(family, {*ngrams_of(t)}) for family, own in sorted(TEMPLATES.items()) for t in own]
     weights, held = [f"w{n}" for n in range(len(families))], [f"t{n}" for n in range(len(templates))]

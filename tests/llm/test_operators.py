@@ -326,6 +326,25 @@ def test_wrapped_licences(spark):
     assert got == {0: ("GPL", 1, "3"), 1: ("ISC", 1, "0"), 2: ("GPL,ISC", 2, "0,4"), 3: ("GPL,MIT", 1, "0"), 4: ("", 0, "")}
 
 
+def test_licences_match_brute_force(spark):
+    rng = np.random.default_rng(6)
+    model = license_scan.train([text_of(8, k) for k in range(40)])
+    weights, bias = model["weights"], np.array(model["bias"])
+    paragraphs = [" ".join(w for w in t.split() if rng.random() > drop) for own in license_scan.TEMPLATES.values() for t in own for drop in (0.0, 0.15, 0.3)] + license_scan.NEGATIVE + [text_of(9, k) for k in range(10)]
+    want = {}
+    for n, text in enumerate(paragraphs):
+        grams = set(license_scan.ngrams_of(text))
+        z = bias + sum((np.array(weights[g]) for g in grams if g in weights), np.zeros(len(bias)))
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        family = model["classes"][int(p.argmax())]
+        share = max((len(grams & set(license_scan.ngrams_of(t))) / len(set(license_scan.ngrams_of(t))) for t in license_scan.TEMPLATES.get(family, [])), default=0)
+        if share >= license_scan.CONFIRM and p.max() >= license_scan.CONFIDENT:
+            want[n] = (family, round(float(p.max()), 6))
+    docs = spark.createDataFrame([(n, f"{text_of(3, n)}\n\n{t}\n\nend") for n, t in enumerate(paragraphs)], DOCS).withColumn("family", F.lit(1)).withColumn("gram", F.lit("x"))
+    rows = license_scan.licensed_paragraphs(docs, model).collect()
+    assert len(want) > 60 and {int(r["__key"].split("|")[0]): (r.family, round(r.probability, 6)) for r in rows} == want and {r.paragraph for r in rows} == {2}
+
+
 def test_needed_words_lose_nothing():
     needed = license_scan.needed_words()
     for own in license_scan.TEMPLATES.values():
