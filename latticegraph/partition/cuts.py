@@ -8,7 +8,7 @@ one each.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -66,12 +66,34 @@ def cut_dices(edges: DataFrame, r: int, axis: str = "src", how: str = "range_edg
     return edges.withColumn("dice_id", axis_cut(edges, r, axis, how))
 
 
+UNITS = {"strip": ("strip_id",), "slice": ("slice_id", "strip_id"), "dice": ("slice_id", "strip_id", "dice_id")}
+
+
+@dataclass(frozen=True)
+class AccessPlan:
+    """What one task works on ("strip", "slice": a strip of one slice, "dice"), and the order of blocks inside a task."""
+
+    unit: str
+    order: tuple[str, ...]
+
+
+def access_plan(n_edges: int, p: int, q: int, r: int, cores: int, app: str = "rank", most: int = 64_000_000) -> AccessPlan:
+    """The coarsest unit with a block for every core and none above ``most`` edges on average. Rank programs go strip
+    after strip, so that a strip's vertices are done before the next begins; others slice after slice."""
+    sizes = {"strip": q, "slice": p * q, "dice": p * q * r}
+    fit = [u for u, n in sizes.items() if n >= cores and n_edges <= n * most]
+    unit = fit[0] if fit else max(sizes, key=lambda u: sizes[u])
+    return AccessPlan(unit, ("strip_id", "slice_id", "dice_id") if app == "rank" else ("slice_id", "strip_id", "dice_id"))
+
+
 @dataclass(frozen=True)
 class Blocks:
-    """A cube's edges with slice_id, strip_id, dice_id and strip_token, partitioned by strip and kept in reliable storage.
+    """A cube's edges with slice_id, strip_id, dice_id and strip_token, partitioned by token and kept in reliable storage.
 
-    Spark joins on the strips as they lie, without moving edges, when q is at least
-    spark.sql.shuffle.partitions; with fewer it prefers more parallel tasks.
+    One token, and so one task, stands for one block of ``unit``. Spark joins on the
+    blocks as they lie, without moving edges, when there are at least
+    spark.sql.shuffle.partitions of them; with fewer it prefers more parallel tasks.
+    Both indexes are derived where the edges are, without a shuffle, once, when first asked for.
     """
 
     vertices: DataFrame
@@ -80,27 +102,64 @@ class Blocks:
     q: int
     r: int
     axis: str
+    unit: str = "strip"
+    held: dict = field(default_factory=dict, compare=False, repr=False)
+
+    def _once(self, name: str, make) -> DataFrame:
+        key = (name, id(self.edges))
+        if key not in self.held:
+            with planned_as_written(self.edges.sparkSession):
+                self.held[key] = reliable(make())
+        return self.held[key]
 
     @property
     def index(self) -> DataFrame:
-        """(strip_token, id): every strip in which a vertex is a far end; derived where the edges are, without a shuffle."""
-        return self.edges.select("strip_token", F.col(AXES[self.axis]).alias("id")).distinct()
+        """(strip_token, id): every block in which a vertex is a far end."""
+        return self._once("far", lambda: self.edges.select("strip_token", F.col(AXES[self.axis]).alias("id")).distinct())
+
+    @property
+    def border(self) -> DataFrame:
+        """(id): vertices whose own edges lie in more than one block; only their partial results need a second fold."""
+        own = lambda: self.edges.select("strip_token", F.col(self.axis).alias("id")).distinct().groupBy("id").agg(F.count("*").alias("n")).where("n > 1").select("id")
+        return self._once("border", own)
+
 
+def partition_graph(cube: GraphCube, p: int = 1, q: int = 1, r: int = 1, axis: str = "dst", how: str = "range_edges", slicing: str = "quantile", keep: bool = True, unit: str = "auto", mode: str = "user", app: str = "rank", runs: str | None = None, graph: str = "") -> Blocks:
+    """Slices, then strips, then dices; one shuffle of the edges. r = 0 means no dice level and counts as 1.
 
-def partition_graph(cube: GraphCube, p: int = 1, q: int = 1, r: int = 1, axis: str = "dst", how: str = "range_edges", slicing: str = "quantile", keep: bool = True) -> Blocks:
-    """Slices, then strips, then dices; one shuffle of the edges. r = 0 means no dice level and counts as 1."""
-    tune(cube.edges.sparkSession)
+    mode: "user" takes p, q and r as given, "estimate" works them out from the
+    session's memory and cores, "learned" from the runs recorded in ``runs`` for this
+    app, graph and machine. unit: what one task works on; "auto" asks the access plan.
+    """
+    spark = cube.edges.sparkSession
+    tune(spark)
+    if mode != "user":
+        from latticegraph.tuning import choose
+
+        found = choose.chosen(cube, mode, app, runs, graph)
+        p, q, r = found.p, found.q, found.r
     p, q, r = max(p, 1), max(q, 1), max(r, 1)
+    cores = spark.sparkContext.defaultParallelism
+    n_edges = 0 if q >= cores or unit != "auto" else cube.edges.count()
+    plan = access_plan(n_edges, p, q, r, cores, app)
+    unit = plan.unit if unit == "auto" else unit
     by = {"quantile": slices.slice_by_quantile, "breaks": slices.slice_by_breaks, "label": slices.slice_by_label}[slicing]
     edges = by(cube.edges, p) if p > 1 else cube.edges.withColumn("slice_id", F.lit(0))
     edges = cut_dices(cut_strips(edges, q, axis, how), r, AXES[axis], how)
-    token = F.element_at(F.array(*[F.lit(t) for t in tokens(q)]), F.col("strip_id") + 1)
-    edges = edges.withColumn("strip_token", token).repartition(q, "strip_token").sortWithinPartitions("slice_id", "dice_id", "src", "dst")
+    number, blocks = {"strip": (F.col("strip_id"), q), "slice": (F.col("slice_id") * q + F.col("strip_id"), p * q), "dice": ((F.col("slice_id") * q + F.col("strip_id")) * r + F.col("dice_id"), p * q * r)}[unit]
+    token = F.element_at(F.lit(tokens(blocks)), number + 1)
+    edges = edges.withColumn("strip_token", token).repartition(blocks, "strip_token").sortWithinPartitions(*plan.order, "src", "dst")
     if not keep:
-        return Blocks(cube.vertices, edges, p, q, r, axis)
-    with planned_as_written(edges.sparkSession):
+        return Blocks(cube.vertices, edges, p, q, r, axis, unit)
+    with planned_as_written(spark):
         kept = reliable(edges)
-    return Blocks(reliable(cube.vertices), kept, p, q, r, axis)
+    return Blocks(reliable(cube.vertices), kept, p, q, r, axis, unit)
+
+
+def partition_cubes(cube: GraphCube, reads: str, **cuts) -> dict[str, Blocks]:
+    """The cubes a program reads: "in" (strips of destinations), "out" (strips of sources), or "both"."""
+    axes = {"in": ("dst",), "out": ("src",), "both": ("dst", "src")}[reads]
+    return {axis: partition_graph(cube, axis=axis, **cuts) for axis in axes}
 
 
 def block_sizes(edges: DataFrame) -> DataFrame:

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 #: With fewer rows than this the percentile sketch is exact.
 ACCURACY = 1_000_000
 HISTOGRAM_BINS = 2048
+#: Cuts that are compared one by one.
+SHORT = 48
 
 
 def boundaries(df: DataFrame, column: str, parts: int) -> list:
@@ -23,7 +25,12 @@ def boundaries(df: DataFrame, column: str, parts: int) -> list:
 
 
 def above(value: Column, cuts: Sequence) -> Column:
-    """How many cuts lie below the value: its part, runs closed at their upper end."""
+    """How many cuts lie below the value: its part, runs closed at their upper end. Many cuts are searched by halving, so the expression stays short."""
+    if len(cuts) > SHORT:
+        held, n = F.lit(list(cuts)), len(cuts)
+        steps = F.lit([1 << k for k in range(n.bit_length() - 1, -1, -1)])
+        halve = lambda at, s: F.when((at + s <= n) & (F.element_at(held, F.least(at + s, F.lit(n))) < value), at + s).otherwise(at)
+        return F.when(value.isNotNull(), F.aggregate(steps, F.lit(0), halve))
     out = F.lit(0)
     for c in cuts:
         out = out + (value > F.lit(c)).cast("int")

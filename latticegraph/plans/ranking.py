@@ -11,6 +11,7 @@ from latticegraph.graphs import SQL, graph
 from latticegraph.partition.cuts import partition_graph
 from latticegraph.plans.catalog import query
 from latticegraph.plans.model import shares_sql
+from latticegraph.runtime.program import VertexProgram, commit_report, run
 from latticegraph.tables import load
 
 ITERS = 5
@@ -62,10 +63,51 @@ def pagerank_ordered_g8(spark, d):
 def pagerank_push_g1(spark, d):
     """The out-cube: strips over sources, messages pushed along out-edges."""
     b = partition_graph(cube_of(spark, d, "g1"), 2, 3, 2, axis="src")
-    from latticegraph.partition.cuts import Blocks
+    return rank.rounded(run(b, rank.rank_program(), ITERS, direction="push").withColumnRenamed("x", "rank"), "rank")
 
-    pushed = Blocks(b.vertices, b.edges.withColumn("strip_token", F.lit(0)), b.p, b.q, b.r, "dst")
-    return rank.rounded(rank.pagerank(pushed, ITERS), "rank")
+
+def _unit_query(unit: str):
+    @query(f"pagerank_{unit}_tasks_g1", chain_sql(shares_sql("g1", False)))
+    def ranked(spark, d):
+        b = partition_graph(cube_of(spark, d, "g1"), 2, 2, 2, unit=unit)
+        return rank.rounded(rank.pagerank(b, ITERS), "rank")
+
+
+for _unit in ("slice", "dice"):
+    _unit_query(_unit)
+
+
+@query("pagerank_indexed_border_g1", chain_sql(shares_sql("g1", False)))
+def pagerank_indexed_border_g1(spark, d):
+    """States sent by the vertex index, a second fold for border vertices only, messages held against in-degrees, states in memory."""
+    b = partition_graph(cube_of(spark, d, "g1"), 2, 2, 2, unit="dice")
+    return rank.rounded(run(b, rank.rank_program(), ITERS, by_index=True, state_store="memory", checked=True).withColumnRenamed("x", "rank"), "rank")
+
+
+@query("pagerank_no_index_g1", chain_sql(shares_sql("g1", False)))
+def pagerank_no_index_g1(spark, d):
+    """The ablation without the vertex index: edges move to the states."""
+    b = partition_graph(cube_of(spark, d, "g1"), 2, 2, 2)
+    return rank.rounded(run(b, rank.rank_program(), ITERS, by_index="none").withColumnRenamed("x", "rank"), "rank")
+
+
+@query("message_count_fold_g1", f"with e as ({SQL['g1']}), v as (select src as id from e union select dst from e) select v.id, count(e.dst) as x from v left join e on e.dst = v.id group by 1")
+def message_count_fold_g1(spark, d):
+    b = partition_graph(cube_of(spark, d, "g1"), 2, 2, 2, unit="dice")
+    counted = VertexProgram(F.lit(1.0), lambda x: x, "count", lambda old, acc: F.coalesce(acc, F.lit(0)))
+    return run(b, counted, 1)
+
+
+@query("commit_report_g1", f"with e as ({SQL['g1']}) select cast(dst % 3 as integer) as strip_id, count(distinct src) as n_states from e group by 1")
+def commit_report_g1(spark, d):
+    b = partition_graph(cube_of(spark, d, "g1"), 1, 3, 1, how="hash", unit="strip")
+    strips = b.edges.select("strip_token", "strip_id").distinct()
+    return commit_report(b).join(strips, "strip_token").select("strip_id", "n_states")
+
+
+@query("border_blocks_g1", f"with e as ({SQL['g1']}) select dst as id from e group by 1 having count(distinct src % 3) > 1")
+def border_blocks_g1(spark, d):
+    return partition_graph(cube_of(spark, d, "g1"), 1, 1, 3, how="hash", unit="dice").border
 
 
 @query("pagerank_warm_start_g8", chain_sql(shares_sql("g8"), 6))

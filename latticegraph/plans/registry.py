@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from latticegraph.plans import catalog, model, ranking, relational, streams, workloads  # noqa: F401 - they fill the register
+from latticegraph.plans import block_programs, catalog, model, ranking, relational, streams, workloads  # noqa: F401 - they fill the register
 
 P, Q, R = 4, 3, 2
 
