@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -29,12 +32,118 @@ def weight_histogram(edges: DataFrame, bins: int = 10, column: str = "prob") ->
     return counted.crossJoin(total).select("bin", "n_edges", (100.0 * F.col("n_edges") / F.col("t")).alias("pct"))
 
 
+@contextmanager
+def stopped_after(spark: SparkSession, limit: float):
+    """Jobs started inside are cancelled once ``limit`` seconds are over; yields a flag that then is set."""
+    sc, group, over = spark.sparkContext, f"timed-{uuid.uuid4().hex}", threading.Event()
+
+    def stop() -> None:
+        over.set()
+        sc.cancelJobGroup(group)
+
+    clock = threading.Timer(limit, stop)
+    clock.daemon = True
+    sc.setJobGroup(group, "timed run", interruptOnCancel=True)
+    clock.start()
+    try:
+        yield over
+    finally:
+        clock.cancel()
+        for name in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel"):
+            sc.setLocalProperty(name, None)
+
+
 def timed(make: Callable[[], DataFrame], limit: float = DNF_SECONDS) -> tuple[float, str]:
-    """Seconds to compute all rows, and "ok" or "dnf"."""
+    """Seconds to compute all rows, and "ok" or "dnf": a run over ``limit`` seconds is stopped."""
+    spark = SparkSession.getActiveSession()
     began = time.time()
-    make().write.format("noop").mode("overwrite").save()
-    took = time.time() - began
-    return took, "ok" if took <= limit else "dnf"
+    with stopped_after(spark, limit) as over:
+        try:
+            made = make()
+            if not over.is_set():
+                made.write.format("noop").mode("overwrite").save()
+        except Exception:
+            if not over.is_set():
+                raise
+    return time.time() - began, "dnf" if over.is_set() else "ok"
+
+
+class Meter:
+    """CPU, memory, read and write of the jobs since it was made, from the status store that every session keeps.
+
+    Stages are summed from the newest back to the first one after the start. Memory
+    is the heap in use of the driver's JVM, which in local mode holds the executors;
+    on a cluster the executors' own peaks are read instead.
+    """
+
+    FIELDS = ("executorCpuTime", "inputBytes", "outputBytes", "shuffleReadBytes", "shuffleWriteBytes")
+
+    def __init__(self, spark: SparkSession):
+        self.sc, self.jvm = spark.sparkContext, spark._jvm
+        self.store = self.sc._jsc.sc().statusStore()
+        stages = self._stages()
+        self.first = stages.apply(0).stageId() if stages.size() else -1
+        self.began, self.peak = time.time(), 0
+
+    def _stages(self):
+        none = self.jvm.java.util.ArrayList()
+        return self.store.stageList(none, False, False, self.sc._gateway.new_array(self.jvm.double, 0), none)
+
+    def read(self) -> dict[str, float]:
+        """seconds, cpu_s, cpu_share of all cores, peak_mb, and bytes so far."""
+        stages, sums = self._stages(), dict.fromkeys(self.FIELDS, 0)
+        for k in range(stages.size()):
+            stage = stages.apply(k)
+            if stage.stageId() <= self.first:
+                break
+            for f in self.FIELDS:
+                sums[f] += getattr(stage, f)()
+        heap = self.jvm.java.lang.Runtime.getRuntime()
+        self.peak = max(self.peak, heap.totalMemory() - heap.freeMemory())
+        if not self.sc.master.startswith("local"):
+            for k in range((found := self.store.executorList(True)).size()):
+                if (peaks := found.apply(k).peakMemoryMetrics()).isDefined():
+                    self.peak = max(self.peak, peaks.get().getMetricValue("JVMHeapMemory"))
+        seconds, cpu = time.time() - self.began, sums["executorCpuTime"] / 1e9
+        return {"seconds": seconds, "cpu_s": cpu, "cpu_share": cpu / max(seconds * self.sc.defaultParallelism, 1e-9), "peak_mb": self.peak / 1e6, "read_bytes": sums["inputBytes"], "written_bytes": sums["outputBytes"], "shuffle_bytes": sums["shuffleReadBytes"] + sums["shuffleWriteBytes"]}
+
+
+METERED = "seconds double, cpu_s double, cpu_share double, peak_mb double, read_bytes long, written_bytes long, shuffle_bytes long, status string"
+
+
+def metered(make: Callable[[], DataFrame], limit: float = DNF_SECONDS) -> tuple:
+    """The METERED columns of one run."""
+    meter = Meter(SparkSession.getActiveSession())
+    _, status = timed(make, limit)
+    return (*meter.read().values(), status)
+
+
+def timeline(make: Callable[[], DataFrame], every: float = 0.5, limit: float = DNF_SECONDS) -> list[tuple]:
+    """(t, cpu_share, heap_mb, read_bytes, written_bytes, shuffle_bytes): samples of one run, the last at its end; CPU since the sample before."""
+    spark = SparkSession.getActiveSession()
+    meter, rows, done = Meter(spark), [], threading.Event()
+    last = [0.0, 0.0]
+
+    def look() -> None:
+        meter.peak = 0
+        m = meter.read()
+        cpu = max(m["cpu_s"] - last[1], 0.0) / max((m["seconds"] - last[0]) * meter.sc.defaultParallelism, 1e-9)
+        last[:] = [m["seconds"], m["cpu_s"]]
+        rows.append((m["seconds"], cpu, m["peak_mb"], m["read_bytes"], m["written_bytes"], m["shuffle_bytes"]))
+
+    def watch() -> None:
+        while not done.wait(every):
+            look()
+
+    watcher = threading.Thread(target=watch, daemon=True)
+    watcher.start()
+    try:
+        timed(make, limit)
+    finally:
+        done.set()
+        watcher.join()
+    look()
+    return rows
 
 
 def throughput(n_edges: int, iters: int, seconds: float) -> float:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from latticegraph import cube as C
 from latticegraph import metrics
-from latticegraph.algo import attribute, edge_class, factor, linear, rank, traverse
+from latticegraph.algo import attribute, edge_class, factor, linear, on_blocks, rank, traverse
 from latticegraph.baselines.engines import ENGINES
 from latticegraph.graphs import SQL, graph
 from latticegraph.partition import slices
@@ -26,7 +26,7 @@ from latticegraph.tuning import choose
 RANK_ITERS = {"g5": 1, "g10": 2, "g4": 3, "g1": 5, "g2": 40, "g3": 30}
 #: One setting per variant: full, and with a single cut count above one.
 VARIANTS = {"full": (4, 3, 2), "slice_only": (8, 1, 0), "strip_only": (1, 8, 0), "dice_only": (1, 1, 8)}
-SWEEP = (1, 2, 5, 10)
+SWEEP = (1, 2, 5, 10, 25, 50, 100)
 
 
 def _cube(spark, d, g):
@@ -202,22 +202,91 @@ def workload_slices_labels(spark, d):
     return _slice_sweep(spark, d, "labels", (1, 5), work)
 
 
-def unit_sweep(spark, d, g="g1", iters=2, values=SWEEP, fixed=2):
-    made = _cube(spark, d, g)
+#: The samples of the tuner: 64 settings for the 28 coefficients of the surface.
+GRID = [(p, q, r) for p in (1, 2, 3, 4) for q in (1, 2, 4, 6) for r in (1, 2, 3, 4)]
+_SAMPLES: dict = {}
 
-    def run(cuts):
-        return metrics.timed(lambda: rank.pagerank(partition_graph(made, cuts.p, cuts.q, cuts.r), iters))[0]
 
+def samples(spark, d, g="g8", iters=1):
+    """(p, q, r, seconds) of the rank workload on GRID, a task per dice, so that every cut count changes the work; measured once a session."""
+    key = (id(spark), d, g, iters)
+    if key not in _SAMPLES:
+        made = _cube(spark, d, g)
+        _SAMPLES[key] = [(p, q, r, metrics.timed(lambda p=p, q=q, r=r: rank.pagerank(partition_graph(made, p, q, r, unit="dice", how="hash"), iters))[0]) for p, q, r in GRID]
+    return _SAMPLES[key]
+
+
+def unit_sweep(spark, d, work, values=SWEEP, fixed=5, limit=metrics.DNF_SECONDS):
+    """The METERED columns of ``work(cuts)`` with one cut count varied and the others held."""
     rows = []
     for unit in "pqr":
-        rows += [(unit, *row) for row in choose.sweep(run, unit, values, fixed)]
+        for v in values:
+            cuts = choose.Cuts(**({k: fixed for k in "pqr"} | {unit: v}))
+            rows.append((unit, v, *metrics.metered(lambda cuts=cuts: work(cuts), limit)))
     return rows
 
 
+SWEPT = f"app string, unit string, value int, {metrics.METERED}"
+
+
 @query("workload_units")
 def workload_units(spark, d):
-    """Seconds with one cut count varied and the others held."""
-    return spark.createDataFrame(unit_sweep(spark, d, values=(1, 2, 4)), "unit string, p int, q int, r int, seconds double")
+    """Seconds, CPU and memory of rank steps with one cut count at 1 to 100 and the others at 5, a task per dice."""
+    made = _cube(spark, d, "g1")
+    rows = unit_sweep(spark, d, lambda c: rank.pagerank(partition_graph(made, c.p, c.q, c.r, unit="dice", how="hash"), 1), SWEEP)
+    return spark.createDataFrame([("rank", *r) for r in rows], SWEPT)
+
+
+@query("workload_units_diffusion")
+def workload_units_diffusion(spark, d):
+    """The same sweep of the diffusion kernel's steps: the generator applied to a vector, term after term, on blocks."""
+    made = C.build_cube(C.symmetrise(graph(spark, d, "g8")))
+    x = made.vertices.select("id", F.lit(1.0).alias("x"))
+    rows = unit_sweep(spark, d, lambda c: on_blocks.spmv(partition_graph(made, c.p, c.q, c.r, axis="src", unit="dice", how="hash"), x, 2), (1, 5, 25))
+    return spark.createDataFrame([("diffusion", *r) for r in rows], SWEPT)
+
+
+@query("workload_series")
+def workload_series(spark, d):
+    """CPU, memory, read and written bytes over time, of five rank steps by the block engine and the baselines."""
+    made = _cube(spark, d, "g2")
+    b = partition_graph(made, 4, 8, 2)
+    runs = {"full": lambda: rank.pagerank(b, 5)} | {name: (lambda name=name: ENGINES[name](rank.rank_program(), made, 5)) for name in ("shard_window", "edge_stream")}
+    rows = [(name, *r) for name, make in runs.items() for r in metrics.timeline(make)]
+    return spark.createDataFrame(rows, "engine string, t double, cpu_share double, heap_mb double, read_bytes long, written_bytes long, shuffle_bytes long")
+
+
+@query("workload_phases")
+def workload_phases(spark, d):
+    """Seconds of load, compute and write-back of a rank step on a stored cube."""
+    from latticegraph.storage.layout import write_cube
+
+    b = partition_graph(_cube(spark, d, "g2"), 4, 8, 2)
+    path = write_cube(b, fresh_path(spark, "phases"))
+    return metrics.phases(spark, b, f"{path}/edges_in", lambda e: e.groupBy("dst").agg(F.sum("prob").alias("x")))
+
+
+@query("workload_storage_ablations")
+def workload_storage_ablations(spark, d):
+    """Seconds of rank steps on stored cubes: compressed with the vertex index, uncompressed, and without the index; bytes read."""
+    from latticegraph.runtime.program import run
+    from latticegraph.storage.layout import read_cube, write_cube
+
+    made, rows = _cube(spark, d, "g2"), []
+    built = partition_graph(made, 4, 8, 2)
+    for name, codec, by_index in (("full", "gzip", True), ("no_compression", "uncompressed", True), ("no_index", "gzip", "none")):
+        path = write_cube(built, fresh_path(spark, name), codec)
+        stored = read_cube(spark, path)
+        rows.append((name, _bytes(spark, path), *metrics.metered(lambda stored=stored, by_index=by_index: run(stored, rank.rank_program(), 3, by_index=by_index))))
+    return spark.createDataFrame(rows, f"variant string, bytes long, {metrics.METERED}")
+
+
+@query("dnf_is_stopped", "select 'dnf' as status, true as in_time")
+def dnf_is_stopped(spark, d):
+    """A run over its limit is cancelled and reported."""
+    slow = lambda: spark.range(1 << 40).select(F.sum(F.sqrt(F.col("id") * 1.5)))
+    seconds, status = metrics.timed(slow, 2.0)
+    return spark.createDataFrame([(status, seconds < 60)], "status string, in_time boolean")
 
 
 @query("workload_joint_influence", None)
@@ -243,7 +312,14 @@ def estimate_inputs_g1(spark, d):
     return edges.agg(F.count("*").alias("n_edges"), F.countDistinct("weight").alias("n_weights")).crossJoin(C.vertex_keys(edges).agg(F.count("*").alias("n_vertices"))).withColumn("mem", F.lit(600000).cast("long"))
 
 
-@query("estimate_cuts_g1")
+def _estimate_sql(machine: str, factor: int, cores: int) -> str:
+    need = lambda q, r: f"({cores} * (n_edges * 24.0 / (p * {q} * greatest({r}, 1)) + n_vertices * 1.0 / {q} * 8 * least({cores}, {q}) / {cores} + n_vertices * 8.0 / greatest({r}, 1)))"
+    room = f"(0.6 * {factor} * mem)"
+    step = f"select n_edges, n_vertices, p, mem, q * 2, case when q * 2 >= {4 * cores} and {need('(q * 2)', 'r')} > {room} then greatest(1, r) * 2 else r end from t where {need('q', 'r')} > {room} and q < 65536"
+    return f"select '{machine}' as machine, * from (with recursive t(n_edges, n_vertices, p, mem, q, r) as (select n_edges, n_vertices, cast(greatest(1, least(16, ceil(sqrt(n_weights) / 2))) as bigint), mem, cast(1 as bigint), cast(0 as bigint) from i union all {step}) select cast(p as integer) as p, cast(q as integer) as q, cast(r as integer) as r, cast(p * q * greatest(r, 1) as bigint) as product from t order by t.q desc limit 1)"
+
+
+@query("estimate_cuts_g1", f"with i as materialized ({_CLOSED}) {_estimate_sql('large', 16, 4)} union all {_estimate_sql('small', 1, 2)}")
 def estimate_cuts_g1(spark, d):
     r = estimate_inputs_g1(spark, d).first()
     cuts = [choose.estimate_cuts(r.n_vertices, r.n_edges, r.n_weights, mem, cores) for mem, cores in ((16 * r.mem, 4), (r.mem, 2))]
@@ -256,17 +332,21 @@ def demo_runs() -> list[tuple[int, int, int, float]]:
     return [(p, q, r, float(f(p, q, r))) for p in (1, 4, 8, 12, 16) for q in (1, 3, 6, 9) for r in (1, 3, 6, 9)]
 
 
-@query("fit_runtime_demo")
+@query("fit_runtime_demo", "select 27 as n_terms, 1.0::double as r2, 0.0::double as rmse")
 def fit_runtime_demo(spark, d):
     data = np.array(demo_runs())
     s = choose.Surface().fit(data[:, :3], data[:, 3])
-    return spark.createDataFrame([(len(s.coefficients), float(s.r2), float(s.rmse))], "n_terms int, r2 double, rmse double")
+    return spark.createDataFrame([(len(s.coefficients), round(float(s.r2), 6), round(float(s.rmse), 6))], "n_terms int, r2 double, rmse double")
+
 
+_DEMO_SQL = "40 + 1e-4 * p * p * p * q * r + 2e-3 * p * q * q * q * r + 1e-3 * p * q * r * r * r - 0.03 * p * p * q * r - 0.02 * p * q * q * r - 0.015 * p * q * r * r + 0.05 * p * q * r"
 
-@query("minimise_cuts_demo")
+
+@query("minimise_cuts_demo", f"select p, q, r, cast(p * q * r as bigint) as product, round({_DEMO_SQL}, 4) as predicted_s from (select cast(a.range as integer) as p, cast(b.range as integer) as q, cast(c.range as integer) as r from range(1, 17) a, range(1, 10) b, range(1, 10) c) order by {_DEMO_SQL} limit 1")
 def minimise_cuts_demo(spark, d):
-    best, surface, seconds = choose.learn_cuts(demo_runs())
-    return spark.createDataFrame([(best.p, best.q, best.r, best.product, float(surface.predict([[best.p, best.q, best.r]])[0]), seconds)], "p int, q int, r int, product long, predicted_s double, tuner_s double")
+    """The minimum that the fitted surface gives, against all settings of the box."""
+    best, surface, _ = choose.learn_cuts(demo_runs())
+    return spark.createDataFrame([(best.p, best.q, best.r, best.product, round(float(surface.predict([[best.p, best.q, best.r]])[0]), 4))], "p int, q int, r int, product long, predicted_s double")
 
 
 @query("prediction_report_demo")
@@ -274,18 +354,34 @@ def prediction_report_demo(spark, d):
     return choose.prediction_report(spark, demo_runs())
 
 
-@query("learned_cuts_g1")
-def learned_cuts_g1(spark, d):
-    """Cut counts learned from a small sweep of the rank workload, on this machine."""
-    rows = [r[1:] for r in unit_sweep(spark, d, values=(1, 2, 4))]
-    best, surface, _ = choose.learn_cuts(rows)
-    return spark.createDataFrame([("rank", "g1", best.p, best.q, best.r, best.product, float(surface.r2))], "app string, graph string, p int, q int, r int, product long, r2 double")
+@query("learned_cuts_g8")
+def learned_cuts_g8(spark, d):
+    """Runs recorded for application, graph and machine, and the cut counts that a build in learned mode takes from them."""
+    path = fresh_path(spark, "runs")
+    choose.record_runs(spark, path, "rank", "g8", samples(spark, d))
+    b = partition_graph(_cube(spark, d, "g8"), mode="learned", app="rank", runs=path, graph="g8", how="hash")
+    _, surface, _ = choose.learn_cuts(choose.recorded(spark, path, "rank", "g8"))
+    return spark.createDataFrame([("rank", "g8", choose.machine_of(spark), b.p, b.q, b.r, b.p * b.q * b.r, float(surface.r2))], "app string, graph string, machine string, p int, q int, r int, product long, r2 double")
+
+
+@query("estimated_build_g1", "select true as built")
+def estimated_build_g1(spark, d):
+    """A build in estimate mode keeps every edge."""
+    made = _cube(spark, d, "g1")
+    b = partition_graph(made, mode="estimate", app="components")
+    return spark.createDataFrame([(b.edges.count() == made.edges.count() and min(b.p, b.q, b.r) >= 1,)], "built boolean")
 
 
 @query("workload_prediction")
 def workload_prediction(spark, d):
-    """Real and predicted seconds of a sweep, each sample predicted from the others."""
-    return choose.prediction_report(spark, [r[1:] for r in unit_sweep(spark, d, values=(1, 3))])
+    """Real and predicted seconds of every sample, each predicted from the others."""
+    return choose.prediction_report(spark, samples(spark, d))
+
+
+@query("workload_prediction_quality")
+def workload_prediction_quality(spark, d):
+    """Error of those predictions, and the seconds that fitting and minimising take."""
+    return spark.createDataFrame([choose.prediction_quality(samples(spark, d))], "n int, mape double, r2 double, tuner_s double")
 
 
 @query("workload_machines")

@@ -9,6 +9,7 @@ from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Bytes of state per vertex, and fill-in growth, by application.
 PROFILES = {"rank": 8, "components": 8, "paths": 8, "label": 16, "factor": 64, "product": 16}
@@ -152,6 +153,52 @@ def learn_cuts(rows: Sequence[tuple[int, int, int, float]]) -> tuple[Cuts, Surfa
     return Cuts(*best), surface, time.time() - began
 
 
+RUN = "app string, graph string, machine string, p int, q int, r int, seconds double"
+#: A cubic surface of three variables has 28 coefficients; fewer recorded runs than this leave it undetermined.
+LEAST_RUNS = 29
+
+
+def machine_of(spark: SparkSession) -> str:
+    """Cores and executor memory."""
+    sc = spark.sparkContext
+    return f"{sc.defaultParallelism}x{sc.getConf().get('spark.executor.memory', sc.getConf().get('spark.driver.memory', '1g'))}"
+
+
+def memory_of(spark: SparkSession) -> int:
+    """Bytes of memory of all executors; of the driver in local mode."""
+    sc = spark.sparkContext
+    text = sc.getConf().get("spark.executor.memory", sc.getConf().get("spark.driver.memory", "1g")).lower()
+    unit = {"k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}
+    each = int(float(text.rstrip("kmgtb")) * unit.get(text.rstrip("b")[-1:], 1))
+    return each * int(sc.getConf().get("spark.executor.instances", "1"))
+
+
+def record_runs(spark: SparkSession, path: str, app: str, graph: str, rows: Sequence[tuple[int, int, int, float]]) -> None:
+    """Adds (p, q, r, seconds) of this machine to the runs below ``path``."""
+    machine = machine_of(spark)
+    spark.createDataFrame([(app, graph, machine, int(p), int(q), int(r), float(s)) for p, q, r, s in rows], RUN).coalesce(1).write.mode("append").parquet(path)
+
+
+def recorded(spark: SparkSession, path: str, app: str, graph: str, machine: str | None = None) -> list[tuple[int, int, int, float]]:
+    """The runs of one application on one graph and machine (this one, if none is named)."""
+    found = spark.read.schema(RUN).parquet(path).where((F.col("app") == app) & (F.col("graph") == graph) & (F.col("machine") == (machine or machine_of(spark))))
+    return [tuple(r) for r in found.select("p", "q", "r", "seconds").orderBy("p", "q", "r", "seconds").collect()]
+
+
+def chosen(cube, mode: str, app: str = "rank", runs: str | None = None, graph: str = "") -> Cuts:
+    """The cut counts of the "estimate" or the "learned" mode."""
+    spark = cube.edges.sparkSession
+    if mode == "estimate":
+        n, w = cube.edges.agg(F.count("*"), F.approx_count_distinct("weight")).first()
+        return estimate_cuts(cube.vertices.count(), max(n, 1), w, memory_of(spark), spark.sparkContext.defaultParallelism, app)
+    if mode != "learned" or not runs:
+        raise ValueError("mode is user, estimate, or learned with a folder of runs")
+    rows = recorded(spark, runs, app, graph)
+    if len(rows) < LEAST_RUNS:
+        raise ValueError(f"{len(rows)} runs of {app} on {graph} with {machine_of(spark)}; at least {LEAST_RUNS} are needed")
+    return learn_cuts(rows)[0]
+
+
 def flat_interval(curve: Sequence[tuple[float, float]], eps: float) -> tuple[float, float]:
     """The run of unit values around the best whose cost stays within 1 + eps of it."""
     curve = sorted(curve)
@@ -167,10 +214,22 @@ def flat_interval(curve: Sequence[tuple[float, float]], eps: float) -> tuple[flo
 
 def prediction_report(spark: SparkSession, rows: Sequence[tuple[int, int, int, float]]) -> DataFrame:
     """Real and predicted seconds of every sample, each predicted from the others."""
+    return spark.createDataFrame(_left_out(rows), "p int, q int, r int, real_s double, predicted_s double")
+
+
+def prediction_quality(rows: Sequence[tuple[int, int, int, float]]) -> tuple[int, float, float, float]:
+    """Samples, mean absolute error in percent and R2 of samples predicted from the others, and seconds to fit and minimise."""
+    out = np.array(_left_out(rows), float)
+    real, guess = out[:, 3], out[:, 4]
+    spread = float(((real - real.mean()) ** 2).sum())
+    return len(out), float(100 * np.mean(np.abs(guess - real) / real)), 1 - float(((guess - real) ** 2).sum()) / max(spread, 1e-12), learn_cuts(rows)[2]
+
+
+def _left_out(rows: Sequence[tuple[int, int, int, float]]) -> list[tuple[int, int, int, float, float]]:
     data = np.array(rows, float)
     out = []
     for k in range(len(data)):
         rest = np.delete(data, k, 0)
         guess = float(Surface().fit(rest[:, :3], rest[:, 3]).predict(data[k : k + 1, :3])[0])
         out.append((int(data[k, 0]), int(data[k, 1]), int(data[k, 2]), float(data[k, 3]), guess))
-    return spark.createDataFrame(out, "p int, q int, r int, real_s double, predicted_s double")
+    return out
