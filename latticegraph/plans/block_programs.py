@@ -96,3 +96,57 @@ def block_tasks_g1(spark, d):
         tasks, most = per.agg(F.count("*").cast("int"), F.max("n").cast("int")).first()
         rows.append((unit, tasks, most))
     return spark.createDataFrame(rows, "unit string, tasks int, most_blocks int")
+
+
+# stored cubes
+
+
+def _stored(spark, d, cache_index=False):
+    from latticegraph.session import fresh_path
+    from latticegraph.storage.layout import StoredCube, write_cube
+
+    b = partition_graph(cube_of(spark, d, "g1"), 1, 3, 2, how="hash", unit="strip")
+    return StoredCube(spark, write_cube(b, fresh_path(spark, "stored")), cache_index)
+
+
+_TOUCHED = f"with e as ({SQL['g1']}) select src, dst, weight from e where src in (1, 7, 22) or dst in (1, 7, 22)"
+
+
+def _lookup(name: str, cache_index: bool):
+    @query(name, _TOUCHED)
+    def run(spark, d):
+        return _stored(spark, d, cache_index).edges_of(spark.createDataFrame([(1,), (7,), (22,)], "id long")).select("src", "dst", "weight")
+
+
+_lookup("edges_of_stored_g1", False)
+_lookup("edges_of_cached_index_g1", True)
+
+
+@query("dice_index_stored_g1", f"with e as ({SQL['g1']}) select 0 as slice_id, cast(dst % 3 as integer) as strip_id, cast(src % 2 as integer) as dice_id, count(*) as n_edges, true as on_disk from e group by 2, 3")
+def dice_index_stored_g1(spark, d):
+    found = _stored(spark, d).dice_index()
+    return found.groupBy("slice_id", "strip_id", "dice_id").agg(F.sum("n_edges").alias("n_edges"), F.bool_and((F.col("n_bytes") > 0) & (F.length("path") > 0)).alias("on_disk"))
+
+
+@query("one_load_per_block_g1", "select 6::bigint as blocks, true as once")
+def one_load_per_block_g1(spark, d):
+    files, blocks = _stored(spark, d).loads()
+    return spark.createDataFrame([(blocks, files <= blocks)], "blocks long, once boolean")
+
+
+def _stored_rank_sql():
+    from latticegraph.plans.model import shares_sql
+    from latticegraph.plans.ranking import chain_sql
+
+    return chain_sql(shares_sql("g1", False), 3)
+
+
+@query("pagerank_stored_g1", _stored_rank_sql())
+def pagerank_stored_g1(spark, d):
+    """Rank steps on a compressed cube that is read back and dealt to its tasks once."""
+    from latticegraph.algo import rank
+    from latticegraph.session import fresh_path
+    from latticegraph.storage.layout import read_cube, write_cube
+
+    path = write_cube(partition_graph(cube_of(spark, d, "g1"), 2, 2, 2, unit="slice"), fresh_path(spark, "stored"))
+    return rank.rounded(rank.pagerank(read_cube(spark, path, keep=True), 3), "rank")
