@@ -7,6 +7,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -16,6 +18,8 @@ from latticegraph.tables import load
 OFFSET = 1_000_000
 LINE_LENGTH = 20
 COSINE = 0.3
+#: Vectors of a block when pairs are looked for.
+PAIR_BLOCK = 2048
 
 
 def _edges(df: DataFrame, src, dst, label=None, weight=None) -> DataFrame:
@@ -60,12 +64,27 @@ def page_links(spark: SparkSession, d: str) -> DataFrame:
 
 
 def embedding_neighbours(spark: SparkSession, d: str, least: float = COSINE) -> DataFrame:
-    """Pairs of cosine at least ``least``, in both directions. All pairs: for the small table only."""
+    """Pairs of cosine at least ``least``, in both directions: vectors in blocks of about PAIR_BLOCK rows, one pair of blocks
+    a task, of which only the pairs that are near enough come out."""
     v = load(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    v = v.withColumn("n", F.sqrt(dot(F.col("v"), F.col("v"))))
-    a, b = v.toDF("i", "v", "n"), v.toDF("j", "w", "m")
-    pairs = a.join(F.broadcast(b), F.col("i") < F.col("j")).withColumn("c", dot(F.col("v"), F.col("w")) / (F.col("n") * F.col("m"))).where(F.col("c") >= least)
+    blocks = max(1, -(-v.count() // PAIR_BLOCK))
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
+    others = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda k: F.struct(F.least(own, k).alias("a"), F.greatest(own, k).alias("b")))
+    dealt = v.select("vec_id", "v", own.alias("own"), F.explode(others).alias("p")).select("vec_id", "v", "own", "p.a", "p.b")
+
+    def near(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values("vec_id")
+        ids, side = rows["vec_id"].to_numpy(), rows["own"].to_numpy()
+        x = np.array(rows["v"].tolist())
+        x = x / np.sqrt((x * x).sum(1))[:, None]
+        first, second = side == rows["a"].iloc[0], side == rows["b"].iloc[0]
+        cosine = x[first] @ x[second].T
+        r, c = np.nonzero(cosine >= least)
+        a, b = ids[first][r], ids[second][c]
+        keep = a < b if rows["a"].iloc[0] == rows["b"].iloc[0] else a != b
+        return pd.DataFrame({"i": np.minimum(a, b)[keep], "j": np.maximum(a, b)[keep], "c": cosine[r, c][keep]})
+
+    pairs = dealt.groupBy("a", "b").applyInPandas(near, "i long, j long, c double")
     one = pairs.select(F.col("i").alias("src"), F.col("j").alias("dst"), F.lit(None).cast("string").alias("label"), F.col("c").alias("weight"))
     return one.union(one.select(F.col("dst"), F.col("src"), "label", "weight"))
 
@@ -86,8 +105,8 @@ def nation_trade(spark: SparkSession, d: str) -> DataFrame:
     lines = load(spark, d, "lineitem").select("l_orderkey", "l_suppkey")
     joined = (
         lines.join(load(spark, d, "orders").select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey"))
-        .join(F.broadcast(load(spark, d, "customer").select("c_custkey", "c_nationkey")), F.col("o_custkey") == F.col("c_custkey"))
-        .join(F.broadcast(load(spark, d, "supplier").select("s_suppkey", "s_nationkey")), F.col("l_suppkey") == F.col("s_suppkey"))
+        .join(load(spark, d, "customer").select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
+        .join(load(spark, d, "supplier").select("s_suppkey", "s_nationkey"), F.col("l_suppkey") == F.col("s_suppkey"))
     )
     return _edges(joined, F.col("c_nationkey").cast("long"), F.col("s_nationkey").cast("long"))
 

@@ -7,6 +7,7 @@ their shape instead.
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 
 import numpy as np
 from pyspark.sql import functions as F
@@ -19,6 +20,7 @@ from latticegraph.graphs import SQL, graph
 from latticegraph.partition import slices
 from latticegraph.partition.cuts import partition_graph
 from latticegraph.plans.catalog import query
+from latticegraph.runtime.program import run
 from latticegraph.session import fresh_path, reliable
 from latticegraph.tuning import choose
 
@@ -44,17 +46,18 @@ def _measure(name, g, n_edges, iters, make):
 RESULT = "engine string, graph string, iters int, n_edges long, seconds double, edges_per_s double, status string"
 
 
-def compare(spark, d, graphs: dict[str, int], variants=VARIANTS, engines=("plain_join", "vertex_adjacency", "edge_stream", "shard_window")):
-    """Seconds and edges per second of each variant and baseline, for rank steps."""
+def compare(spark, d, graphs: dict[str, int], variants=VARIANTS, engines=("plain_join", "vertex_adjacency", "edge_stream", "shard_window"), program=None, cube=_cube):
+    """Seconds and edges per second of each variant and baseline, for steps of a program (of ranks, if none is given)."""
+    program = program or rank.rank_program()
     rows = []
     for g, iters in graphs.items():
-        made = _cube(spark, d, g)
+        made = cube(spark, d, g)
         n = made.edges.count()
         for name, (p, q, r) in variants.items():
             b = partition_graph(made, p, q, r)
-            rows.append(_measure(name, g, n, iters, lambda b=b, iters=iters: rank.pagerank(b, iters)))
+            rows.append(_measure(name, g, n, iters, lambda b=b, iters=iters: run(b, program, iters)))
         for name in engines:
-            rows.append(_measure(name, g, n, iters, lambda name=name, iters=iters, made=made: ENGINES[name](rank.rank_program(), made, iters)))
+            rows.append(_measure(name, g, n, iters, lambda name=name, iters=iters, made=made: ENGINES[name](program, made, iters)))
     return spark.createDataFrame(rows, RESULT)
 
 
@@ -99,30 +102,69 @@ def workload_rank(spark, d):
     return compare(spark, d, RANK_ITERS)
 
 
+def _answers_sql() -> str:
+    from latticegraph.plans.model import shares_sql
+    from latticegraph.plans.ranking import chain_sql
+
+    one = lambda g, k: f"select '{g}' as graph, {k} as iters, * from (" + chain_sql(shares_sql(g, False), k, out="select (select count(*) from e) as n_edges, round(sum(x), 4) as total, round(max(x), 4) as largest from r{n}") + ")"
+    return " union all ".join(one(g, k) for g, k in RANK_ITERS.items())
+
+
+@query("workload_rank_answers", _answers_sql())
+def workload_rank_answers(spark, d):
+    """What the rank workload computes on its six graphs: edges, steps, sum and largest of the ranks."""
+    rows = []
+    for g, iters in RANK_ITERS.items():
+        made = _cube(spark, d, g)
+        total, largest = rank.pagerank(partition_graph(made, 2, 4, 2), iters).agg(F.round(F.sum("rank"), 4), F.round(F.max("rank"), 4)).first()
+        rows.append((g, iters, made.edges.count(), total, largest))
+    return spark.createDataFrame(rows, "graph string, iters int, n_edges long, total double, largest double")
+
+
 @query("workload_spmv")
 def workload_spmv(spark, d):
-    """Seconds of sparse products from the vector of ones and from that of out-degrees."""
+    """Seconds of one sparse product, rows being destinations, by every variant and baseline on the six graphs, from ones and from out-degrees."""
+    out = None
+    for name, x in (("ones", F.lit(1.0)), ("outdeg", F.col("outdeg").cast("double"))):
+        program = replace(on_blocks.product_program(transpose=True), init=x)
+        found = compare(spark, d, dict.fromkeys(RANK_ITERS, 1), VARIANTS if name == "ones" else {"full": VARIANTS["full"]}, program=program, engines=("plain_join", "vertex_adjacency", "edge_stream", "shard_window") if name == "ones" else ()).withColumn("vector", F.lit(name))
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+_SPMV_SQL = " union all ".join(f"select '{g}' as graph, * from (with e as materialized ({SQL[g]}), o as (select id, sum(o) as x from (select src as id, 1.0 as o from e union all select dst, 0.0 from e) group by 1), y as (select dst, sum(weight * x) as y from e join o on o.id = e.src group by 1) select count(*) as n_rows, round(sum(y), 4) as total, round(max(y), 4) as largest from y)" for g in RANK_ITERS)
+
+
+@query("workload_spmv_answers", _SPMV_SQL)
+def workload_spmv_answers(spark, d):
+    """What the product workload computes from out-degrees: rows with entries, their sum and the largest."""
     rows = []
-    for g, iters in RANK_ITERS.items():
+    for g in RANK_ITERS:
         made = _cube(spark, d, g)
-        n = made.edges.count()
-        m = linear.matrix_of(made.edges)
-        for name, value in (("full_ones", F.lit(1.0)), ("full_outdeg", F.col("outdeg").cast("double"))):
-            x = made.vertices.select("id", value.alias("x"))
-            rows.append(_measure(name, g, n, iters, lambda m=m, x=x, iters=iters: linear.spmv(m, x, iters)))
-    return spark.createDataFrame(rows, RESULT)
+        x = made.vertices.select("id", F.col("outdeg").cast("double").alias("x"))
+        y = on_blocks.spmv(partition_graph(made, 2, 4, 2), x)
+        rows.append((g, *y.agg(F.count("*"), F.round(F.sum("y"), 4), F.round(F.max("y"), 4)).first()))
+    return spark.createDataFrame(rows, "graph string, n_rows long, total double, largest double")
+
+
+def _both_ways(spark, d, g):
+    made = _cube(spark, d, g)
+    both = C.build_cube(C.symmetrise(made.edges.drop("prob")), weighted=False)
+    return C.GraphCube(reliable(both.vertices), reliable(both.edges))
 
 
 @query("workload_components")
 def workload_components(spark, d):
-    """Both component methods with their component counts."""
+    """Seconds of component steps by the block engine, an ablation and two baselines, and of whole runs by both table methods."""
+    program = replace(on_blocks.component_program(), halt=None)
+    found = compare(spark, d, {"g5": 3, "g12": 3, "g1": 3, "g10": 3}, {k: VARIANTS[k] for k in ("full", "strip_only")}, ("plain_join", "edge_stream"), program, _both_ways)
     rows = []
-    for g in ("g5", "g12"):
+    for g in ("g5", "g12", "g1"):
         edges = reliable(graph(spark, d, g))
         n = edges.count()
         for algo in ("label", "star"):
             rows.append(_measure(algo, g, n, 1, lambda edges=edges, algo=algo: traverse.components(edges, algo)))
-    return spark.createDataFrame(rows, RESULT)
+    return found.unionByName(spark.createDataFrame(rows, RESULT))
 
 
 @query("workload_matmul")
@@ -166,10 +208,10 @@ def workload_slices_rank(spark, d):
     n = made.edges.count()
 
     def work(p):
-        seconds, _ = metrics.timed(lambda: rank.pagerank(partition_graph(made, p, 2, 0), 2, level="slice"))
+        seconds, _ = metrics.timed(lambda: rank.pagerank(partition_graph(made, p, 2, 0, unit="slice"), 2))
         return float(seconds), metrics.throughput(n, 2, seconds)
 
-    return _slice_sweep(spark, d, "rank", (1, 4, 10), work)
+    return _slice_sweep(spark, d, "rank", (1, 2, 4, 7, 10, 13, 20), work)
 
 
 @query("workload_slices_factor")
@@ -269,7 +311,6 @@ def workload_phases(spark, d):
 @query("workload_storage_ablations")
 def workload_storage_ablations(spark, d):
     """Seconds of rank steps on stored cubes: compressed with the vertex index, uncompressed, and without the index; bytes read."""
-    from latticegraph.runtime.program import run
     from latticegraph.storage.layout import read_cube, write_cube
 
     made, rows = _cube(spark, d, "g2"), []

@@ -48,10 +48,13 @@ def sessions(events: DataFrame, gap: str = "6 hours") -> DataFrame:
     return events.withWatermark("ts", LATE).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
 
 
-def distinct_edges(events: DataFrame) -> DataFrame:
-    """The first event of every (user, topic) edge."""
+def distinct_edges(events: DataFrame, within: str | None = None) -> DataFrame:
+    """The first event of every (user, topic) edge. State holds a row for every edge there is; given ``within``, only for
+    those seen in that time before the watermark, and an edge that rests longer comes again."""
     keyed = events.withColumn("k", F.get_json_object("props", "$.k").cast("long"))
-    return keyed.select("user_id", "k").dropDuplicates(["user_id", "k"])
+    if within is None:
+        return keyed.select("user_id", "k").dropDuplicates(["user_id", "k"])
+    return keyed.withWatermark("ts", within).dropDuplicatesWithinWatermark(["user_id", "k"]).select("user_id", "k")
 
 
 def out_degrees(events: DataFrame) -> DataFrame:
@@ -60,7 +63,8 @@ def out_degrees(events: DataFrame) -> DataFrame:
 
 
 def with_static(events: DataFrame, table: DataFrame, on: str) -> DataFrame:
-    return events.join(F.broadcast(table), on)
+    """Events with the columns of a table; Spark broadcasts the table where it is small enough."""
+    return events.join(table, on)
 
 
 def click_to_purchase(events: DataFrame, first: str, then: str, within: str = "12 hours") -> DataFrame:
