@@ -11,7 +11,7 @@ time in the memory of a task.
 Defined results: a null or empty text has no words and no hits; a phrase table
 without rows or words leaves every document clean; repeated rows give one row
 each; items that repeat an id count once; a null item id counts as ''; texts of any
-length are read whole, one alone making a shard where it is longer than SHARD_WORDS;
+length are read whole, one alone making a shard where it is longer than SHARD_BYTES;
 further columns of the inputs, clashing names too, are ignored by ``contamination``
 and kept by ``remove``.
 """
@@ -21,16 +21,18 @@ from __future__ import annotations
 import os
 import re
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 WINDOW = 10
-SHARD_WORDS = 1 << 20
+SHARD_BYTES = 4 << 20
 SAMPLE_STEP = 16
 BLOCK_BYTES = 4 << 20
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -240,6 +242,13 @@ def _read(block: Broadcast) -> dict:
     return block.load_from_path(path) if path and os.path.exists(path) else block.value
 
 
+def _numbers(text: pa.BinaryScalar, vocabulary: dict[bytes, int]) -> np.ndarray:
+    """The symbols of a text's words; the words themselves are not kept."""
+    raw = text.as_py()
+    words = WORD.findall(raw.lower()) if raw else ()
+    return np.fromiter(map(vocabulary.get, words, repeat(OTHER)), np.int32, len(words))
+
+
 def _scanner(blocks: list[Broadcast], text_at: int):
     """A mapInArrow function that adds word counts, spans and items to each row; every shard is searched for block after block."""
 
@@ -247,25 +256,28 @@ def _scanner(blocks: list[Broadcast], text_at: int):
         only = blocks[0].value if len(blocks) == 1 else None
         for batch in batches:
             texts = batch.column(text_at).cast(pa.binary())
+            sizes = [n or 0 for n in pc.binary_length(texts).to_pylist()]
             start = 0
             while start < batch.num_rows:
-                shard, words, end = [], 0, start
-                while end < batch.num_rows and (end == start or words < SHARD_WORDS):
-                    text = texts[end].as_py()
-                    shard.append(WORD.findall(text.lower()) if text else [])
-                    words += len(shard[-1])
+                end, size = start, 0
+                while end < batch.num_rows and (end == start or size + sizes[end] <= SHARD_BYTES):
+                    size += sizes[end]
                     end += 1
-                spans: list[list] = [[] for _ in shard]
-                items: list[set[str]] = [set() for _ in shard]
-                for block in blocks:
+                spans: list[list] = [[] for _ in range(start, end)]
+                items: list[set[str]] = [set() for _ in spans]
+                counts = [0] * len(spans)
+                for n, block in enumerate(blocks):
                     payload = only or _read(block)
-                    get = payload["vocabulary"].get
-                    found = match_shard([np.fromiter((get(w, OTHER) for w in own), np.int64, len(own)) for own in shard], payload)
-                    for k, (s, i) in enumerate(zip(*found, strict=True)):
+                    ids = [_numbers(texts[k], payload["vocabulary"]) for k in range(start, end)]
+                    counts = [len(x) for x in ids] if not n else counts
+                    for k, (s, i) in enumerate(zip(*match_shard(ids, payload), strict=True)):
                         spans[k] = merged(spans[k] + s) if spans[k] and s else spans[k] or s
                         items[k] |= i
+                    del ids, payload
+                if not blocks:
+                    counts = [len(_numbers(texts[k], {})) for k in range(start, end)]
                 kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-                found = [pa.array([len(x) for x in shard], pa.int64()), pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
+                found = [pa.array(counts, pa.int64()), pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
                 columns = [*batch.slice(start, end - start).columns, *found]
                 yield pa.RecordBatch.from_arrays(columns, [f"c{k}" for k in range(len(columns))])
                 start = end
