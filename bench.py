@@ -21,7 +21,7 @@ from pyspark.sql import SparkSession  # noqa: E402
 from pyspark.sql import functions as F  # noqa: E402
 
 from latticegraph import cube as C  # noqa: E402
-from latticegraph.algo import linear, rank, traverse  # noqa: E402
+from latticegraph.algo import linear, on_blocks, rank, traverse  # noqa: E402
 from latticegraph.baselines.engines import ENGINES  # noqa: E402
 from latticegraph.graphs import graph  # noqa: E402
 from latticegraph.partition.cuts import partition_graph  # noqa: E402
@@ -72,12 +72,14 @@ def main() -> None:
     n1 = g1.edges.count()
     timed("rank_g1_5", lambda: drain(rank.pagerank(g1, 5)), n1, 5)
     made = C.GraphCube(g1.vertices, g1.edges.select("src", "dst", "label", "weight", "prob"))
-    for kind in ("plain_join", "vertex_adjacency", "edge_stream"):
+    for kind in ("plain_join", "vertex_adjacency", "shard_window", "edge_stream"):
         timed(f"{kind}_g1_5", lambda kind=kind: drain(ENGINES[kind](rank.rank_program(), made, 5)), n1, 5)
     m = reliable(linear.matrix_of(g2.edges))
     x = g2.vertices.select("id", F.lit(1.0).alias("x"))
     timed("spmv_g2", lambda: drain(linear.spmv(m, x)), n2)
     timed("components_g2", lambda: drain(traverse.components(g2.edges)), n2)
+    both = {"dst": g1, "src": timed("build_out_g1", lambda: partition_graph(made, 4, cpus, 2, axis="src"))}
+    timed("components_blocks_g1", lambda: drain(on_blocks.components(both)), n1)
     a = reliable(linear.matrix_of(graph(spark, sf_dir, "g8")))
     timed("matmul_g8", lambda: drain(linear.matmul(a, a)))
     timed("diffusion_g8", lambda: drain(linear.diffusion_kernel(linear.laplacian(C.symmetrise(graph(spark, sf_dir, "g8"))), 1e-5, 8)))
@@ -87,12 +89,9 @@ def main() -> None:
     big = g2.edges.select("src", "dst", "label", "weight", "prob", shift.alias("c")).select((F.col("src") + F.col("c") * 10_000_000).alias("src"), (F.col("dst") + F.col("c") * 10_000_000).alias("dst"), "label", "weight", "prob")
     ids = g2.vertices.select("id", "key", "indeg", "outdeg", shift.alias("c")).select((F.col("id") + F.col("c") * 10_000_000).alias("id"), "key", "indeg", "outdeg")
     full = timed("build_large", lambda: partition_graph(C.GraphCube(ids, big), 1, cpus, 1))
-    lean = full.edges.select("src", "dst", "prob", "strip_token").cache()
-    n = lean.count()
-    from dataclasses import replace
-
-    large = replace(full, edges=lean)
-    timed("rank_throughput", lambda: drain(rank.pagerank(large, 5)), n, 5)
+    n = full.edges.count()
+    timed("rank_throughput", lambda: drain(rank.pagerank(full, 5)), n, 5)
+    timed("spmv_blocks_large", lambda: drain(on_blocks.spmv(full, full.vertices.select("id", F.lit(1.0).alias("x")))), n)
     print(json.dumps({"metric": "headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "edges_per_s": rates, "edges_large": n, "sf": sf_dir.rsplit("sf", 1)[-1], "cpus": cpus}))
     spark.stop()
 

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from latticegraph.cube import GraphCube
 from latticegraph.partition import slices
-from latticegraph.session import planned_as_written, reliable, tune
+from latticegraph.session import bucketed, reliable, tune
 
 AXES = {"dst": "src", "src": "dst"}
 
@@ -105,23 +105,40 @@ class Blocks:
     unit: str = "strip"
     held: dict = field(default_factory=dict, compare=False, repr=False)
 
-    def _once(self, name: str, make) -> DataFrame:
+    @property
+    def tasks(self) -> int:
+        """Blocks of the unit."""
+        return {"strip": self.q, "slice": self.p * self.q, "dice": self.p * self.q * self.r}[self.unit]
+
+    def _once(self, name: str, by: str, make) -> DataFrame:
         key = (name, id(self.edges))
         if key not in self.held:
-            with planned_as_written(self.edges.sparkSession):
-                self.held[key] = reliable(make())
+            self.held[key] = bucketed(make(), by, self.tasks, ["id"])
         return self.held[key]
 
     @property
     def index(self) -> DataFrame:
         """(strip_token, id): every block in which a vertex is a far end."""
-        return self._once("far", lambda: self.edges.select("strip_token", F.col(AXES[self.axis]).alias("id")).distinct())
+        return self._once("far", "strip_token", lambda: self.edges.select("strip_token", F.col(AXES[self.axis]).alias("id")).distinct())
+
+    @property
+    def home(self) -> DataFrame:
+        """(strip_token, id): every vertex once, in the strip of its own edges, or, without any, in one told by its hash;
+        partitioned as the edges are, so new states are made where messages are folded. For blocks whose unit is the strip."""
+
+        def make() -> DataFrame:
+            own = self.edges.select("strip_token", F.col(self.axis).alias("id")).distinct()
+            rest = self.vertices.select("id").join(own.select("id"), "id", "left_anti")
+            token = F.element_at(F.lit(tokens(self.q)), F.pmod(F.xxhash64("id"), F.lit(self.q)).cast("int") + 1)
+            return own.unionByName(rest.select(token.alias("strip_token"), "id")).repartition(self.q, "strip_token")
+
+        return self._once("home", "strip_token", make)
 
     @property
     def border(self) -> DataFrame:
         """(id): vertices whose own edges lie in more than one block; only their partial results need a second fold."""
         own = lambda: self.edges.select("strip_token", F.col(self.axis).alias("id")).distinct().groupBy("id").agg(F.count("*").alias("n")).where("n > 1").select("id")
-        return self._once("border", own)
+        return self._once("border", "id", own)
 
 
 def partition_graph(cube: GraphCube, p: int = 1, q: int = 1, r: int = 1, axis: str = "dst", how: str = "range_edges", slicing: str = "quantile", keep: bool = True, unit: str = "auto", mode: str = "user", app: str = "rank", runs: str | None = None, graph: str = "") -> Blocks:
@@ -148,11 +165,12 @@ def partition_graph(cube: GraphCube, p: int = 1, q: int = 1, r: int = 1, axis: s
     edges = cut_dices(cut_strips(edges, q, axis, how), r, AXES[axis], how)
     number, blocks = {"strip": (F.col("strip_id"), q), "slice": (F.col("slice_id") * q + F.col("strip_id"), p * q), "dice": ((F.col("slice_id") * q + F.col("strip_id")) * r + F.col("dice_id"), p * q * r)}[unit]
     token = F.element_at(F.lit(tokens(blocks)), number + 1)
-    edges = edges.withColumn("strip_token", token).repartition(blocks, "strip_token").sortWithinPartitions(*plan.order, "src", "dst")
+    edges = edges.withColumn("strip_token", token).repartition(blocks, "strip_token")
     if not keep:
-        return Blocks(cube.vertices, edges, p, q, r, axis, unit)
-    with planned_as_written(spark):
-        kept = reliable(edges)
+        return Blocks(cube.vertices, edges.sortWithinPartitions(*plan.order, "src", "dst"), p, q, r, axis, unit)
+    counts = {"slice_id": p, "strip_id": q, "dice_id": r}
+    inside = [k for k in plan.order if counts[k] > 1 and k not in UNITS[unit]]  # what a task's blocks differ in
+    kept = bucketed(edges, "strip_token", blocks, [*inside, axis])
     return Blocks(reliable(cube.vertices), kept, p, q, r, axis, unit)
 
 

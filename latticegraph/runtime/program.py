@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from latticegraph.partition.cuts import AXES, Blocks
-from latticegraph.session import planned_as_written, reliable
+from latticegraph.session import bucketed, reliable
 
 LEVELS = {"block": ["strip_token"], "dice": ["slice_id", "strip_id", "dice_id"], "strip": ["slice_id", "strip_id"], "slice": ["slice_id"], "vertex": []}
 #: States of at most this many vertices (counted first) are broadcast whole; beyond it they are sent by the vertex index.
@@ -129,6 +129,12 @@ def folded_states(blocks: Blocks | dict[str, Blocks], state: DataFrame, program:
 
 def superstep(blocks: Blocks | dict[str, Blocks], state: DataFrame, program: VertexProgram, level: str = "direct", by_index: bool | str = False, ordered: bool = False, border: bool = False, checked: bool = False) -> DataFrame:
     """The next state (id, x). "direct" folds in one phase where the task is a strip, else per block and then across; the other levels fold in two phases."""
+    cubes = as_cubes(blocks)
+    if level == "direct" and len(cubes) == 1 and cubes[0].unit == "strip" and not (program.needs_old or checked or ordered):
+        # fold and new state in one stage: neither edges nor vertices leave their strip
+        messages = scatter(cubes[0], state, by_index).withColumn("m", program.message(F.col("x")))
+        folded = gather_direct(messages, cubes[0].axis, program.combine).hint("shuffle_hash")
+        return cubes[0].home.join(folded, ["strip_token", "id"], "left").select("id", program.apply(F.lit(None), F.col("acc")).alias("x"))
     folded = folded_states(blocks, state, program, level, by_index, ordered, border)
     if checked:
         folded = reliable(folded)
@@ -136,7 +142,7 @@ def superstep(blocks: Blocks | dict[str, Blocks], state: DataFrame, program: Ver
     if program.needs_old:
         return state.join(folded, "id", "left").select("id", program.apply(F.col("x"), F.col("acc")).alias("x"))
     # without the old value the plan holds the state once, so a chain of steps stays linear in size
-    return as_cubes(blocks)[0].vertices.select("id").join(folded, "id", "left").select("id", program.apply(F.lit(None), F.col("acc")).alias("x"))
+    return cubes[0].vertices.select("id").join(folded, "id", "left").select("id", program.apply(F.lit(None), F.col("acc")).alias("x"))
 
 
 def message_counts_hold(blocks: Blocks | dict[str, Blocks], folded: DataFrame) -> None:
@@ -210,8 +216,7 @@ def update_edges(blocks: Blocks | dict[str, Blocks], expr: Column) -> Blocks | d
     """A new version of the edges with weights rewritten, in every cube alike; every edge lies in one block of each cube, so no locks."""
     if isinstance(blocks, dict):
         return {axis: update_edges(b, expr) for axis, b in blocks.items()}
-    with planned_as_written(blocks.edges.sparkSession):
-        return replace(blocks, edges=reliable(blocks.edges.withColumn("weight", expr)))
+    return replace(blocks, edges=bucketed(blocks.edges.withColumn("weight", expr), "strip_token", blocks.tasks, ["slice_id", "strip_id", "dice_id", blocks.axis]))
 
 
 def choose_level(edges: DataFrame, cores: int, most: int = 4_000_000) -> str:

@@ -4,14 +4,12 @@ from __future__ import annotations
 
 import re
 import uuid
-from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 #: Lets a join on (strip, vertex) use edges that are partitioned by the strip alone, so edges never move.
 #: Lets the cube source take filters.
 PUSHDOWN = "spark.sql.python.filterPushdown.enabled"
-ADAPTIVE = "spark.sql.adaptive.enabled"
 COPARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
 
 
@@ -48,12 +46,12 @@ def reliable(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
-@contextmanager
-def planned_as_written(spark: SparkSession):
-    """Plans made inside keep their stated partitioning visible: an adaptive plan hides it from what is built on top."""
-    was = spark.conf.get(ADAPTIVE)
-    spark.conf.set(ADAPTIVE, "false")
-    try:
-        yield
-    finally:
-        spark.conf.set(ADAPTIVE, was)
+def bucketed(df: DataFrame, key: str, parts: int, order: list[str]) -> DataFrame:
+    """``df``, partitioned by ``key`` into ``parts``, as a bucketed Parquet table in the shared folder.
+
+    Spark knows the table's partitioning, reads only the columns it needs, and plans
+    of many steps do not copy it; lost executors read it again.
+    """
+    name = f"latticegraph_{uuid.uuid4().hex}"
+    df.write.bucketBy(parts, key).sortBy(*order).option("path", fresh_path(df.sparkSession, "bucketed")).saveAsTable(name)
+    return df.sparkSession.table(name)

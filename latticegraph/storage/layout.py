@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from latticegraph.partition.cuts import Blocks
-from latticegraph.session import planned_as_written, reliable
+from latticegraph.session import bucketed, reliable
 from latticegraph.storage import index
 
 CODECS = ("gzip", "zstd", "snappy", "uncompressed")
@@ -26,8 +26,7 @@ def write_cube(blocks: Blocks, path: str, codec: str = "gzip", unit: str = "dice
     index.partition_tag(blocks.edges).coalesce(1).write.parquet(f"{path}/partition_tag")
     index.vertex_index(blocks.edges).repartitionByRange("id").sortWithinPartitions("id").write.parquet(f"{path}/vertex_index")
     spark = blocks.edges.sparkSession
-    tasks = blocks.edges.rdd.getNumPartitions()
-    manifest = [(blocks.p, blocks.q, blocks.r, blocks.axis, codec, unit, blocks.unit, tasks)]
+    manifest = [(blocks.p, blocks.q, blocks.r, blocks.axis, codec, unit, blocks.unit, blocks.tasks)]
     spark.createDataFrame(manifest, "p int, q int, r int, axis string, codec string, unit string, task_unit string, tasks int").coalesce(1).write.parquet(f"{path}/manifest")
     return path
 
@@ -38,9 +37,7 @@ def read_cube(spark: SparkSession, path: str, keep: bool = False) -> Blocks:
     edges = spark.read.parquet(f"{path}/edges_{'in' if m.axis == 'dst' else 'out'}")
     vertices = spark.read.parquet(f"{path}/vertices")
     if keep:
-        placed = edges.repartition(m.tasks, "strip_token").sortWithinPartitions("strip_id", "slice_id", "dice_id", "src", "dst")
-        with planned_as_written(spark):
-            edges = reliable(placed)
+        edges = bucketed(edges.repartition(m.tasks, "strip_token"), "strip_token", m.tasks, ["strip_id", "slice_id", "dice_id", m.axis])
         vertices = reliable(vertices)
     return Blocks(vertices, edges, m.p, m.q, m.r, m.axis, m.task_unit)
 
