@@ -87,12 +87,12 @@ def access_plans(spark, d):
 
 @query("block_tasks_g1", "select * from (values ('strip', 2, 1), ('slice', 4, 1), ('dice', 8, 1)) t(unit, tasks, most_blocks)")
 def block_tasks_g1(spark, d):
-    """p, q and r change what is done: as many tasks as blocks of the unit, none with more than one."""
+    """p, q and r change what is done: as many hash partitions as blocks of the unit, none with more than one."""
     rows = []
     for unit in UNITS:
         b = partition_graph(cube_of(spark, d, "g1"), 2, 2, 2, unit=unit, how="hash")
         keys = {"strip": ["strip_id"], "slice": ["slice_id", "strip_id"], "dice": ["slice_id", "strip_id", "dice_id"]}[unit]
-        per = b.edges.select(F.spark_partition_id().alias("task"), *keys).distinct().groupBy("task").agg(F.count("*").alias("n"))
+        per = b.edges.select("strip_token", *keys).distinct().groupBy(F.pmod(F.hash("strip_token"), F.lit(b.tasks))).agg(F.count("*").alias("n"))
         tasks, most = per.agg(F.count("*").cast("int"), F.max("n").cast("int")).first()
         rows.append((unit, tasks, most))
     return spark.createDataFrame(rows, "unit string, tasks int, most_blocks int")
