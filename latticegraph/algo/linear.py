@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -117,12 +115,3 @@ def diffusion_apply(h: DataFrame, x: DataFrame, beta: float, terms: int = 20) ->
             term = reliable(term)
         total = total.union(term)
     return total.groupBy("id").agg(F.sum("x").alias("y"))
-
-
-def series_terms(beta: float, bound: float, tol: float) -> int:
-    """Terms after which the series of exp(beta H), with |H| at most ``bound``, is within ``tol``."""
-    x, k, size = beta * bound, 0, 1.0
-    while size > tol or k < x:
-        k += 1
-        size = math.exp(k * math.log(max(x, 1e-300)) - math.lgamma(k + 1))
-    return k

@@ -74,3 +74,12 @@ def rank_error(exact: DataFrame, other: DataFrame, k: int = 20, column: str = "r
     sums = both.agg(F.avg(gap).alias("l1_mean"), F.max(gap).alias("l_inf"))
     shared = top(exact, k, column).select("id").join(top(other, k, column).select("id"), "id").agg((F.count("*") / k).alias("top_overlap"))
     return sums.crossJoin(shared)
+
+
+def kendall(exact: DataFrame, other: DataFrame, k: int = 20, column: str = "rank", digits: int = 6) -> DataFrame:
+    """One row: Kendall's tau of both ranks over the exact top k (k rows meet k rows); values equal to ``digits`` count as ties."""
+    first = rounded(exact, column, digits=digits)
+    kept = top(first, k, column).select("id", F.col(column).alias("x")).join(rounded(other, column, digits=digits).select("id", F.col(column).alias("y")), "id")
+    kept = reliable(kept)
+    pairs = kept.join(F.broadcast(kept.toDF("j", "u", "v")), F.col("id") < F.col("j"))
+    return pairs.agg((F.sum(F.signum(F.col("x") - F.col("u")) * F.signum(F.col("y") - F.col("v"))) / F.count("*")).alias("tau"))

@@ -198,7 +198,7 @@ def multilabel_f1(found: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def partition_density(edges: DataFrame, found: DataFrame) -> DataFrame:
-    """One row: the share of edges inside clusters, and the mean entropy is left to ``attribute_entropy``."""
+    """One row: the share of edges inside clusters."""
     ends = edges.join(found.toDF("src", "a"), "src").join(found.toDF("dst", "b"), "dst")
     return ends.agg((F.sum(F.when(F.col("a") == F.col("b"), 1).otherwise(0)) / F.count("*")).alias("density"))
 

@@ -147,6 +147,35 @@ def rank_error_pruned_g1(spark, d):
     return rank.rounded(rank.rank_error(full, rank.pagerank_pruned(made, (0, 1), ITERS, q=2)), "l1_mean", "l_inf")
 
 
+_TAU = "with a as (" + chain_sql(shares_sql("g1", False)) + "), b as (" + chain_sql(shares_sql("g1", False), where="m.weight > 0 and m.weight <= 1") + "), t as (select a.id, a.rank as x, b.rank as y from a join b on a.id = b.id order by a.rank desc, a.id limit 20) select sum(sign(p.x - q.x) * sign(p.y - q.y)) / count(*) as tau from t p join t q on p.id < q.id"
+
+
+@query("rank_kendall_pruned_g1", _TAU)
+def rank_kendall_pruned_g1(spark, d):
+    made = cube_of(spark, d, "g1")
+    return rank.kendall(rank.pagerank(partition_graph(made, q=2), ITERS), rank.pagerank_pruned(made, (0, 1), ITERS, q=2))
+
+
+@query("cluster_density_g8", f"with e as ({SQL['g8']}) select sum(case when src % 3 = dst % 3 then 1 else 0 end) / count(*) as density from e")
+def cluster_density_g8(spark, d):
+    """The share of edges inside clusters, for nations in three groups."""
+    from latticegraph.metrics import partition_density
+
+    found = load(spark, d, "nation").select(F.col("n_nationkey").cast("long").alias("id"), (F.col("n_nationkey") % 3).alias("cluster"))
+    return partition_density(graph(spark, d, "g8"), found)
+
+
+@query("cluster_entropy_nations", "with c as (select n_nationkey % 3 as cluster, n_regionkey as v, count(*) as n from nation group by all), t as (select cluster, sum(n) as t from c group by 1), h as (select c.cluster, max(t) as t, -sum(n / t * log2(n / t)) as h from c join t on c.cluster = t.cluster group by 1) select round(sum(t * h) / sum(t), 9) as entropy from h")
+def cluster_entropy_nations(spark, d):
+    """The entropy of regions inside those groups."""
+    from latticegraph.metrics import attribute_entropy
+
+    nation = load(spark, d, "nation")
+    found = nation.select(F.col("n_nationkey").alias("id"), (F.col("n_nationkey") % 3).alias("cluster"))
+    attrs = nation.select(F.col("n_nationkey").alias("id"), F.lit("region").alias("attr"), F.col("n_regionkey").cast("string").alias("value"))
+    return attribute_entropy(found, attrs).withColumn("entropy", F.round("entropy", 9))
+
+
 @query("influence_two_fields_g3", chain_sql(f"e as materialized (select * from ({SQL['g3']}) where label in ('1', '2')), m as materialized (select src, dst, label, weight, weight / sum(weight) over (partition by src) as prob from e)"))
 def influence_two_fields_g3(spark, d):
     return rank.rounded(rank.influence(graph(spark, d, "g3"), ["1", "2"], ITERS, p=2, slicing="label"), "rank")
