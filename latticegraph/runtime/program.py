@@ -216,7 +216,8 @@ def update_edges(blocks: Blocks | dict[str, Blocks], expr: Column) -> Blocks | d
     """A new version of the edges with weights rewritten, in every cube alike; every edge lies in one block of each cube, so no locks."""
     if isinstance(blocks, dict):
         return {axis: update_edges(b, expr) for axis, b in blocks.items()}
-    return replace(blocks, edges=bucketed(blocks.edges.withColumn("weight", expr), "strip_token", blocks.tasks, ["slice_id", "strip_id", "dice_id", blocks.axis]))
+    new = bucketed(blocks.edges.withColumn("weight", expr), "strip_token", blocks.tasks, ["slice_id", "strip_id", "dice_id", blocks.axis])
+    return replace(blocks, edges=new, held={})
 
 
 def choose_level(edges: DataFrame, cores: int, most: int = 4_000_000) -> str:
