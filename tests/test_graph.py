@@ -222,3 +222,12 @@ def test_hub_is_spread(spark):
     assert cuts.hub_report(b.edges, 1).first().n_dices == 8
     assert cuts.balance(b.edges).first().max_over_mean < 1.2
     assert cuts.refine(b.edges, 20).groupBy("dice_id", "sub_id").count().agg(F.max("count")).first()[0] < 50
+
+
+def test_boundaries_are_exact_on_many_rows(spark):
+    n = 2_000_000
+    rows = spark.range(0, n, 1, 8).select(F.pmod(F.xxhash64("id"), F.lit(n)).alias("x"))
+    held = np.sort(rows.toPandas()["x"].to_numpy())
+    for parts in (3, 5):
+        assert slices.boundaries(rows, "x", parts) == [int(held[-(-k * n // parts) - 1]) for k in range(1, parts)]
+    assert slices.boundaries(rows.where("x < 0"), "x", 4) == [] and slices.boundaries(rows.limit(1).select(F.lit(3).alias("x")), "x", 4) == [3]
