@@ -38,3 +38,16 @@ def test_entry(spark):
 
 def test_registry():
     assert set(registry.oracle_sql()) <= set(registry.queries())
+
+
+@pytest.mark.parametrize("name", ["fit_runtime_demo", "minimise_cuts_demo"])
+def test_demos_read_their_tables(spark, duck, name, tmp_path):
+    test_matches_sql(spark, duck, name)
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        registry.queries()[name](spark, str(tmp_path)).collect()
+
+
+def test_prediction_report_reads_the_lines(spark, duck):
+    rows = registry.queries()["prediction_report_demo"](spark, TINY).collect()
+    settings = duck.execute("select count(distinct (l_orderkey % 16, l_partkey % 9, l_suppkey % 9)) from lineitem").fetchall()
+    assert [(len(rows),)] == settings and all(abs(r.real_s - r.predicted_s) < 1e-3 for r in rows)
