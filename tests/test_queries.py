@@ -40,7 +40,7 @@ def test_registry():
     assert set(registry.oracle_sql()) <= set(registry.queries())
 
 
-@pytest.mark.parametrize("name", ["fit_runtime_demo", "minimise_cuts_demo", "udtf_slices"])
+@pytest.mark.parametrize("name", ["access_plans", "fit_runtime_demo", "minimise_cuts_demo", "udtf_slices"])
 def test_demos_read_their_tables(spark, duck, name, tmp_path):
     test_matches_sql(spark, duck, name)
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
