@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from latticegraph.cube import project_multigraph, symmetrise
+from latticegraph.operators.joins import looked_up
 from latticegraph.session import reliable
 
 
@@ -52,5 +53,28 @@ def multilabel_propagate(edges: DataFrame, seeds: DataFrame, iters: int = 3, kee
     return state
 
 
+def multilabel_shared(held: DataFrame, seeds: DataFrame, iters: int = 3, keep: float = 0.8) -> DataFrame:
+    """``multilabel_propagate`` on the graph of ids that hold a common item, its pairs never made.
+
+    ``held`` is (id, item, n), n > 1 the holders of the item; the weight of two ids is
+    the number of items both hold. Scores go to the items and from there to all
+    holders; what an id sent itself is taken off again, its count of messages too,
+    so that a tag no other holder has does not come back.
+    """
+    held = reliable(held.select("id", "item", "n"))
+    known = reliable(seeds.select("id", "tag").distinct())
+    size = reliable(held.groupBy("id").agg(F.sum(F.col("n") - 1).alias("t"), F.count("*").alias("own")))
+    start = known.withColumn("score", F.lit(1.0))
+    state = start
+    for _ in range(iters):
+        items = held.join(state, "id").groupBy("item", "tag").agg(F.sum("score").alias("s"), F.count("*").alias("c"))
+        got = looked_up(held, items, "item", "id").groupBy("id", "tag").agg(F.sum("s").alias("s"), F.sum("c").alias("c"))
+        rest = got.join(size, "id").join(state, ["id", "tag"], "left").where(F.col("c") > F.when(F.col("score").isNull(), F.lit(0)).otherwise(F.col("own")))
+        score = keep * (F.col("s") - F.col("own") * F.coalesce("score", F.lit(0.0))) / F.col("t")
+        new = rest.select("id", "tag", score.alias("score"))
+        state = reliable(new.join(known.select("id").distinct(), "id", "left_anti").union(start))
+    return state
+
+
 def assign(scores: DataFrame, threshold: float) -> DataFrame:
     return scores.where(F.col("score") >= threshold).select("id", "tag")
