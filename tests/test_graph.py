@@ -231,3 +231,10 @@ def test_boundaries_are_exact_on_many_rows(spark):
     for parts in (3, 5):
         assert slices.boundaries(rows, "x", parts) == [int(held[-(-k * n // parts) - 1]) for k in range(1, parts)]
     assert slices.boundaries(rows.where("x < 0"), "x", 4) == [] and slices.boundaries(rows.limit(1).select(F.lit(3).alias("x")), "x", 4) == [3]
+
+
+def test_triangles_are_counted_in_blocks(spark, hand):
+    rows = spark.range(1500).select((F.pmod(F.xxhash64("id"), F.lit(90)) * 3).alias("src"), (F.pmod(F.xxhash64("id", F.lit(1)), F.lit(90)) * 3).alias("dst"))
+    for edges in (hand, rows, rows.where("src < 0")):
+        want = C.triangles(edges).count()
+        assert [C.triangle_count(edges, block).first()[0] for block in (64, 4096)] == [want, want]
