@@ -238,3 +238,11 @@ def test_triangles_are_counted_in_blocks(spark, hand):
     for edges in (hand, rows, rows.where("src < 0")):
         want = C.triangles(edges).count()
         assert [C.triangle_count(edges, block).first()[0] for block in (64, 4096)] == [want, want]
+
+
+def test_star_hooks_whole_trees(spark):
+    name = lambda k: F.sha2(k.cast("string"), 256)
+    path = spark.range(300).select(name(F.col("id")).alias("src"), name(F.col("id") + 1).alias("dst"))
+    found = traverse.components(path, "star", max_iter=16)
+    least = path.agg(F.least(F.min("src"), F.min("dst"))).first()[0]
+    assert [(r["comp"], r["count"]) for r in found.groupBy("comp").count().collect()] == [(least, 301)]
