@@ -249,8 +249,14 @@ def _numbers(text: pa.BinaryScalar, vocabulary: dict[bytes, int]) -> np.ndarray:
     return np.fromiter(map(vocabulary.get, words, repeat(OTHER)), np.int32, len(words))
 
 
-def _scanner(blocks: list[Broadcast], text_at: int):
-    """A mapInArrow function that adds word counts, spans and items to each row; every shard is searched for block after block."""
+def _found(counts: list[int], spans: list[list], items: list[set[str]]) -> list[pa.Array]:
+    kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+    return [pa.array(counts, pa.int64()), pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
+
+
+def _scanner(blocks: list[Broadcast], text_at: int, cut: bool = False):
+    """A mapInArrow function that adds word counts, spans and items to each row, or cuts the spans out of its text where it
+    finds them, in the same worker; every shard is searched for block after block."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         only = blocks[0].value if len(blocks) == 1 else None
@@ -276,9 +282,13 @@ def _scanner(blocks: list[Broadcast], text_at: int):
                     del ids, payload
                 if not blocks:
                     counts = [len(_numbers(texts[k], {})) for k in range(start, end)]
-                kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-                found = [pa.array(counts, pa.int64()), pa.array([[{"start": a, "end": b} for a, b in x] for x in spans], kind), pa.array([sorted(x) for x in items], pa.list_(pa.string()))]
-                columns = [*batch.slice(start, end - start).columns, *found]
+                own = batch.slice(start, end - start)
+                columns = list(own.columns)
+                if not cut:
+                    columns += _found(counts, spans, items)
+                elif any(spans):
+                    columns[text_at] = _cut(columns[text_at], spans)
+                del own, spans, items, counts
                 yield pa.RecordBatch.from_arrays(columns, [f"c{k}" for k in range(len(columns))])
                 start = end
 
@@ -312,12 +322,17 @@ def phrase_blocks(benchmark: DataFrame, block_bytes: int, window: int = WINDOW)
         yield [(r.item, r.words) for r in part.collect()]
 
 
+def _sent(benchmark: DataFrame, window: int, block_bytes: int) -> list[Broadcast]:
+    """The phrases, a broadcast for each block."""
+    send = benchmark.sparkSession.sparkContext.broadcast
+    return [send(p) for p in (phrases_of(block, window) for block in phrase_blocks(benchmark, block_bytes, window)) if p]
+
+
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """The rows of ``docs`` with __words, __spans (merged word spans, end exclusive) and __items (sorted ids)."""
-    spark = docs.sparkSession
     names = docs.columns
     out = docs.toDF(*[f"c{k}" for k in range(len(names))])
-    sent = [spark.sparkContext.broadcast(p) for p in (phrases_of(block, window) for block in phrase_blocks(benchmark, block_bytes, window)) if p]
+    sent = _sent(benchmark, window, block_bytes)
     body = [f"`{f.name}` {f.dataType.simpleString()}" for f in out.schema.fields]
     body += ["`__words` bigint", "`__spans` array<struct<start: bigint, end: bigint>>", "`__items` array<string>"]
     return out.mapInArrow(_scanner(sent, names.index("text")), ", ".join(body)).toDF(*names, "__words", "__spans", "__items")
@@ -338,30 +353,25 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
     )
 
 
-def _cut(batches: Iterator[pa.RecordBatch], text_at: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        texts, spans = batch.column(text_at), batch.column(batch.num_columns - 1)
-        out = []
-        for k in range(batch.num_rows):
-            text, own = texts[k].as_py(), spans[k].as_py()
-            if own:
-                raw = text.encode()
-                words = [m.span() for m in WORD.finditer(raw.lower())]
-                kept, at = [], 0
-                for s in own:
-                    kept.append(raw[at : words[s["start"]][0]])
-                    at = words[s["end"] - 1][1]
-                text = b"".join([*kept, raw[at:]]).decode()
-            out.append(text)
-        columns = list(batch.columns[:-1])
-        columns[text_at] = pa.array(out, pa.string())
-        yield pa.RecordBatch.from_arrays(columns, batch.schema.names[:-1])
+def _cut(texts: pa.Array, spans: list[list[tuple[int, int]]]) -> pa.Array:
+    out = []
+    for text, own in zip(texts, spans, strict=True):
+        text = text.as_py()
+        if own:
+            raw = text.encode()
+            words = [m.span() for m in WORD.finditer(raw.lower())]
+            kept, at = [], 0
+            for a, b in own:
+                kept.append(raw[at : words[a][0]])
+                at = words[b - 1][1]
+            text = b"".join([*kept, raw[at:]]).decode()
+        out.append(text)
+    return pa.array(out, texts.type)
 
 
 def remove(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with every merged span cut out of its text; other texts and all other columns stay as they are."""
-    names, at = docs.columns, docs.columns.index("text")
-    found = scan(docs, benchmark, window).drop("__words", "__items")
-    numbered = found.toDF(*[f"c{k}" for k in range(len(names) + 1)])
-    kinds = ", ".join(f"c{k} {f.dataType.simpleString()}" for k, f in enumerate(docs.schema.fields))
-    return numbered.mapInArrow(lambda batches: _cut(batches, at), kinds).toDF(*names)
+    names = docs.columns
+    numbered = docs.toDF(*[f"c{k}" for k in range(len(names))])
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in numbered.schema.fields)
+    return numbered.mapInArrow(_scanner(_sent(benchmark, window, BLOCK_BYTES), names.index("text"), cut=True), kinds).toDF(*names)

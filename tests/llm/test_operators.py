@@ -66,6 +66,8 @@ def test_decontamination_by_blocks_and_removal(spark):
     assert split == {r.doc_id: (r["__words"], [tuple(s) for s in r["__spans"]], r["__items"]) for r in decontam.scan(more, bench_long).collect()}
     cut = {r.doc_id: r.text for r in decontam.remove(docs, bench).collect()}
     assert cut == {0: "Start here. , then go on.", 1: "clean", 2: None, 3: "a  b"}
+    one_worker = decontam.remove(docs, bench)._jdf.queryExecution().executedPlan().toString()
+    assert one_worker.count("MapInArrow") == 1, "a task has one Python worker, not one to find and one to cut"
     assert decontam.contamination(docs.limit(0), bench).count() == 0
     assert decontam.contamination(docs, bench.limit(0)).where("contaminated").count() == 0
 
