@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latticegraph.session import reliable
+from latticegraph.session import bucketed, reliable
 
 
 def matrix_of(edges: DataFrame, value: str = "weight") -> DataFrame:
@@ -105,13 +105,16 @@ def diffusion_kernel(h: DataFrame, beta: float, terms: int = 20, drop: float = 0
 
 
 def diffusion_apply(h: DataFrame, x: DataFrame, beta: float, terms: int = 20) -> DataFrame:
-    """(id, y) of exp(beta H) x without forming the kernel."""
+    """(id, y) of exp(beta H) x without forming the kernel.
+
+    H is laid out by its columns once, and every term is kept, so that each term reads H
+    once and moves no more than vectors and partial sums.
+    """
+    parts = int(h.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    h = bucketed(h.select("i", "j", "v").repartition(parts, "j"), "j", parts, ["j"])
     term = reliable(x.select("id", "x"))
     total = term
-    h = reliable(h)
     for k in range(1, terms + 1):
-        term = spmv(h.withColumn("v", F.col("v") * (beta / k)), term).withColumnRenamed("y", "x")
-        if k % 4 == 0:
-            term = reliable(term)
+        term = reliable(spmv(h.withColumn("v", F.col("v") * (beta / k)), term).withColumnRenamed("y", "x"))
         total = total.union(term)
     return total.groupBy("id").agg(F.sum("x").alias("y"))
