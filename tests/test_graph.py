@@ -236,6 +236,18 @@ def test_attribute_clusters_incremental_equals_full(spark):
     assert as_dict(a) == as_dict(b) and np.allclose(oa, ob) and wa == pytest.approx(wb)
 
 
+@pytest.mark.parametrize("block, incremental", [(3, True), (1024, False)])
+def test_attribute_clusters_by_shared_items_equal_those_by_pairs(spark, monkeypatch, block, incremental):
+    monkeypatch.setattr(attribute, "SET_BLOCK", block)
+    rows = [(k, x) for k in range(36) for x in {"all" if k % 3 else f"few{k % 6}", f"some{k % 4}", f"pair{k // 2}"} if k % 9 and (x != "all" or k < 20)]
+    held = spark.createDataFrame([*rows, (40, "some1"), (41, "some1"), (42, "some1")], "id long, line string")
+    attrs = spark.createDataFrame([(k, "side", str(k % 2)) for k in range(43)] + [(k, "kind", "abc"[k % 3]) for k in range(43) if k % 5], "id long, attr string, value string")
+    pairs = held.join(held.toDF("other", "line"), "line").where("id <> other").select(F.col("id").alias("src"), F.col("other").alias("dst")).distinct()
+    a, wa, oa = attribute.attr_cluster(pairs, attrs, 3, max_rounds=2)
+    b, wb, ob = attribute.attr_cluster_shared(held, attrs, 3, max_rounds=2, incremental=incremental)
+    assert as_dict(a) == as_dict(b) and np.allclose(oa, ob) and wa == pytest.approx(wb)
+
+
 def test_ring_keeps_all_ranks_one(spark):
     ring = spark.range(9).select(F.col("id").alias("src"), ((F.col("id") + 1) % 9).alias("dst"), F.lit(None).cast("string").alias("label"), F.lit(1.0).alias("weight"))
     assert all(abs(x - 1) < 1e-12 for x in as_dict(rank.pagerank(cuts.partition_graph(C.build_cube(ring), 1, 3, 2), 6)).values())
