@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from latticegraph.algo.traverse import components
-from latticegraph.llm.common import reliable, stored
+from latticegraph.llm.common import stored
 from latticegraph.operators.joins import PARTS, looked_up
 
 SHINGLE = 5
@@ -40,6 +40,8 @@ SHIFTS = np.arange(COORDINATES, dtype=np.uint32)[:, None]
 ESTIMATE_SLACK = 0.16
 BLOCK = 256
 BLOOM_BITS_MOST = 1 << 27
+#: Links that one task joins to components; more, counted first, go by rounds over all tasks.
+GATHERED = 1 << 20
 EMPTY = np.zeros(0, np.uint64)
 
 
@@ -230,6 +232,29 @@ def links_across(hot: DataFrame, comp: DataFrame, facts: DataFrame) -> DataFrame
     return placed.mapInArrow(_compare_blocks, "a long, b long")
 
 
+def _least_reachable(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, comp) from all links: roots hook to the least root that a link leads to, and trees are flattened, until no link is left between two trees."""
+    links = [np.stack([batch.column(k).to_numpy() for k in (0, 1)]) for batch in batches]
+    ids, ends = np.unique(np.concatenate([np.zeros((2, 0), np.int64), *links], axis=1), return_inverse=True)
+    a, b = ends.reshape(2, -1)
+    up = np.arange(len(ids))
+    while len(a):
+        np.minimum.at(up, np.maximum(a, b), np.minimum(a, b))
+        while not np.array_equal(up, further := up[up]):
+            up = further
+        a, b = up[a], up[b]
+        a, b = a[a != b], b[a != b]
+    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(ids[up])], ["id", "comp"])
+
+
+def joined_up(links: DataFrame) -> DataFrame:
+    """(id, comp) of the ends of ``links`` (stored): the least id reachable. Few links need no rounds, each of which is many stages over all partitions."""
+    edges = links.toDF("src", "dst")
+    if edges.count() > GATHERED:
+        return components(edges)
+    return stored(edges.coalesce(1).mapInArrow(_least_reachable, "id long, comp long"))
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (least doc_id reachable), kept (doc_id = component_id)."""
     signed = stored(signatures(docs))
@@ -242,17 +267,17 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     shared = bands.groupBy("key").agg(F.min(F.struct("id", "n")).alias("c"), F.count("*").alias("m")).where("m > 1").select("key", "c")
     hot = stored(bands.join(shared, "key").select("key", "id", "n", F.col("c.id").alias("c"), F.col("c.n").alias("cn")))
     star = hot.where("id <> c").select("c", "id", "n", "cn").distinct()
-    ids = reliable(hot.select("id").distinct())
+    ids = stored(hot.select("id").distinct())
     sets = stored(sets_of(docs, ids))
-    near = reliable(star.where("4 * least(n, cn) >= 3 * greatest(n, cn)").select("c", "id", F.pmod(F.xxhash64("id"), F.lit(PARTS)).alias("part")))
+    near = stored(star.where("4 * least(n, cn) >= 3 * greatest(n, cn)").select("c", "id", F.pmod(F.xxhash64("id"), F.lit(PARTS)).alias("part")))
     # the set of a centre goes to at most PARTS tasks, whatever the number of its documents
     centres = near.select("c", "part").distinct().join(sets.select(F.col("id").alias("c"), F.col("set").alias("set_c")), "c")
     both = F.size(F.array_intersect("set", "set_c"))
-    verified = near.join(sets, "id").join(centres, ["c", "part"]).where(_linked(F.size("set"), F.size("set_c"), both)).select("c", "id")
-    first = components(verified.toDF("src", "dst"))
+    verified = stored(near.join(sets, "id").join(centres, ["c", "part"]).where(_linked(F.size("set"), F.size("set_c"), both)).select("c", "id"))
+    first = joined_up(verified)
     facts = sets.join(reps.select(F.col("doc_id").alias("id"), "sketch"), "id")
-    across = reliable(links_across(hot, first, facts))
-    second = components(across.toDF("src", "dst")).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
+    across = stored(links_across(hot, first, facts))
+    second = joined_up(across).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
     joined = first.join(second, "comp", "left").select("id", F.coalesce("top", "comp").alias("comp"))
     lone = second.join(first, second["comp"] == first["id"], "left_anti").select(F.col("comp").alias("id"), F.col("top").alias("comp"))
     final = joined.union(lone)
