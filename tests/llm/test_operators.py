@@ -8,7 +8,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from latticegraph.llm import decontam, html_blocks, langid, license_scan, minhash, pii, piece_sampler, quality_knn, token_files, topk
+from latticegraph import session
+from latticegraph.llm import common, decontam, html_blocks, langid, license_scan, minhash, pii, piece_sampler, quality_knn, token_files, topk
 
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau".split()
 DOCS = "doc_id long, text string"
@@ -163,6 +164,14 @@ def test_few_links_take_few_tasks_and_many_links_give_the_same(spark, monkeypatc
     assert minhash.joined_up(stored.limit(0)).count() == 0
 
 
+def test_stored_tables_give_native_memory_back(spark, monkeypatch):
+    """Pipeline at 6 GB: what the driver's JVM holds beside its heap must not pile up from plan to plan."""
+    said = []
+    monkeypatch.setattr(common, "give_back", lambda s: said.append(session.give_back(s)))
+    assert common.stored(spark.range(3)).count() == 3
+    assert len(said) == 1 and (said[0] is None or "rim" in said[0])
+
+
 # top-k
 
 
