@@ -283,3 +283,16 @@ def test_star_hooks_whole_trees(spark):
     found = traverse.components(path, "star", max_iter=16)
     least = path.agg(F.least(F.min("src"), F.min("dst"))).first()[0]
     assert [(r["comp"], r["count"]) for r in found.groupBy("comp").count().collect()] == [(least, 301)]
+
+
+def test_triangle_tiles_hold_an_edge_once(spark, monkeypatch, tmp_path):
+    """Edges are dealt out as packed tiles, so rows grow with blocks and not with edges times blocks."""
+    from pyspark.sql import functions as F
+
+    n = 256
+    edges = spark.range(n).select(F.col("id").alias("src")).crossJoin(spark.range(n).select(F.col("id").alias("dst"))).where("(src + dst) % 3 <> 0")
+    kept = []
+    monkeypatch.setattr(C, "compact", lambda df, was=C.compact: kept.append(was(df)) or kept[-1])
+    assert C.triangle_count(edges, 64).first()[0] == C.triangles(edges).count()
+    tiles = kept[-1]
+    assert tiles.columns == ["i", "j", "cells"] and tiles.count() == 10
