@@ -296,3 +296,17 @@ def test_triangle_tiles_hold_an_edge_once(spark, monkeypatch, tmp_path):
     assert C.triangle_count(edges, 64).first()[0] == C.triangles(edges).count()
     tiles = kept[-1]
     assert tiles.columns == ["i", "j", "cells"] and tiles.count() == 10
+
+
+def test_sets_are_told_by_items_that_others_hold(spark, monkeypatch):
+    """Vertices that differ only in items of their own are one set, and links are not dealt out with the sets."""
+    rows = [(k + c, x) for k in range(12) for c in (0, 100) for x in ("hot", f"own{k}")] + [(200, "own-a"), (201, "own-a")]
+    held = spark.createDataFrame(rows, "id long, line string")
+    attrs = spark.createDataFrame([(k, "side", str(k % 2)) for k in (*range(12), *range(100, 112), 200, 201, 300)], "id long, attr string, value string")
+    walk = attribute.Shared(held, attrs).weigh({"side": 1.0})
+    assert walk.n_sets == 2 and walk.links.count() == 2
+    assert {r.degree for r in walk.vertices.where("id < 200").collect()} == {23}
+    kept = []
+    monkeypatch.setattr(attribute, "reliable", lambda df, was=attribute.reliable: kept.append(was(df)) or kept[-1])
+    walk.row_sums(0.05)
+    assert not {"nb", "nu"} & set(kept[-1].columns)
