@@ -310,3 +310,18 @@ def test_sets_are_told_by_items_that_others_hold(spark, monkeypatch):
     monkeypatch.setattr(attribute, "reliable", lambda df, was=attribute.reliable: kept.append(was(df)) or kept[-1])
     walk.row_sums(0.05)
     assert not {"nb", "nu"} & set(kept[-1].columns)
+
+
+def test_cuts_of_one_cube_count_its_values_once(spark, hand):
+    from pyspark.sql.types import LongType
+
+    read = spark.sparkContext.accumulator(0)
+
+    def same(x, read=read):
+        read.add(1)
+        return x
+
+    cube = C.build_cube(hand, weighted=False)
+    cube = cube.with_edges(cube.edges.withColumn("dst", F.udf(same, LongType()).asNondeterministic()("dst")))
+    got = [slices.boundaries(cube.edges, "dst", parts) for parts in (2, 3, 8)]
+    assert read.value == 12 and got == [slices.boundaries(hand, "dst", parts) for parts in (2, 3, 8)]
